@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from geoagg.llm import exact_dedup, url_filters
+from geoagg.llm import exact_dedup, ngram_join, url_filters
 
 QUERIES = {
+    "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
     "op2_exact_dedup": exact_dedup.op2_exact_dedup,
     "op5_url_filters": url_filters.op5_url_filters,
 }

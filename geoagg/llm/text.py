@@ -67,6 +67,12 @@ class Spans:
 
 def slices(batch: pa.RecordBatch, limit: int = SLICE_BYTES) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(ids, bytes, offsets) of runs of rows; columns: an id and binary text (null: empty)."""
+    for _, ids, data, offsets in row_slices(batch, limit):
+        yield ids, data, offsets
+
+
+def row_slices(batch: pa.RecordBatch, limit: int = SLICE_BYTES) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
+    """As slices(), with the number of the first row."""
     ids, text = batch.column(0), batch.column(1)
     if text.null_count:
         text = text.fill_null(b"")
@@ -81,7 +87,7 @@ def slices(batch: pa.RecordBatch, limit: int = SLICE_BYTES) -> Iterator[tuple[np
     while row < n:
         end = max(row + 1, int(np.searchsorted(offsets, offsets[row] + limit, "right")) - 1)
         end = min(end, n)
-        yield ids[row:end], data[offsets[row] : offsets[end]], offsets[row : end + 1] - offsets[row]
+        yield row, ids[row:end], data[offsets[row] : offsets[end]], offsets[row : end + 1] - offsets[row]
         row = end
 
 
@@ -108,3 +114,15 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, separators: np.ndarray =
 
 def signed(x: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(x).view(np.int64)
+
+
+def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
+    """Least value of each stretch of so many neighbours."""
+    if x.size < width:
+        return x[:0]
+    step = 1
+    while step * 2 <= width:
+        x = np.minimum(x[:-step], x[step:])
+        step *= 2
+    rest = width - step
+    return np.minimum(x[:-rest], x[rest:]) if rest else x
