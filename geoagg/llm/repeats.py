@@ -1,0 +1,283 @@
+"""Repeated stretches of a fixed width: word windows (substring dedup) and byte strings.
+
+Both operators ask, for every window of W symbols of every document, whether the same
+content starts elsewhere (or earlier), and remove what such windows cover. Listing all
+windows would cost W-fold the corpus, so windows are settled in two shuffles:
+
+* A window's trigger is the least rolling hash of its grams (shorter windows). Equal
+  windows have equal triggers, so what is alone at the gram's length is done with.
+  Consecutive windows under one trigger are a phrase: the text they span together.
+* Phrases meet by trigger. The dictionary keeps the first occurrence of each distinct
+  phrase; every other occurrence is repeated as a whole. Only where one trigger has
+  different phrases, or a phrase repeats within itself, are the windows of the
+  dictionary entries compared one by one.
+
+Entries travel as packed arrays by hash bucket. Within each flush a content is sent
+once and its other occurrences are settled on the spot, so a passage that a third of
+all documents share crosses the shuffle once per flush, not once per document.
+"""
+
+from __future__ import annotations
+
+import hashlib
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from geoagg.llm.common import Scratch, id_text, runs
+from geoagg.llm.text import Spans, U, row_slices, signed, sliding_min, slices, word_hashes
+
+#: Entries held before a flush.
+FLUSH = 1_000_000
+BUCKETS_PER_PARTITION = 8
+_COLUMNS = {"v": np.uint64, "s": np.uint64, "i": np.int64, "p": np.int32, "n": np.int32, "m": np.uint8}  # m: 1 met more than once, 2 may repeat within itself
+_PACKED = "bucket int, settled boolean, " + ", ".join(f"{c} binary" for c in _COLUMNS)
+_RUNS = "doc_id long, open boolean, start int, n int, value long"
+
+
+@dataclass(frozen=True)
+class Windows:
+    """width symbols a window, gram symbols a trigger; words or bytes; only later repeats or all."""
+
+    width: int
+    gram: int
+    words: bool
+    later: bool
+
+    def symbols(self, data: np.ndarray, offsets: np.ndarray) -> tuple[Spans, np.ndarray]:
+        if self.words:
+            values, before = word_hashes(data, offsets)
+            return Spans(values), before
+        return Spans(data), offsets
+
+
+def _phrases(spec: Windows, spans: Spans, before: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(document, start, windows, trigger, content, inner) of each phrase; starts count from the document's.
+
+    inner: the trigger occurs more than once, so windows may repeat within the phrase.
+    """
+    n = spans.sums.size - 1
+    none = np.zeros(0, np.int64)
+    if n < spec.width:
+        return none, none, none, none.view(U), none.view(U), none.astype(np.uint8)
+    at, reach = np.arange(n - spec.gram + 1), spec.width - spec.gram
+    grams = spans.hash(at, at + spec.gram)
+    trigger = sliding_min(grams, reach + 1)
+    # Grams that are the least of some window: the largest such least value is their own.
+    pad = np.full(reach, ~U(0))
+    spots = np.flatnonzero(grams == ~sliding_min(np.concatenate([pad, ~trigger, pad]), reach + 1))
+    sizes = np.diff(before)
+    room = np.repeat(before[1:], sizes)[: trigger.size] - np.arange(trigger.size) >= spec.width
+    first = room.copy()
+    first[1:] &= ~room[:-1] | (trigger[1:] != trigger[:-1])
+    # A document may end where the next one's windows begin only if the width is 1.
+    start = np.flatnonzero(first)
+    last = room.copy()
+    last[:-1] &= ~room[1:] | (trigger[1:] != trigger[:-1])
+    length = np.flatnonzero(last) + 1 - start
+    doc = np.searchsorted(before, start, "right") - 1
+    low, high = np.searchsorted(spots, start), np.searchsorted(spots, start + length + reach)
+    owner = np.repeat(np.arange(start.size), high - low)
+    spot = spots[np.arange(owner.size) - np.repeat(np.cumsum(high - low) - high, high - low)]
+    same = grams[spot] == trigger[start][owner]
+    inner = np.bincount(owner[same], minlength=start.size) > 1
+    return doc, start - before[doc], length, trigger[start], spans.hash(start, start + length - 1 + spec.width), inner.astype(np.uint8)
+
+
+class _Packer:
+    """Gathers entries, settles repeats within a flush and packs the rest by bucket."""
+
+    def __init__(self, spec: Windows, buckets: int):
+        self.spec, self.buckets, self.held, self.size = spec, buckets, [], 0
+
+    def add(self, key: np.ndarray, **entry: np.ndarray) -> Iterator[pa.RecordBatch]:
+        if key.size:
+            self.held.append({"k": key, **entry})
+            self.size += key.size
+        if self.size >= FLUSH:
+            yield from self.flush()
+
+    def flush(self) -> Iterator[pa.RecordBatch]:
+        if not self.size:
+            return
+        e = {c: np.concatenate([h[c] for h in self.held]) for c in self.held[0]}
+        self.held, self.size = [], 0
+        order = np.lexsort((e["p"], e["i"], e["s"]))
+        s = e["s"][order]
+        first = np.concatenate([[True], s[1:] != s[:-1]])
+        at = np.flatnonzero(first)
+        many = np.diff(np.append(at, s.size)) > 1
+        bucket = (e["k"] % U(self.buckets)).astype(np.int32)
+        kept, rest = order[at], order[~first]
+        yield from self._rows(e, kept, bucket, many | e["m"][order[at]], False)
+        yield from self._rows(e, rest, bucket, np.zeros(rest.size, np.uint8), True)
+
+    def _rows(self, e: dict, pick: np.ndarray, bucket: np.ndarray, multi: np.ndarray, settled: bool) -> Iterator[pa.RecordBatch]:
+        if not pick.size:
+            return
+        order = np.lexsort((e["p"][pick], e["i"][pick], bucket[pick]))
+        pick, multi = pick[order], multi[order]
+        own = bucket[pick]
+        cuts = np.concatenate([[0], np.flatnonzero(own[1:] != own[:-1]) + 1, [own.size]])
+        columns = {c: (multi if c == "m" else e[c][pick]).astype(t) for c, t in _COLUMNS.items()}
+        packed = [pa.array([x[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)], pa.binary()) for x in columns.values()]
+        yield pa.RecordBatch.from_arrays([pa.array(own[cuts[:-1]]), pa.array([settled] * (cuts.size - 1)), *packed], ["bucket", "settled", *_COLUMNS])
+
+
+def _emit_phrases(spec: Windows, buckets: int) -> Callable:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out = _Packer(spec, buckets)
+        for batch in batches:
+            for ids, data, offsets in slices(batch):
+                doc, start, length, trigger, content, inner = _phrases(spec, *spec.symbols(data, offsets))
+                yield from out.add(trigger, v=trigger, s=content, i=ids[doc], p=start.astype(np.int32), n=length.astype(np.int32), m=inner << 1)
+        yield from out.flush()
+
+    return run
+
+
+def _emit_windows(spec: Windows, buckets: int) -> Callable:
+    """Single windows of the phrases in column "open" of each row."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out = _Packer(spec, buckets)
+        for batch in batches:
+            open_ = batch.column(2)
+            for row, ids, data, offsets in row_slices(batch):
+                spans, before = spec.symbols(data, offsets)
+                own = open_.slice(row, ids.size)
+                items = own.flatten()
+                start, length, value = (items.field(k).to_numpy(zero_copy_only=False) for k in range(3))
+                doc = np.repeat(np.arange(ids.size), own.value_lengths().to_numpy(zero_copy_only=False))
+                for a in range(0, start.size, 8_000):
+                    b = a + 8_000
+                    n = length[a:b]
+                    shift = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+                    p = np.repeat(start[a:b], n) + shift
+                    d = np.repeat(doc[a:b], n)
+                    h = spans.hash(before[d] + p, before[d] + p + spec.width)
+                    yield from out.add(np.repeat(value[a:b].view(U), n), v=h, s=h, i=ids[d], p=p.astype(np.int32), n=np.ones(p.size, np.int32), m=np.zeros(p.size, np.uint8))
+        yield from out.flush()
+
+    return run
+
+
+def _merged(ids: np.ndarray, start: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Neighbouring runs of one document as one."""
+    order = np.lexsort((start, ids))
+    ids, start, length = ids[order], start[order], length[order]
+    first = np.concatenate([[True], (ids[1:] != ids[:-1]) | (start[1:] != start[:-1] + length[:-1])])
+    at = np.flatnonzero(first)
+    return ids[at], start[at], np.add.reduceat(length, at)
+
+
+def _settle(spec: Windows, last: bool) -> Callable:
+    """Repeated runs of a bucket and, unless last, the phrases to be compared by window."""
+
+    def rows(ids, open_, start, n, value) -> Iterator[pa.RecordBatch]:
+        if not ids.size:
+            return
+        if not open_:
+            ids, start, n = _merged(ids, start, n)
+            value = np.zeros(ids.size, np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(np.full(ids.size, open_)), pa.array(start.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(value)], ["doc_id", "open", "start", "n", "value"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for group in runs(batches, "bucket"):
+            done = group.column("settled").to_numpy()
+            read = lambda c, which: np.frombuffer(b"".join(group.column(c).filter(pa.array(which)).to_pylist()), _COLUMNS[c])  # noqa: B023, E731
+            yield from rows(read("i", done), False, read("p", done), read("n", done), None)
+            v, s, i, p, n, m = (read(c, ~done) for c in _COLUMNS)
+            if not s.size:
+                continue
+            order = np.lexsort((p, i, s))
+            v, s, i, p, n, m = (x[order] for x in (v, s, i, p, n, m))
+            at = np.flatnonzero(np.concatenate([[True], s[1:] != s[:-1]]))
+            sizes = np.diff(np.append(at, s.size))
+            if spec.later:
+                again = (i != np.repeat(i[at], sizes)) | (p != np.repeat(p[at], sizes))
+            else:
+                again = np.repeat((sizes > 1) | np.logical_or.reduceat((m & 1) > 0, at), sizes)
+            yield from rows(i[again], False, p[again], n[again], None)
+            if not last:
+                by = at[np.argsort(v[at], kind="stable")]
+                key = v[by]
+                edge = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+                width = np.diff(np.append(edge, key.size))
+                by = by[np.repeat(width > 1, width) | (m[by] > 1)]
+                yield from rows(i[by], True, p[by], n[by], signed(v[by]))
+
+    return run
+
+
+def repeated(docs: DataFrame, spec: Windows, scratch: Scratch) -> DataFrame:
+    """(doc_id, cover): starts and numbers of the windows that are repeated."""
+    spark = docs.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    buckets = parts * BUCKETS_PER_PARTITION
+
+    def met(packed: DataFrame, last: bool) -> DataFrame:
+        return packed.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_settle(spec, last), _RUNS)
+
+    phrases = scratch.keep(met(docs.mapInArrow(_emit_phrases(spec, buckets), _PACKED), False), "phrases")
+    open_ = phrases.where("open").groupBy("doc_id").agg(F.collect_list(F.struct("start", "n", "value")).alias("open"))
+    mixed = docs.join(open_, "doc_id").select("doc_id", "text", "open")
+    windows = scratch.keep(met(mixed.mapInArrow(_emit_windows(spec, buckets), _PACKED), True), "windows")
+    both = phrases.where("not open").union(windows)
+    return both.groupBy("doc_id").agg(F.collect_list(F.struct("start", "n")).alias("cover"))
+
+
+def _kept(spec: Windows, with_text: bool) -> Callable:
+    """Per document: symbols, removed symbols, removed spans, hash of what is left."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            cover = batch.column(2)
+            for row, ids, data, offsets in row_slices(batch):
+                own = cover.slice(row, ids.size)
+                count = own.value_lengths().fill_null(0).to_numpy(zero_copy_only=False)
+                items = own.flatten()
+                start, length = (items.field(k).to_numpy(zero_copy_only=False) for k in range(2))
+                edge = np.concatenate([[0], np.cumsum(count)])
+                n, gone, spans, sha, left = [], [], [], [], []
+                for k in range(ids.size):
+                    raw = data[offsets[k] : offsets[k + 1]]
+                    whole = raw.tobytes().split() if spec.words else raw
+                    size = len(whole)
+                    out, pieces = 0, 0
+                    if count[k]:
+                        a = start[edge[k] : edge[k + 1]]
+                        delta = np.zeros(size + 1, np.int32)
+                        np.add.at(delta, a, 1)
+                        np.add.at(delta, a + length[edge[k] : edge[k + 1]] - 1 + spec.width, -1)
+                        hit = np.cumsum(delta[:-1]) > 0
+                        out, pieces = int(hit.sum()), int(hit[:1].sum() + (hit[1:] & ~hit[:-1]).sum())
+                        whole = [w for w, h in zip(whole, hit.tolist(), strict=True) if not h] if spec.words else whole[~hit]
+                    rest = b" ".join(whole) if spec.words else whole.tobytes()
+                    n.append(size)
+                    gone.append(out)
+                    spans.append(pieces)
+                    sha.append(hashlib.sha256(rest).hexdigest())
+                    left.append(rest if with_text else None)
+                yield pa.RecordBatch.from_arrays([pa.array(ids), *(pa.array(x, pa.int64()) for x in (n, gone, spans)), pa.array(sha), pa.array(left, pa.binary())], ["doc_id", "n", "n_removed", "n_spans", "kept_sha256", "kept"])
+
+    return run
+
+
+def without_repeats(docs: DataFrame, spec: Windows, key: str = "doc_id", text: str = "text", with_text: bool = False) -> DataFrame:
+    """doc_id, n, n_removed, n_spans, kept_sha256 and, if asked for, the bytes kept, of every row.
+
+    Defined results: null text has no symbols and nothing is removed from it; texts
+    shorter than a window keep everything; rows that repeat a doc_id count as one
+    occurrence for "earlier" and as several for "elsewhere"; an empty table gives an
+    empty result; extra columns are ignored.
+    """
+    scratch = Scratch(docs.sparkSession, "repeats")
+    rows = id_text(docs, key, text).withColumnRenamed(key, "doc_id")
+    cover = scratch.keep(repeated(rows.where("doc_id is not null"), spec, scratch), "cover")
+    out = rows.join(cover, "doc_id", "left").select("doc_id", "text", "cover").mapInArrow(_kept(spec, with_text), "doc_id long, n long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    return out if with_text else out.drop("kept")
