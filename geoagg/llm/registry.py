@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from geoagg.llm import exact_dedup, ngram_join, substring_dedup, suffix_dedup, url_filters
+from geoagg.llm import decontamination, exact_dedup, ngram_join, substring_dedup, suffix_dedup, toxicity, url_filters
 
 QUERIES = {
     "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
     "op2_exact_dedup": exact_dedup.op2_exact_dedup,
     "op3_substring_dedup": substring_dedup.op3_substring_dedup,
     "op5_url_filters": url_filters.op5_url_filters,
+    "op6_benchmark_decontamination": decontamination.op6_benchmark_decontamination,
+    "op7_toxicity": toxicity.op7_toxicity,
     "op8_suffix_array_dedup": suffix_dedup.op8_suffix_array_dedup,
 }
 

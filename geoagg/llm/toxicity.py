@@ -24,10 +24,10 @@ from pyspark.sql import functions as F
 from geoagg.llm.common import id_text, table
 from geoagg.llm.text import LOWER, NOT_ALNUM, U, mix, slices, word_hashes
 
-BITS = 18
+BITS = 20
 #: Most labelled rows used for fitting; a documented bound, scoring has none.
 TRAIN_ROWS = 24_000
-EPOCHS = 3
+EPOCHS = 4
 
 
 def pairs_of(data: np.ndarray, offsets: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
@@ -58,8 +58,9 @@ def _featurise(bits: int) -> Callable:
     return run
 
 
-def fit_ftrl(rows: list[tuple[int, np.ndarray]], bits: int, alpha: float = 0.1, beta: float = 1.0, l1: float = 1.0, l2: float = 1.0, epochs: int = EPOCHS) -> tuple[np.ndarray, float]:
-    """Weights and intercept; rows: (label, distinct features)."""
+def fit_ftrl(rows: list[tuple[int, np.ndarray]], bits: int, alpha: float = 1.0, beta: float = 1.0, l1: float | None = None, l2: float = 1.0, epochs: int = EPOCHS) -> tuple[np.ndarray, float]:
+    """Weights and intercept; rows: (label, distinct features). l1 rises with the rows up to 8."""
+    l1 = min(8.0, 1 + len(rows) / 430) if l1 is None else l1
     z, n = np.zeros(1 << bits), np.zeros(1 << bits)
     share = np.mean([y for y, _ in rows]) if rows else 0.0
     if not 0 < share < 1:
