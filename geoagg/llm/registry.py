@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from geoagg.llm import decontamination, exact_dedup, ngram_join, pii, substring_dedup, suffix_dedup, toxicity, url_filters
+from geoagg.llm import decontamination, exact_dedup, ngram_join, packing, pii, substring_dedup, suffix_dedup, toxicity, url_filters
 
 QUERIES = {
     "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
@@ -13,6 +13,7 @@ QUERIES = {
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_suffix_array_dedup": suffix_dedup.op8_suffix_array_dedup,
     "op9_pii": pii.op9_pii,
+    "op10_best_fit_packing": packing.op10_best_fit_packing,
 }
 
 ORACLES = {"op2_exact_dedup": exact_dedup.ORACLE, "op5_url_filters": url_filters.ORACLE}
