@@ -28,14 +28,21 @@ def scratch_root(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+#: Rows of a file where the number of rows is known beforehand.
+FILE_ROWS = 200_000
+
+
 class Scratch:
     """Tables written to the shared folder, which cut lineage and survive lost executors."""
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark, self.base = spark, f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex[:12]}"
 
-    def keep(self, df: DataFrame, name: str) -> DataFrame:
+    def keep(self, df: DataFrame, name: str, rows: int | None = None) -> DataFrame:
+        """Writes and rereads; rows: about how many, so that few rows make few files."""
         path = f"{self.base}/{name}"
+        if rows is not None:
+            df = df.coalesce(rows // FILE_ROWS + 6)
         df.write.option("compression", "zstd").parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
@@ -104,21 +111,22 @@ def components(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
     ever aggregated (partial minimum) or joined (skew split), never gathered in a task.
     """
     step = scratch.keep(edges.select("a", "b").where("a <> b").mapInArrow(_forest, "a long, b long").distinct(), f"{name}-0")
+    size = step.count()
     mark = None
     for turn in range(1, 60):
         both = step.select("a", "b").union(step.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = scratch.keep(both.groupBy("a").agg(F.min("b").alias("m")).where("m < a"), f"{name}-{turn}-least")
+        least = scratch.keep(both.groupBy("a").agg(F.min("b").alias("m")).where("m < a"), f"{name}-{turn}-least", size)
         # Large star: what hangs above a moves to the least vertex around a.
         large = both.where("b > a").join(least, "a", "left").select(F.col("b").alias("a"), F.coalesce("m", "a").alias("b")).distinct()
-        large = scratch.keep(large, f"{name}-{turn}-large")
-        low = scratch.keep(large.groupBy("a").agg(F.min("b").alias("m")), f"{name}-{turn}-low")
+        large = scratch.keep(large, f"{name}-{turn}-large", size)
+        low = scratch.keep(large.groupBy("a").agg(F.min("b").alias("m")), f"{name}-{turn}-low", size)
         # Small star: the smaller neighbours of a move to the least of them.
         small = large.join(low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).union(low.select("a", F.col("m").alias("b"))).distinct()
-        new = scratch.keep(small, f"{name}-{turn}")
+        new = scratch.keep(small, f"{name}-{turn}", size)
         now = tuple(new.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(20,0)"))).first())
         for old in (f"{name}-{turn}-least", f"{name}-{turn}-large", f"{name}-{turn}-low", f"{name}-{turn - 1}"):
             scratch.drop(old)
-        step = new
+        step, size = new, now[0]
         if now == mark:
             break
         mark = now

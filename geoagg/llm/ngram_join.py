@@ -290,7 +290,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     points = scratch.keep(classes.where("n > 0").join(clusters, F.col("rep") == F.col("id")).select("id", F.col("component").alias("cluster"), "n", "g"), "points")
     grouped = leaf_groups(points, rule, scratch, leaf_points, leaf_tokens)
     texts = id_text(docs, key, text).withColumnRenamed(key, "id")
-    work = grouped.join(texts, "id").select("group", "id", "text").repartition(parts, "group").sortWithinPartitions("group")
+    work = grouped.join(texts.hint("merge"), "id").select("group", "id", "text").repartition(parts, "group").sortWithinPartitions("group")
     found = scratch.keep(work.mapInArrow(_verify(n, rule), "a long, b long"), "links")
     joined = scratch.keep(components(found, scratch, "joined"), "components")
     of = classes.join(joined, F.col("rep") == F.col("id"), "left").select("n", "d1", "d2", F.coalesce("component", "rep").alias("component_id"))

@@ -225,7 +225,7 @@ def repeated(docs: DataFrame, spec: Windows, scratch: Scratch) -> DataFrame:
 
     phrases = scratch.keep(met(docs.mapInArrow(_emit_phrases(spec, buckets), _PACKED), False), "phrases")
     open_ = phrases.where("open").groupBy("doc_id").agg(F.collect_list(F.struct("start", "n", "value")).alias("open"))
-    mixed = docs.join(open_, "doc_id").select("doc_id", "text", "open")
+    mixed = docs.hint("merge").join(open_, "doc_id").select("doc_id", "text", "open")
     windows = scratch.keep(met(mixed.mapInArrow(_emit_windows(spec, buckets), _PACKED), True), "windows")
     both = phrases.where("not open").union(windows)
     return both.groupBy("doc_id").agg(F.collect_list(F.struct("start", "n")).alias("cover"))
@@ -279,5 +279,5 @@ def without_repeats(docs: DataFrame, spec: Windows, key: str = "doc_id", text: s
     scratch = Scratch(docs.sparkSession, "repeats")
     rows = id_text(docs, key, text).withColumnRenamed(key, "doc_id")
     cover = scratch.keep(repeated(rows.where("doc_id is not null"), spec, scratch), "cover")
-    out = rows.join(cover, "doc_id", "left").select("doc_id", "text", "cover").mapInArrow(_kept(spec, with_text), "doc_id long, n long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    out = rows.hint("merge").join(cover, "doc_id", "left").select("doc_id", "text", "cover").mapInArrow(_kept(spec, with_text), "doc_id long, n long, n_removed long, n_spans long, kept_sha256 string, kept binary")
     return out if with_text else out.drop("kept")
