@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from geoagg.llm import decontamination, exact_dedup, ngram_join, packing, pii, substring_dedup, suffix_dedup, toxicity, url_filters
+from geoagg.llm import decontamination, exact_dedup, html_extraction, ngram_join, packing, pii, substring_dedup, suffix_dedup, toxicity, url_filters
 
 QUERIES = {
     "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
     "op2_exact_dedup": exact_dedup.op2_exact_dedup,
     "op3_substring_dedup": substring_dedup.op3_substring_dedup,
+    "op4_html_extraction": html_extraction.op4_html_extraction,
     "op5_url_filters": url_filters.op5_url_filters,
     "op6_benchmark_decontamination": decontamination.op6_benchmark_decontamination,
     "op7_toxicity": toxicity.op7_toxicity,
