@@ -2,6 +2,6 @@
 
 from __future__ import annotations
 
-from geoagg.workloads import ORACLES, QUERIES, core
+from geoagg.workloads import ORACLES, QUERIES, comparison, core
 
-__all__ = ["ORACLES", "QUERIES", "core"]
+__all__ = ["ORACLES", "QUERIES", "comparison", "core"]
