@@ -86,7 +86,7 @@ def worker_gradients(batches: DataFrame, weights: np.ndarray, classes: int, cell
     """(device, key, v): mean softmax gradient of each worker's batch at the given weights."""
     shared = batches.sparkSession.sparkContext.broadcast(weights)
 
-    def gradient(key: tuple, pdf):  # noqa: ANN001, ANN202
+    def gradient(key, pdf):  # noqa: ANN001, ANN202
         import pandas as pd
 
         x = _unpack(pdf, cells)
