@@ -7,7 +7,7 @@ import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -52,9 +52,22 @@ class Scratch:
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+#: Stands for a null id inside the operators: one more id, below all others.
+NULL_ID = -(2**63) + 1
+
+
+def known_id(key: str) -> Column:
+    return F.coalesce(F.col(key).cast("long"), F.lit(NULL_ID))
+
+
 def id_text(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The two columns that the Arrow-side operators read."""
-    return docs.select(F.col(key).cast("long").alias(key), F.col(text).cast("binary").alias("text"))
+    """The two columns that the Arrow-side operators read; null ids as NULL_ID."""
+    return docs.select(known_id(key).alias(key), F.col(text).cast("binary").alias("text"))
+
+
+def with_nulls(df: DataFrame, *keys: str) -> DataFrame:
+    """Gives null ids back."""
+    return df.withColumns({k: F.when(F.col(k) != NULL_ID, F.col(k)) for k in keys or ("doc_id",)})
 
 
 def runs(batches: Iterator[pa.RecordBatch], key: str = "group") -> Iterator[pa.Table]:

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import id_text, table
+from geoagg.llm.common import id_text, table, with_nulls
 from geoagg.llm.text import LOWER, NOT_ALNUM, U, row_slices, signed, slices, word_hashes
 
 #: Bytes of test text in one broadcast block.
@@ -164,7 +164,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, slop:
     rows = id_text(docs, key, text).withColumnRenamed(key, "doc_id").withColumns({"hits": F.lit(None).cast("binary"), "items": F.lit(None).cast("array<long>")})
     for side in sides[:-1]:
         rows = rows.mapInArrow(_search(side, slop, False), "doc_id long, text binary, hits binary, items array<long>")
-    return rows.mapInArrow(_search(sides[-1], slop, True), "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean")
+    return with_nulls(rows.mapInArrow(_search(sides[-1], slop, True), "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"))
 
 
 def postings(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:

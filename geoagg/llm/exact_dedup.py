@@ -9,7 +9,7 @@ are reduced by partial aggregation, so that a group of any size crosses the shuf
 one row per task.
 
 Defined results: null text counts as empty; empty and white-only texts form one group;
-repeated rows (same doc_id) each get a row; an empty table gives an empty result; extra
+repeated rows (same doc_id) each get a row; a null id is one more id, below all others; an empty table gives an empty result; extra
 columns are ignored whatever their names.
 """
 
@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import Scratch, table
+from geoagg.llm.common import Scratch, known_id, table, with_nulls
 
 WHITE = " \t\n\x0b\f\r"
 DIRECTORY_BITS = 12
@@ -29,7 +29,7 @@ def normalised(text: Column) -> Column:
 
 
 def entries(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    norm = docs.select(F.col(key).cast("long").alias("doc_id"), F.length(F.coalesce(F.col(text), F.lit(""))).cast("long").alias("n_code"), normalised(F.col(text)).alias("norm"))
+    norm = docs.select(known_id(key).alias("doc_id"), F.length(F.coalesce(F.col(text), F.lit(""))).cast("long").alias("n_code"), normalised(F.col(text)).alias("norm"))
     return norm.select("doc_id", "n_code", F.xxhash64("norm").alias("h"), F.octet_length("norm").cast("long").alias("n_bytes"), F.sha2(F.col("norm").cast("binary"), 256).alias("sha"))
 
 
@@ -70,7 +70,8 @@ def exact_groups(docs: DataFrame, key: str = "doc_id", text: str = "text", capac
     groups = owned.groupBy("bucket", "h", "n_bytes", "sha").agg(best.alias("best"), F.count(F.lit(1)).alias("group_size"))
     groups = scratch.keep(groups.select("bucket", "h", "n_bytes", "sha", (-F.col("best.minus")).alias("keep_id"), "group_size"), "groups")
     joined = index.join(groups, ["h", "n_bytes", "sha"])
-    return joined.select("doc_id", "keep_id", "group_size", (F.col("doc_id") == F.col("keep_id")).alias("kept"), F.col("sha").alias("text_sha256"), "bucket")
+    out = joined.select("doc_id", "keep_id", "group_size", (F.col("doc_id") == F.col("keep_id")).alias("kept"), F.col("sha").alias("text_sha256"), "bucket")
+    return with_nulls(out, "doc_id", "keep_id")
 
 
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

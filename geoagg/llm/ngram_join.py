@@ -22,7 +22,8 @@ coordinates, which bounds their Jaccard similarity from above.
 
 Defined results: null, empty and white-only texts have no tokens and link with nothing,
 not even each other; a text shorter than n words is one token; repeated rows link with
-each other (equal sets) and are all returned; an empty table gives an empty result;
+each other (equal sets) and are all returned; a null id is one more id, below all
+others; an empty table gives an empty result;
 extra columns are ignored.
 """
 
@@ -38,7 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import Scratch, components, id_text, runs, table
+from geoagg.llm.common import Scratch, components, id_text, runs, table, with_nulls
 from geoagg.llm.text import LOWER, Spans, U, mix, signed, slices, word_hashes
 
 COARSE, FINE, LEAF = 8, 64, 32
@@ -281,7 +282,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     spark = docs.sparkSession
     scratch, rule = Scratch(spark, "ngrams"), Rule(num, den)
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    rows = id_text(docs, key, text).where(F.col(key).isNotNull()).mapInArrow(_emit(n, rule), "key long, id long, payload binary")
+    rows = id_text(docs, key, text).mapInArrow(_emit(n, rule), "key long, id long, payload binary")
     rows = rows.repartition(parts, "key").sortWithinPartitions("key", "id")
     seen = scratch.keep(rows.mapInArrow(_stars, "kind int, a long, b long, n long, d1 long, d2 long, g array<int>"), "seen")
     features = seen.where("kind = 0").select(F.col("a").alias("doc_id"), "n", "d1", "d2", "g")
@@ -296,7 +297,8 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     of = classes.join(joined, F.col("rep") == F.col("id"), "left").select("n", "d1", "d2", F.coalesce("component", "rep").alias("component_id"))
     of = scratch.keep(of, "of")
     out = features.drop("g").join(of, ["n", "d1", "d2"])
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    out = out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    return with_nulls(out, "doc_id", "component_id")
 
 
 def op1_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

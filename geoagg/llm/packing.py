@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import Scratch, id_text, runs, table
+from geoagg.llm.common import Scratch, id_text, runs, table, with_nulls
 from geoagg.llm.text import Spans, U, WHITE, slices
 
 END = 2
@@ -266,7 +266,7 @@ def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 1024, key: s
         if pools == 1:
             break
         open_ = found.where("sequence_id is null").select("uid", "length")
-    return pieces.join(placed, "uid").select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
+    return with_nulls(pieces.join(placed, "uid").select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"))
 
 
 def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

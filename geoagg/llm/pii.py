@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import id_text, table
+from geoagg.llm.common import id_text, table, with_nulls
 
 # The base patterns and the order of their kinds.
 KINDS = ("email", "ip", "card", "phone", "secret", "id")
@@ -208,7 +208,7 @@ def personal_data(docs: DataFrame, model: np.ndarray | None = None, key: str = "
     """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans of every row of docs."""
     model = fit(docs, key, text) if model is None else model
     schema = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
-    return id_text(docs, key, text).withColumnRenamed(key, "doc_id").mapInArrow(_spans(docs.sparkSession.sparkContext.broadcast(model)), schema)
+    return with_nulls(id_text(docs, key, text).withColumnRenamed(key, "doc_id").mapInArrow(_spans(docs.sparkSession.sparkContext.broadcast(model)), schema))
 
 
 def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

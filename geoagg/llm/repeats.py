@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import Scratch, id_text, runs
+from geoagg.llm.common import Scratch, id_text, runs, with_nulls
 from geoagg.llm.text import Spans, U, row_slices, signed, sliding_min, slices, word_hashes
 
 #: Entries held before a flush.
@@ -113,6 +113,9 @@ class _Packer:
         many = np.diff(np.append(at, s.size)) > 1
         bucket = (e["k"] % U(self.buckets)).astype(np.int32)
         kept, rest = order[at], order[~first]
+        if self.spec.later:  # a repeated row is not earlier than itself
+            of = order[at[np.cumsum(first)[~first] - 1]]
+            rest = rest[(e["i"][rest] != e["i"][of]) | (e["p"][rest] != e["p"][of])]
         yield from self._rows(e, kept, bucket, many | e["m"][order[at]], False)
         yield from self._rows(e, rest, bucket, np.zeros(rest.size, np.uint8), True)
 
@@ -273,11 +276,12 @@ def without_repeats(docs: DataFrame, spec: Windows, key: str = "doc_id", text: s
 
     Defined results: null text has no symbols and nothing is removed from it; texts
     shorter than a window keep everything; rows that repeat a doc_id count as one
-    occurrence for "earlier" and as several for "elsewhere"; an empty table gives an
+    occurrence for "earlier" and as several for "elsewhere"; a null id is one more id,
+    below all others; an empty table gives an
     empty result; extra columns are ignored.
     """
     scratch = Scratch(docs.sparkSession, "repeats")
     rows = id_text(docs, key, text).withColumnRenamed(key, "doc_id")
-    cover = scratch.keep(repeated(rows.where("doc_id is not null"), spec, scratch), "cover")
+    cover = scratch.keep(repeated(rows, spec, scratch), "cover")
     out = rows.hint("merge").join(cover, "doc_id", "left").select("doc_id", "text", "cover").mapInArrow(_kept(spec, with_text), "doc_id long, n long, n_removed long, n_spans long, kept_sha256 string, kept binary")
-    return out if with_text else out.drop("kept")
+    return with_nulls(out if with_text else out.drop("kept"))

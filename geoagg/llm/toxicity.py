@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import id_text, table
+from geoagg.llm.common import id_text, table, with_nulls
 from geoagg.llm.text import LOWER, NOT_ALNUM, U, mix, slices, word_hashes
 
 BITS = 20
@@ -125,16 +125,16 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     for r in found:
         if r.feature >= 0:
             w[r.feature] = r.weight
-    return w, next(r.weight for r in found if r.feature < 0)
+    return w, next((r.weight for r in found if r.feature < 0), -30.0)
 
 
 def toxicity_scores(docs: DataFrame, model: tuple[np.ndarray, float], key: str = "doc_id", text: str = "text", bits: int = BITS) -> DataFrame:
     """doc_id, score of every row of docs."""
     weights = docs.sparkSession.sparkContext.broadcast(model)
-    return id_text(docs, key, text).withColumnRenamed(key, "doc_id").mapInArrow(_score(weights, bits), "doc_id long, score double")
+    return with_nulls(id_text(docs, key, text).withColumnRenamed(key, "doc_id").mapInArrow(_score(weights, bits), "doc_id long, score double"))
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     out = toxicity_scores(docs, fit(docs, table(spark, sf_dir, "labels")))
-    return out.select("doc_id", (remainder(F.col("doc_id")) == 2).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+    return out.select("doc_id", F.coalesce(remainder(F.col("doc_id")) == 2, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
