@@ -162,8 +162,11 @@ def _emit_windows(spec: Windows, buckets: int) -> Callable:
                     shift = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
                     p = np.repeat(start[a:b], n) + shift
                     d = np.repeat(doc[a:b], n)
+                    v = np.repeat(value[a:b].view(U), n)
+                    fits = before[d] + p + spec.width <= before[d + 1]
+                    p, d, v = p[fits], d[fits], v[fits]
                     h = spans.hash(before[d] + p, before[d] + p + spec.width)
-                    yield from out.add(np.repeat(value[a:b].view(U), n), v=h, s=h, i=ids[d], p=p.astype(np.int32), n=np.ones(p.size, np.int32), m=np.zeros(p.size, np.uint8))
+                    yield from out.add(v, v=h, s=h, i=ids[d], p=p.astype(np.int32), n=np.ones(p.size, np.int32), m=np.zeros(p.size, np.uint8))
         yield from out.flush()
 
     return run
@@ -255,8 +258,8 @@ def _kept(spec: Windows, with_text: bool) -> Callable:
                     if count[k]:
                         a = start[edge[k] : edge[k + 1]]
                         delta = np.zeros(size + 1, np.int32)
-                        np.add.at(delta, a, 1)
-                        np.add.at(delta, a + length[edge[k] : edge[k + 1]] - 1 + spec.width, -1)
+                        np.add.at(delta, np.minimum(a, size), 1)
+                        np.add.at(delta, np.minimum(a + length[edge[k] : edge[k + 1]] - 1 + spec.width, size), -1)
                         hit = np.cumsum(delta[:-1]) > 0
                         out, pieces = int(hit.sum()), int(hit[:1].sum() + (hit[1:] & ~hit[:-1]).sum())
                         whole = [w for w, h in zip(whole, hit.tolist(), strict=True) if not h] if spec.words else whole[~hit]
@@ -275,10 +278,10 @@ def without_repeats(docs: DataFrame, spec: Windows, key: str = "doc_id", text: s
     """doc_id, n, n_removed, n_spans, kept_sha256 and, if asked for, the bytes kept, of every row.
 
     Defined results: null text has no symbols and nothing is removed from it; texts
-    shorter than a window keep everything; rows that repeat a doc_id count as one
-    occurrence for "earlier" and as several for "elsewhere"; a null id is one more id,
-    below all others; an empty table gives an
-    empty result; extra columns are ignored.
+    shorter than a window keep everything; ids name documents, so stretches are recorded
+    by id and place and hold for every row of an id; such rows count as one occurrence
+    for "earlier" and as several for "elsewhere"; a null id is one more id, below all
+    others; an empty table gives an empty result; extra columns are ignored.
     """
     scratch = Scratch(docs.sparkSession, "repeats")
     rows = id_text(docs, key, text).withColumnRenamed(key, "doc_id")
