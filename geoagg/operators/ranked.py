@@ -26,6 +26,10 @@ from geoagg.sources.vectors import drop_empty
 
 
 
+#: Devices whose selection bins (one row each) are broadcast; more are joined by a shuffle.
+BROADCAST_DEVICES = 200_000
+
+
 def order() -> list[Column]:
     return [F.col("score").desc(), F.col("key").asc()]
 
@@ -42,7 +46,7 @@ def with_budget(rows: DataFrame, budgets: int | DataFrame) -> DataFrame:
 def best(scored: DataFrame, budgets: int | DataFrame, strategy: str = "auto") -> DataFrame:
     """The K + 1 rows of the highest scores of each device."""
     if strategy == "auto":
-        strategy = rank_strategy(scored.sparkSession, budgets)
+        strategy = rank_strategy(scored, budgets)
     return {"window": _window, "threshold": _threshold, "array": _array, "arrow": _arrow}[strategy](scored, budgets)
 
 
@@ -55,16 +59,22 @@ def _window(scored: DataFrame, budgets: int | DataFrame) -> DataFrame:
 
 
 def _threshold(scored: DataFrame, budgets: int | DataFrame) -> DataFrame:
-    binned = scored.withColumn("bin", F.floor(F.log2("score") * 16).cast("long"))
-    counts = binned.groupBy("device", "bin").agg(F.count(F.lit(1)).alias("n"))
-    down = W.partitionBy("device").orderBy(F.col("bin").desc())
-    above = with_budget(counts.withColumn("above", F.coalesce(F.sum("n").over(down.rowsBetween(W.unboundedPreceding, -1)), F.lit(0))), budgets)
-    edge = above.where(F.col("above") <= F.col("k")).select("device", "bin", "k", "above", (F.col("above") + F.col("n") > F.col("k")).alias("edge"))
-    joined = binned.join(edge, ["device", "bin"])
-    columns = [*scored.columns, "k"]
-    sure = joined.where(~F.col("edge")).select(columns)
-    rest = joined.where("edge").withColumn("rn", F.row_number().over(W.partitionBy("device").orderBy(*order()))).where(F.col("rn") + F.col("above") <= F.col("k") + 1)
-    return sure.union(rest.select(columns))
+    """Radix selection: a histogram of log scores says from which bin on a device's rows can matter.
+
+    Two linear passes; only rows from that bin on are shuffled and ranked. The bins of the
+    devices are counted once and broadcast while there are at most BROADCAST_DEVICES.
+    """
+    bin_ = F.coalesce(F.floor(F.least(F.log2("score") * 16, F.lit(1e6))).cast("int"), F.lit(-1_000_000))
+    binned = scored.withColumn("bin", bin_)
+    counts = with_budget(binned.groupBy("device", "bin").agg(F.count(F.lit(1)).alias("n")), budgets)
+    down = W.partitionBy("device").orderBy(F.col("bin").desc()).rowsBetween(W.unboundedPreceding, W.currentRow)
+    upto = counts.withColumn("upto", F.sum("n").over(down))
+    # One row a device: the first bin with which more than k rows are reached, if there is one.
+    edge = upto.where(F.col("upto") > F.col("k")).groupBy("device").agg(F.max("bin").alias("edge")).persist()
+    side = F.broadcast(edge) if edge.count() <= BROADCAST_DEVICES else edge
+    kept = binned.join(side, "device", "left").where(F.col("edge").isNull() | (F.col("bin") >= F.col("edge"))).select(scored.columns)
+    rn = F.row_number().over(W.partitionBy("device").orderBy(*order()))
+    return with_budget(kept, budgets).withColumn("rn", rn).where(F.col("rn") <= F.col("k") + 1).drop("rn")
 
 
 def _array(scored: DataFrame, budgets: int | DataFrame) -> DataFrame:

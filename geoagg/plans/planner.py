@@ -8,12 +8,28 @@ from contextlib import contextmanager
 from pyspark.sql import DataFrame, SparkSession
 
 GROUP_LIMIT = "spark.sql.optimizer.windowGroupLimitThreshold"
-#: Beyond this many ranks, a histogram of scores is cheaper than ranking per task.
+#: Most ranks for which the group limit is raised when the window is asked for.
 WINDOW_MOST = 100_000
-
-
-def rank_strategy(spark: SparkSession, budgets: int | DataFrame) -> str:  # noqa: ARG001
-    return "threshold" if isinstance(budgets, int) and budgets > WINDOW_MOST else "window"
+#: Beyond this many ranks (Spark's own bound of the limit) a histogram of scores is cheaper than sorting every task's rows.
+RANKED_MOST = 1_000
+#: Beyond this size of the scanned tables two linear passes beat one sort.
+SORTED_BYTES = 256 << 20
+
+
+def scan_bytes(df: DataFrame) -> int:
+    """Bytes that the leaves of a plan hold, from the optimizer's own statistics."""
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves().iterator()
+    total = 0
+    while leaves.hasNext():
+        total += int(leaves.next().stats().sizeInBytes().toString())
+    return total
+
+
+def rank_strategy(scored: DataFrame, budgets: int | DataFrame) -> str:
+    """Sorting every task's rows for the group limit pays only for small inputs and budgets."""
+    if isinstance(budgets, int) and budgets > RANKED_MOST:
+        return "threshold"
+    return "threshold" if scan_bytes(scored) > SORTED_BYTES else "window"
 
 
 @contextmanager
