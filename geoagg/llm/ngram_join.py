@@ -285,6 +285,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     rows = id_text(docs, key, text).mapInArrow(_emit(n, rule), "key long, id long, payload binary")
     rows = rows.repartition(parts, "key").sortWithinPartitions("key", "id")
     seen = scratch.keep(rows.mapInArrow(_stars, "kind int, a long, b long, n long, d1 long, d2 long, g array<int>"), "seen")
+    scratch.release()
     features = seen.where("kind = 0").select(F.col("a").alias("doc_id"), "n", "d1", "d2", "g")
     classes = scratch.keep(features.groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("rep"), F.first("g").alias("g")), "classes")
     clusters = scratch.keep(components(seen.where("kind = 1").select("a", "b"), scratch, "cluster"), "clusters")
@@ -293,6 +294,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     texts = id_text(docs, key, text).withColumnRenamed(key, "id")
     work = grouped.join(texts.hint("merge"), "id").select("group", "id", "text").repartition(parts, "group").sortWithinPartitions("group")
     found = scratch.keep(work.mapInArrow(_verify(n, rule), "a long, b long"), "links")
+    scratch.release()
     joined = scratch.keep(components(found, scratch, "joined"), "components")
     of = classes.join(joined, F.col("rep") == F.col("id"), "left").select("n", "d1", "d2", F.coalesce("component", "rep").alias("component_id"))
     of = scratch.keep(of, "of")

@@ -230,9 +230,11 @@ def repeated(docs: DataFrame, spec: Windows, scratch: Scratch) -> DataFrame:
         return packed.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_settle(spec, last), _RUNS)
 
     phrases = scratch.keep(met(docs.mapInArrow(_emit_phrases(spec, buckets), _PACKED), False), "phrases")
+    scratch.release()
     open_ = phrases.where("open").groupBy("doc_id").agg(F.collect_list(F.struct("start", "n", "value")).alias("open"))
     mixed = docs.hint("merge").join(open_, "doc_id").select("doc_id", "text", "open")
     windows = scratch.keep(met(mixed.mapInArrow(_emit_windows(spec, buckets), _PACKED), True), "windows")
+    scratch.release()
     both = phrases.where("not open").union(windows)
     return both.groupBy("doc_id").agg(F.collect_list(F.struct("start", "n")).alias("cover"))
 
