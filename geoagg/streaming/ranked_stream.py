@@ -81,8 +81,6 @@ def ranked_fixed_size_stream(vectors: DataFrame, k: int, seed: int = SEED) -> Da
             self.best = handle.getListState("best", "score double, key string, v double")
 
         def handleInputRows(self, key, rows, timerValues) -> Iterator:  # noqa: ANN001, ARG002, N802, N803
-            import pandas as pd
-
             held = [tuple(x) for x in self.best.get()] if self.best.exists() else []
             end = None
             for pdf in rows:
@@ -92,7 +90,7 @@ def ranked_fixed_size_stream(vectors: DataFrame, k: int, seed: int = SEED) -> Da
             self.best.put(held[: k + 1])
             if end is not None:
                 self.handle.registerTimer(end)
-            yield pd.DataFrame({"start": [], "device": [], "key": [], "v": [], "c": [], "est": []})
+            return iter(())
 
         def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator:  # noqa: ANN001, ARG002, N802, N803
             import pandas as pd
@@ -101,7 +99,8 @@ def ranked_fixed_size_stream(vectors: DataFrame, k: int, seed: int = SEED) -> Da
             c = held[k][0] if len(held) > k else 0.0
             rows = held[:k]
             self.best.clear()
-            yield pd.DataFrame({"start": [key[0]] * len(rows), "device": [key[1]] * len(rows), "key": [r[1] for r in rows], "v": [r[2] for r in rows], "c": [c] * len(rows), "est": [r[2] + c / r[2] for r in rows]})
+            if rows:
+                yield pd.DataFrame({"start": [key[0]] * len(rows), "device": [key[1]] * len(rows), "key": [r[1] for r in rows], "v": [r[2] for r in rows], "c": [c] * len(rows), "est": [r[2] + c / r[2] for r in rows]})
 
         def close(self) -> None:
             pass

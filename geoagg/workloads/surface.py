@@ -12,7 +12,7 @@ from geoagg.operators import baselines, central, federated, metrics, ranked
 from geoagg.sources import vectors as V
 from geoagg.sources.tables import load_table
 from geoagg.streaming import ranked_stream
-from geoagg.workloads import query, rounded, sql
+from geoagg.workloads import ORACLES, query, rounded, sql
 from geoagg.workloads.comparison import errors_by_scheme, greedy_sql, iceberg_sql, topk_sql
 from geoagg.workloads.core import PK, PN
 
@@ -182,6 +182,21 @@ def stream_rfs_events_daily(spark: SparkSession, d: str) -> DataFrame:
     return out.select(F.col("start").cast("long").alias("day"), "device", "key", F.round("est", 3).alias("est"))
 
 
+@query(ORACLES["stream_rfs_events_daily"])
+def stream_rfs_stateful_daily(spark: SparkSession, d: str) -> DataFrame:
+    """The same rows from the stateful operator: K + 1 values of state a window and device."""
+    name = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(name, None)
+    spark.conf.set(name, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        s = ranked_stream.windowed_vectors(event_stream(spark, d), F.col("event_type"), F.col("user_id"), F.col("value"))
+        at = scratch("stateful", spark)
+        out = ranked_stream.run_to_table(ranked_stream.ranked_fixed_size_stream(s, 20), f"{at}/rows", f"{at}/checkpoint")
+    finally:
+        spark.conf.unset(name) if before is None else spark.conf.set(name, before)
+    return out.select(F.col("start").cast("long").alias("day"), "device", F.col("key").cast("long").alias("key"), F.round("est", 3).alias("est"))
+
+
 @query("""WITH a AS (SELECT user_id, ts, value, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events),
 b AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM a)
 SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS start, count(*) AS n, round(sum(value), 3) AS total FROM b GROUP BY user_id, s""")
