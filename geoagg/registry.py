@@ -2,6 +2,6 @@
 
 from __future__ import annotations
 
-from geoagg.workloads import ORACLES, QUERIES, comparison, core, surface
+from geoagg.workloads import ORACLES, QUERIES, comparison, core, surface, sweeps
 
-__all__ = ["ORACLES", "QUERIES", "comparison", "core", "surface"]
+__all__ = ["ORACLES", "QUERIES", "comparison", "core", "surface", "sweeps"]
