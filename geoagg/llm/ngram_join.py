@@ -8,8 +8,8 @@ coordinates, which bounds their Jaccard similarity from above.
    (a + b)(1 - t)/(1 + t) of them. With more groups than that, one non-empty group is
    equal in both, so documents are blocked by the content of each group of their size
    band. (Where so many groups are empty that only empty ones might be shared, both
-   documents know it and also block under a second, third ... hash.) A sort on the
-   block key streams star edges; a hot key is reduced to one row per input slice.
+   documents know it and also block under a second, third ... hash. The first one leaves
+   out tokens whose counts over all documents are heavy.) A sort on the block key streams star edges; a hot key is reduced to one row per input slice.
 2. Clusters: connected components of the blocks. Every link lies within a cluster.
 3. R-tree join. A cluster is one leaf group, or, when large, leaves by size band with
    their bounding boxes; pairs of leaves survive only if the summed minima of their
@@ -43,6 +43,9 @@ from geoagg.llm.common import Scratch, components, id_text, runs, table, with_nu
 from geoagg.llm.text import LOWER, Spans, U, mix, signed, slices, word_hashes
 
 COARSE, FINE, LEAF = 8, 64, 32
+#: Cells of the table of token counts, and of a row of it. The table's size is fixed; what
+#: comes back from it is one bit a cell.
+CELL_BITS, ROW_BITS = 20, 12
 SEEDS = 5
 SALT = U(0xA0761D6478BD642F)
 
@@ -84,15 +87,21 @@ class Rule:
         limits = np.array([k * (1 << 64) // groups for k in range(1, groups)], U)
         return differ, limits, mix(np.arange(groups, dtype=U) + U((band + 1) << 32))
 
-    def keys(self, tokens: np.ndarray) -> np.ndarray:
-        """Block keys of a sorted token set."""
+    def keys(self, tokens: np.ndarray, heavy: np.ndarray | None = None) -> np.ndarray:
+        """Block keys of a sorted token set.
+
+        Seed 0 leaves out tokens of heavy count cells: that cannot make two sets differ in
+        more tokens, so groups still meet, but passages that many documents share make no
+        blocks. If only empty groups might be shared, the whole set is grouped, anew each time.
+        """
         out = []
+        rare = tokens if heavy is None else tokens[~heavy[tokens >> U(64 - CELL_BITS)]]
         for band in self.of(tokens.size):
             differ, limits, salts = self.plan(band)
             if not differ:
                 continue
             for seed in range(SEEDS):
-                own = tokens if not seed else np.sort(mix(tokens ^ U(seed * 0x9E3779B97F4A7C15 % (1 << 64))))
+                own = rare if not seed else np.sort(mix(tokens ^ U(seed * 0x9E3779B97F4A7C15 % (1 << 64))))
                 at = np.concatenate([[0], np.searchsorted(own, limits), [own.size]])
                 sums = np.concatenate([np.zeros(1, U), np.cumsum(mix(own ^ SALT))])[at]
                 keys = mix((sums[1:] - sums[:-1]) + mix(salts + U(seed)))
@@ -121,7 +130,46 @@ def token_sets(data: np.ndarray, offsets: np.ndarray, n: int) -> list[np.ndarray
     return out
 
 
-def _emit(n: int, rule: Rule) -> Callable:
+def _count_cells(n: int) -> Callable:
+    """Rows (row, counts) of this task's n-grams by hash cell."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts = np.zeros(1 << CELL_BITS, np.int64)
+        for batch in batches:
+            for _, data, offsets in slices(batch):
+                hashes, before = word_hashes(LOWER[data], offsets)
+                at = np.arange(max(0, hashes.size - n + 1))
+                if at.size:
+                    whole = np.repeat(before[1:], np.diff(before))[: at.size] - at >= n
+                    counts += np.bincount((Spans(hashes).hash(at[whole], at[whole] + n) >> U(64 - CELL_BITS)).astype(np.int64), minlength=1 << CELL_BITS)
+        rows = counts.astype(np.int32).reshape(-1, 1 << ROW_BITS)
+        used = np.flatnonzero(rows.any(1))
+        yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array([rows[k].tobytes() for k in used], pa.binary())], ["row", "counts"])
+
+    return run
+
+
+def _heavy_cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Packed bits of the cells far above the mean of their row."""
+    total: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for row, counts in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            total[row] = total.get(row, 0) + np.frombuffer(counts.as_buffer(), np.int32).astype(np.int64)
+    bits = [np.packbits(c > c.mean() + 6 * c.mean() ** 0.5 + 4).tobytes() for c in total.values()]
+    yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array(bits, pa.binary())], ["row", "bits"])
+
+
+def heavy_cells(rows: DataFrame, n: int) -> np.ndarray:
+    """Which cells of the token counts of all documents are heavy; 2**CELL_BITS bits reach the driver."""
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    counts = rows.mapInArrow(_count_cells(n), "row int, counts binary").repartition(min(parts, 1 << (CELL_BITS - ROW_BITS)), "row")
+    out = np.zeros((1 << (CELL_BITS - ROW_BITS), 1 << ROW_BITS), bool)
+    for r in counts.mapInArrow(_heavy_cells, "row int, bits binary").collect():
+        out[r.row] = np.unpackbits(np.frombuffer(r.bits, np.uint8)).astype(bool)
+    return out.reshape(-1)
+
+
+def _emit(n: int, rule: Rule, heavy) -> Callable:  # noqa: ANN001
     """Rows (key, id, payload): block keys, local star edges (1 byte) and features."""
     feature = f"<qQQ{COARSE}I"
 
@@ -132,7 +180,7 @@ def _emit(n: int, rule: Rule) -> Callable:
                 for tokens in token_sets(data, offsets, n):
                     with np.errstate(over="ignore"):
                         payload.append(struct.pack(feature, tokens.size, int(tokens.sum(dtype=U)), int(mix(tokens ^ SALT).sum(dtype=U)), *np.bincount((tokens >> U(61)).astype(np.int64), minlength=COARSE)))
-                    keys.append(rule.keys(tokens))
+                    keys.append(rule.keys(tokens, heavy.value))
                     sizes.append(keys[-1].size)
                 yield pa.RecordBatch.from_arrays([pa.array(signed(mix(ids.view(U)))), pa.array(ids), pa.array(payload, pa.binary())], ["key", "id", "payload"])
                 key, own = np.concatenate(keys), np.repeat(ids, sizes)
@@ -282,7 +330,9 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     spark = docs.sparkSession
     scratch, rule = Scratch(spark, "ngrams"), Rule(num, den)
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    rows = id_text(docs, key, text).mapInArrow(_emit(n, rule), "key long, id long, payload binary")
+    read = id_text(docs, key, text)
+    heavy = spark.sparkContext.broadcast(heavy_cells(read, n))
+    rows = read.mapInArrow(_emit(n, rule, heavy), "key long, id long, payload binary")
     rows = rows.repartition(parts, "key").sortWithinPartitions("key", "id")
     seen = scratch.keep(rows.mapInArrow(_stars, "kind int, a long, b long, n long, d1 long, d2 long, g array<int>"), "seen")
     scratch.release()

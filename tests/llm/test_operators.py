@@ -93,6 +93,8 @@ def test_ngram_block_keys_meet():
             both = np.intersect1d(a, b).size
             if b.size and 100 * both >= num * (a.size + b.size - both) and both < max(a.size, b.size):
                 assert np.intersect1d(rule.keys(a), rule.keys(b)).size
+                heavy = rng.random(1 << ngram_join.CELL_BITS) < rng.choice([0.0, 0.3, 0.9, 1.0])
+                assert np.intersect1d(rule.keys(a, heavy), rule.keys(b, heavy)).size
 
 
 def test_exact_dedup(docs, none):
