@@ -249,7 +249,7 @@ def repeated_sums(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
     return r.groupBy("seed", "key").agg(F.sum("est").alias("est")), central.exact_aggregate(v)
 
 
-@query(sql.with_(*_REPS) + f"SELECT t.key, round(coalesce(sum(est), 0) / {SEEDS} - truth, 4) AS bias FROM t LEFT JOIN e ON t.key = e.key GROUP BY t.key, truth")
+@query(sql.with_(*_REPS) + f"SELECT t.key, round(coalesce(sum(est), 0) / {SEEDS} - truth, 4) + 0.0 AS bias FROM t LEFT JOIN e ON t.key = e.key GROUP BY t.key, truth")
 def metric_replicate_bias(spark: SparkSession, d: str) -> DataFrame:
     est, truth = repeated_sums(spark, d)
     return rounded(metrics.bias(est, truth, SEEDS), 4, "bias")

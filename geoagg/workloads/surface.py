@@ -53,7 +53,7 @@ _GRAD = (
     "v AS (SELECT device, c * 1000 + dim AS key, avg((0.1 - CASE WHEN label = c THEN 1 ELSE 0 END) * x) AS v FROM sx, range(10) t(c) GROUP BY 1, 2)",
     "w AS (SELECT device, CAST(count(*) AS DOUBLE) AS weight FROM sm GROUP BY 1)",
 )
-_MEAN = "SELECT key, round(sum(weight * est) / (SELECT sum(weight) FROM w WHERE device IN (SELECT device FROM {0})), 6) AS est FROM {0} JOIN w USING (device) GROUP BY key"
+_MEAN = "SELECT key, round(sum(weight * est) / (SELECT sum(weight) FROM w WHERE device IN (SELECT device FROM {0})), 6) + 0.0 AS est FROM {0} JOIN w USING (device) GROUP BY key"
 
 
 def round_zero(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
@@ -93,7 +93,7 @@ def fed_round0_magnitude(spark: SparkSession, d: str) -> DataFrame:
 
 @query(
     sql.with_(*_GRAD, topk_sql(64), "left1 AS (SELECT device, key, v FROM v ANTI JOIN tk USING (device, key))", "v2 AS (SELECT device, key, sum(v) AS v FROM (SELECT device, key, v FROM v UNION ALL SELECT device, key, v FROM left1) GROUP BY 1, 2)", topk_sql(64, "v2", "2"))
-    + "SELECT device, key, round(est, 6) AS est FROM tk2"
+    + "SELECT device, key, round(est, 6) + 0.0 AS est FROM tk2"
 )
 def fed_topk_error_memory(spark: SparkSession, d: str) -> DataFrame:
     """Second of two equal rounds: what the first left unsent is added."""
@@ -117,7 +117,7 @@ def _cells(v: str, out: str) -> str:
 _B, _S = sql.h("'bkt'", "n", "key") + f" % {SKETCH}", f"CASE WHEN {sql.u(chr(39) + 'sgn' + chr(39), 'n', 'key')} < 0.5 THEN 1.0 ELSE -1.0 END"
 
 
-@query(sql.with_(*_GRAD, "vm AS (SELECT key, avg(v) AS v FROM v GROUP BY key)", _cells("vm", "cs"), f'ck AS (SELECT key, {_S} * coalesce(cell, 0) AS one FROM vm, range(3) t(n) LEFT JOIN cs ON cs."row" = n AND cs.bucket = {_B})') + "SELECT key, round(median(one), 6) AS est FROM ck GROUP BY key ORDER BY abs(median(one)) DESC, key LIMIT 32")
+@query(sql.with_(*_GRAD, "vm AS (SELECT key, avg(v) AS v FROM v GROUP BY key)", _cells("vm", "cs"), f'ck AS (SELECT key, {_S} * coalesce(cell, 0) AS one FROM vm, range(3) t(n) LEFT JOIN cs ON cs."row" = n AND cs.bucket = {_B})') + "SELECT key, round(median(one), 6) + 0.0 AS est FROM ck GROUP BY key ORDER BY abs(median(one)) DESC, key LIMIT 32")
 def fed_sketched_server_step(spark: SparkSession, d: str) -> DataFrame:
     """First update of the sketched server for the mean gradient."""
     g, _ = round_zero(spark, d)
@@ -257,7 +257,7 @@ def rel_anti_never_sampled(spark: SparkSession, d: str) -> DataFrame:
     return v.select("key").distinct().join(g, "key", "left_anti")
 
 
-@query(sql.with_(*_P) + "SELECT key, t.truth, round(coalesce(est, 0), 4) AS est, round(coalesce(est, 0) - truth, 4) AS err FROM (SELECT key, sum(v) AS truth FROM v GROUP BY key) t FULL JOIN g USING (key)")
+@query(sql.with_(*_P) + "SELECT key, t.truth, round(coalesce(est, 0), 4) AS est, round(coalesce(est, 0) - truth, 4) + 0.0 AS err FROM (SELECT key, sum(v) AS truth FROM v GROUP BY key) t FULL JOIN g USING (key)")
 def rel_full_outer_truth(spark: SparkSession, d: str) -> DataFrame:
     v, _, g = part_sums(spark, d)
     return rounded(metrics.errors(central.exact_aggregate(v), g), 4, "est", "err")

@@ -75,7 +75,7 @@ def sweep_budget_by_ratio(spark: SparkSession, d: str) -> DataFrame:
         f"s AS (SELECT t.i AS seed, device, key, v, (1 / {sql.u(chr(39) + 'score' + chr(39), 'device', 'key', seed='t.i')} - 1) * v * v AS score FROM v, range({SEEDS}) t(i))",
         "r AS (SELECT *, row_number() OVER (PARTITION BY seed, device ORDER BY score DESC, key) AS rn FROM s)",
     )
-    + "SELECT r.device, round(avg(score) / any_value(cc.c) - 1, 5) AS gap FROM r JOIN cc ON r.device = cc.device WHERE rn = 31 GROUP BY r.device"
+    + "SELECT r.device, round(avg(score) / any_value(cc.c) - 1, 5) + 0.0 AS gap FROM r JOIN cc ON r.device = cc.device WHERE rn = 31 GROUP BY r.device"
 )
 def theory_variance_gap(spark: SparkSession, d: str) -> DataFrame:
     """Mean constant of the ranked sampler over seeds against the equal-variance one."""
