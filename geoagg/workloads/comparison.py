@@ -237,7 +237,7 @@ _REPS = (
     _EVENTS,
     f"s AS (SELECT t.i AS seed, device, key, v, (1 / {sql.u(SCORE, 'device', 'key', seed='t.i')} - 1) * v * v AS score FROM v, range({SEEDS}) t(i))",
     "r AS (SELECT *, row_number() OVER (PARTITION BY seed, device ORDER BY score DESC, key) AS rn FROM s)",
-    "c AS (SELECT seed, device, max(CASE WHEN rn = 31 THEN score END) AS c FROM r GROUP BY 1, 2)",
+    "c AS (SELECT seed, device, coalesce(max(CASE WHEN rn = 31 THEN score END), 0) AS c FROM r GROUP BY 1, 2)",
     "e AS (SELECT r.seed, key, sum(v + c / v) AS est FROM r JOIN c ON r.seed = c.seed AND r.device = c.device WHERE rn <= 30 GROUP BY 1, 2)",
     "t AS (SELECT key, sum(v) AS truth FROM v GROUP BY key)",
 )

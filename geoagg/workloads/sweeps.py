@@ -81,7 +81,7 @@ def theory_variance_gap(spark: SparkSession, d: str) -> DataFrame:
     """Mean constant of the ranked sampler over seeds against the equal-variance one."""
     v = V.event_vectors(spark, d, "value").persist()
     mean = theory.replicates(v, 30, SEEDS).select("seed", "device", "c").distinct().groupBy("device").agg(F.avg("c").alias("mean"))
-    both = mean.join(poisson.solve_c(v, 30), "device")
+    both = mean.join(poisson.solve_c(v, 30), "device").where("c > 0")
     return both.select("device", F.round(F.col("mean") / F.col("c") - 1, 5).alias("gap"))
 
 
