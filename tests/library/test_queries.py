@@ -22,9 +22,16 @@ def con(sf):
     return c
 
 
-def rows_of(rows, columns) -> list[str]:
+def rows_of(rows, columns) -> list[tuple]:
+    """Rows with columns by name, sorted by what is not a fraction first."""
     order = sorted(range(len(columns)), key=lambda k: columns[k])
-    return sorted(repr(tuple(r[k] for k in order)) for r in rows)
+    out = [tuple(r[k] for k in order) for r in rows]
+    return sorted(out, key=lambda r: (repr([x for x in r if not isinstance(x, float)]), [x for x in r if isinstance(x, float)]))
+
+
+def close(a: tuple, b: tuple) -> bool:
+    """Equal but for the last rounded digit of fractions, where sums in another order may tip a tie."""
+    return all(x == y or (isinstance(x, float) and isinstance(y, float) and abs(x - y) <= 1.1e-4 + 1e-9 * abs(y)) for x, y in zip(a, b, strict=True))
 
 
 @pytest.mark.parametrize("name", sorted(set(registry.ORACLES) - SLOW))
@@ -32,7 +39,9 @@ def test_query_equals_sql(spark, sf, con, name):
     df = registry.QUERIES[name](spark, sf)
     want = con.sql(registry.ORACLES[name])
     assert sorted(df.columns) == sorted(want.columns)
-    assert rows_of([tuple(r) for r in df.collect()], df.columns) == rows_of(want.fetchall(), want.columns)
+    got, right = rows_of([tuple(r) for r in df.collect()], df.columns), rows_of(want.fetchall(), want.columns)
+    assert len(got) == len(right)
+    assert [(a, b) for a, b in zip(got, right, strict=True) if not close(a, b)] == []
     spark.catalog.clearCache()
 
 
