@@ -11,6 +11,8 @@ last round keeps everything.
 
 Tokens come from the byte-level vocabulary file given as a parameter. A text is cut
 where white space follows something else; distinct chunks of a slice are encoded once.
+With added=True, as the query and the pipeline have it, the file's added tokens are
+recognised: a text is first cut at their literals, which get their own ids.
 
 Defined results: null and empty texts are one piece that holds only the end mark;
 repeated rows are packed each; an empty table gives an empty result; extra columns are
@@ -45,7 +47,9 @@ OTHER_SPACE = re.compile(rb"\xc2[\x85\xa0]|\xe1\x9a\x80|\xe2\x80[\x80-\x8a\xa8\x
 CUT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 _encoder: dict[str, object] = {}
-_known: dict[int, bytes] = {}
+_added: dict[str, tuple[re.Pattern[bytes] | None, dict[bytes, int]]] = {}
+#: Ids by chunk hash, for each (path, added).
+_known: dict[tuple[str, bool], dict[int, bytes]] = {}
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -68,9 +72,25 @@ def encoder(path: str):  # noqa: ANN201
     return _encoder[path]
 
 
-def encode(data: np.ndarray, offsets: np.ndarray, path: str) -> tuple[np.ndarray, np.ndarray]:
-    """Ids of all documents in a row (an end mark after each), and where each document begins."""
+def added_tokens(path: str) -> tuple[re.Pattern[bytes] | None, dict[bytes, int]]:
+    """Pattern of the file's added tokens (of two at one place the longer), and their ids."""
+    if path not in _added:
+        tokens = json.load(open(path, encoding="utf-8")).get("added_tokens", [])  # noqa: SIM115
+        if any(t.get(flag) for t in tokens for flag in ("single_word", "lstrip", "rstrip")):
+            raise ValueError(f"{path}: added tokens that depend on what is around them")
+        ids = {t["content"].encode(): t["id"] for t in tokens}
+        pattern = re.compile(b"|".join(map(re.escape, sorted(ids, key=len, reverse=True)))) if ids else None
+        _added[path] = pattern, ids
+    return _added[path]
+
+
+def encode(data: np.ndarray, offsets: np.ndarray, path: str, added: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """Ids of all documents in a row (an end mark after each), and where each document begins.
+
+    added: literals of the file's added tokens get their ids; otherwise they are text.
+    """
     coder, n = encoder(path), offsets.size - 1
+    known = _known.setdefault((path, added), {})
     docs = np.arange(n)
     white = WHITE[data]
     first = white.copy()
@@ -83,6 +103,14 @@ def encode(data: np.ndarray, offsets: np.ndarray, path: str) -> tuple[np.ndarray
             whole[np.searchsorted(offsets, m.start(), "right") - 1] = True
         for d in np.flatnonzero(whole):
             first[offsets[d] + 1 : offsets[d + 1]] = False
+    pattern, literals = added_tokens(path) if added else (None, {})
+    if pattern and pattern.search(raw):
+        for low, high in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True):
+            for m in pattern.finditer(raw, low, high):
+                first[m.start() : m.end()] = False
+                first[m.start()] = True
+                if m.end() < high:
+                    first[m.end()] = True
     start = np.flatnonzero(first)
     doc = np.searchsorted(offsets, start, "right") - 1
     end = np.append(start[1:], data.size)
@@ -90,16 +118,18 @@ def encode(data: np.ndarray, offsets: np.ndarray, path: str) -> tuple[np.ndarray
         keys, at, chunk = np.unique(Spans(data).hash(start, end), return_index=True, return_inverse=True)
     else:
         keys, at, chunk = np.zeros(0, U), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    parts = [_known.get(k) for k in keys.tolist()]
+    parts = [known.get(k) for k in keys.tolist()]
     missing = [k for k, p in enumerate(parts) if p is None]
     if missing:
-        texts = [raw[start[at[k]] : end[at[k]]].decode("utf-8", "replace") for k in missing]
-        if len(_known) > CACHE:
-            _known.clear()
-        for k, ids in zip(missing, map(coder.encode_ordinary, texts), strict=True):
+        texts = [raw[start[at[k]] : end[at[k]]] for k in missing]
+        if len(known) > CACHE:
+            known.clear()
+        for k, text in zip(missing, texts, strict=True):
+            # A chunk that is a whole literal was cut as one.
+            ids = [literals[text]] if text in literals else coder.encode_ordinary(text.decode("utf-8", "replace"))
             parts[k] = np.array(ids, "<u4").tobytes()
             if len(parts[k]) <= 64:
-                _known[int(keys[k])] = parts[k]
+                known[int(keys[k])] = parts[k]
     # Chunk number -1 - the last - is the end mark of a document.
     flat = np.frombuffer(b"".join([*parts, np.array([END], "<u4").tobytes()]), "<u4")
     size = np.array([*(len(p) // 4 for p in parts), 1], np.int64)
@@ -112,11 +142,11 @@ def encode(data: np.ndarray, offsets: np.ndarray, path: str) -> tuple[np.ndarray
     return ids, np.concatenate([[0], np.cumsum(per_doc)])
 
 
-def _pieces(path: str, capacity: int) -> Callable:
+def _pieces(path: str, capacity: int, added: bool) -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for own, data, offsets in slices(batch):
-                ids, begin = encode(data, offsets, path)
+                ids, begin = encode(data, offsets, path, added)
                 out: list[list] = [[], [], [], [], []]
                 for k in range(own.size):
                     a, b = int(begin[k]), int(begin[k + 1])
@@ -245,12 +275,12 @@ def _evolve(capacity: int, last: bool) -> Callable:
     return run
 
 
-def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 1024, key: str = "doc_id", text: str = "text", pool: int = POOL, rounds: int = ROUNDS) -> DataFrame:
-    """doc_id, piece, start, length, ids_crc32, sequence_id, offset of every piece."""
+def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 1024, key: str = "doc_id", text: str = "text", pool: int = POOL, rounds: int = ROUNDS, added: bool = False) -> DataFrame:
+    """doc_id, piece, start, length, ids_crc32, sequence_id, offset of every piece; added: as in encode()."""
     spark = docs.sparkSession
     scratch = Scratch(spark, "packing")
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long"
-    rows = id_text(docs, key, text).withColumnRenamed(key, "doc_id").mapInArrow(_pieces(tokenizer, capacity), schema)
+    rows = id_text(docs, key, text).withColumnRenamed(key, "doc_id").mapInArrow(_pieces(tokenizer, capacity, added), schema)
     # The number is fixed once it is written; later reads see the same.
     pieces = scratch.keep(rows.withColumn("uid", F.monotonically_increasing_id()), "pieces")
     open_ = pieces.where(F.col("length") < capacity).select("uid", "length")
@@ -272,4 +302,4 @@ def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 1024, key: s
 def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from geoagg import _tokenizer_assets
 
-    return pack_documents(table(spark, sf_dir, "documents"), str(_tokenizer_assets.path("byte_bpe_50k.json")))
+    return pack_documents(table(spark, sf_dir, "documents"), str(_tokenizer_assets.path("byte_bpe_50k.json")), added=True)

@@ -347,6 +347,23 @@ def test_packing(spark, docs, none):
     assert found(packing.pack_documents(none, path)) == []
 
 
+def test_packing_query_has_the_ids_of_the_unmodified_tokenizer(spark, tmp_path):
+    from geoagg import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = str(_tokenizer_assets.path("byte_bpe_50k.json"))
+    coder, mark = Tokenizer.from_file(path), "<|endoftext|>"
+    texts = [f"a {mark} b", mark, mark + mark, f"x{mark}y", f"  {mark}\n\n {mark}  z", f"a\u00a0 b {mark}\u2003 c's{mark}'s", "<|endof", "text|> tail", f"<|{mark}|>", "plain words", None, ""]
+    spark.createDataFrame([(k, t) for k, t in enumerate(texts)], "doc_id long, text string").coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
+    encoded = [[*coder.encode(t or "", add_special_tokens=False).ids, packing.END] for t in texts]
+    assert encoded[0] == [64, 220, 50256, 275, packing.END]
+    want = [(k, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())) for k, ids in enumerate(encoded)]
+    same(registry.QUERIES["op10_best_fit_packing"](spark, str(tmp_path)).select("doc_id", "length", "ids_crc32"), want)
+    pipeline = pytest.importorskip("corpus_pipeline")
+    packed = pipeline.pack(spark, spark.read.parquet(f"{tmp_path}/documents.parquet"), "")
+    same(packed.select("doc_id", "length", "ids_crc32"), want)
+
+
 def test_genetic_packing_is_a_partition_and_not_worse_than_best_fit():
     rng = random.Random(4)
     size = [rng.randint(1, 100) for _ in range(300)]
