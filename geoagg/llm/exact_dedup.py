@@ -28,9 +28,9 @@ def normalised(text: Column) -> Column:
     return F.translate(F.coalesce(text, F.lit("")), WHITE, "")
 
 
-def entries(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    norm = docs.select(known_id(key).alias("doc_id"), F.length(F.coalesce(F.col(text), F.lit(""))).cast("long").alias("n_code"), normalised(F.col(text)).alias("norm"))
-    return norm.select("doc_id", "n_code", F.xxhash64("norm").alias("h"), F.octet_length("norm").cast("long").alias("n_bytes"), F.sha2(F.col("norm").cast("binary"), 256).alias("sha"))
+def entries(docs: DataFrame, key: str = "doc_id", text: str = "text", row: str | None = None) -> DataFrame:
+    norm = docs.select(known_id(key).alias("doc_id"), (F.col(row) if row else F.lit(0)).cast("long").alias("row"), F.length(F.coalesce(F.col(text), F.lit(""))).cast("long").alias("n_code"), normalised(F.col(text)).alias("norm"))
+    return norm.select("doc_id", "row", "n_code", F.xxhash64("norm").alias("h"), F.octet_length("norm").cast("long").alias("n_bytes"), F.sha2(F.col("norm").cast("binary"), 256).alias("sha"))
 
 
 def place(h: Column) -> Column:
@@ -59,18 +59,23 @@ def directory(index: DataFrame, capacity: int) -> list[tuple[int, int]]:
     return out
 
 
-def exact_groups(docs: DataFrame, key: str = "doc_id", text: str = "text", capacity: int = 200_000) -> DataFrame:
-    """doc_id, keep_id, group_size, kept, text_sha256, bucket for every row of docs."""
+def exact_groups(docs: DataFrame, key: str = "doc_id", text: str = "text", capacity: int = 200_000, row: str | None = None) -> DataFrame:
+    """doc_id, keep_id, group_size, kept, text_sha256, bucket for every row of docs.
+
+    With a column of row numbers, one row of a group is kept also where ids repeat (the
+    least row of keep_id), and the column comes along.
+    """
     spark = docs.sparkSession
     scratch = Scratch(spark, "exact")
-    index = scratch.keep(entries(docs, key, text), "entries")
+    index = scratch.keep(entries(docs, key, text, row), "entries")
     buckets = spark.createDataFrame(directory(index, capacity), "place long, bucket long")
     owned = index.withColumn("place", place(F.col("h"))).join(F.broadcast(buckets), "place")
-    best = F.max(F.struct("n_code", (-F.col("doc_id")).alias("minus")))
+    best = F.max(F.struct("n_code", (-F.col("doc_id")).alias("minus"), (-F.col("row")).alias("minus_row")))
     groups = owned.groupBy("bucket", "h", "n_bytes", "sha").agg(best.alias("best"), F.count(F.lit(1)).alias("group_size"))
-    groups = scratch.keep(groups.select("bucket", "h", "n_bytes", "sha", (-F.col("best.minus")).alias("keep_id"), "group_size"), "groups")
+    groups = scratch.keep(groups.select("bucket", "h", "n_bytes", "sha", (-F.col("best.minus")).alias("keep_id"), (-F.col("best.minus_row")).alias("keep_row"), "group_size"), "groups")
     joined = index.join(groups, ["h", "n_bytes", "sha"])
-    out = joined.select("doc_id", "keep_id", "group_size", (F.col("doc_id") == F.col("keep_id")).alias("kept"), F.col("sha").alias("text_sha256"), "bucket")
+    chosen = (F.col("doc_id") == F.col("keep_id")) & (F.col("row") == F.col("keep_row"))
+    out = joined.select("doc_id", "keep_id", "group_size", chosen.alias("kept"), F.col("sha").alias("text_sha256"), "bucket", *([F.col("row").alias(row)] if row else []))
     return with_nulls(out, "doc_id", "keep_id")
 
 

@@ -404,3 +404,51 @@ def test_pipeline(spark, sf):
     out = pipeline.run(spark, sf).collect()
     kept = {r.doc_id for r in out}
     assert kept and kept <= {r.doc_id for r in docs.select("doc_id").collect()}
+
+
+def test_pipeline_decides_by_row(spark, tmp_path):
+    """Null and repeated ids, by brute force over rows told apart by source."""
+    pipeline = pytest.importorskip("corpus_pipeline")
+    rng = random.Random(11)
+    say = lambda n: " ".join(rng.choice(WORDS) + str(rng.randrange(60)) for _ in range(n))
+    item, near, clean = say(14), say(200), [say(40) for _ in range(6)]
+    texts = [(None, clean[0]), (None, clean[1]), (None, clean[0]), (5, clean[2]), (5, clean[2]), (5, clean[3]), (6, f"{clean[4]} {item}"), (6, clean[4])]
+    texts += [(7, near), (7, near), (8, near + " extra"), (None, near + " other"), (9, "nasty " + clean[5]), (9, clean[5]), (10, None), (10, ""), (None, None)]
+    rows = [(k, t, "en", str(n), len(t or "")) for n, (k, t) in enumerate(texts)]
+    schema = "doc_id long, text string, lang string, source string, n_chars long"
+    train = [(100 + k, (rng.choice(["nasty ", "awful "]) if k % 4 == 0 else "") + say(12), "en", "train", 0) for k in range(800)]
+    spark.createDataFrame([(r[0], int(r[1].startswith(("nasty", "awful")))) for r in train], "doc_id long, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.createDataFrame([(1, item)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    spark.createDataFrame(rows + train, schema).repartition(3).write.parquet(f"{tmp_path}/documents.parquet")
+    left = lambda df: sorted(int(r.source) for r in df.where("source <> 'train'").collect())
+
+    def first(numbers, group, order):
+        best = {}
+        for n in numbers:
+            g = group(n)
+            best[g] = min(best.get(g, n), n, key=order)
+        return best.values()
+
+    def shingles(t):
+        w = (t or "").split()
+        return {tuple(w[k : k + 5]) for k in range(len(w) - 4)}
+
+    alike = lambda a, b: a == b or (shingles(a) and 100 * len(shingles(a) & shingles(b)) >= 80 * len(shingles(a) | shingles(b)))
+    known = lambda n: -1 if rows[n][0] is None else rows[n][0]
+    text = lambda n: rows[n][1]
+    docs = spark.read.parquet(f"{tmp_path}/documents.parquet")
+    every = range(len(rows))
+    assert left(pipeline.toxicity(spark, docs, str(tmp_path))) == [n for n in every if "nasty" not in (text(n) or "")]
+    assert left(pipeline.decontaminate(spark, docs, str(tmp_path))) == [n for n in every if item not in (text(n) or "")]
+    # Which of equal rows with one id stays is open, so what stays is compared by id and text.
+    facts = lambda numbers: sorted((known(n), text(n) or "") for n in numbers)
+    copies = list(first(every, lambda n: "".join((text(n) or "").split()), lambda n: (-len(text(n) or ""), known(n))))
+    assert facts(left(pipeline.exact_dedup(spark, docs, str(tmp_path)))) == facts(copies)
+    components = list(first(every, lambda n: next(m for m in every if alike(text(m), text(n))) if shingles(text(n)) else ("alone", n), known))
+    assert facts(left(pipeline.near_dedup(spark, docs, str(tmp_path)))) == facts(components)
+    # Also of rows that come from no file.
+    loose = spark.createDataFrame(rows, schema).repartition(3)
+    assert facts(left(pipeline.exact_dedup(spark, loose, str(tmp_path)))) == facts(copies)
+    out = pipeline.run(spark, str(tmp_path)).where("doc_id is null or doc_id < 100").collect()
+    survivors = [0, 1, 3, 5, 7, 11, 13, 16]
+    assert collections.Counter(r.doc_id for r in out) == collections.Counter(rows[n][0] for n in survivors)
