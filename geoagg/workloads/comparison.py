@@ -273,10 +273,8 @@ def growth_sql() -> str:
     return sql.with_(*blocks) + "SELECT scheme, round(regr_slope(ln(rmse), ln(n)), 5) AS exponent FROM (" + " UNION ALL ".join(parts) + ") GROUP BY scheme"
 
 
-@query(growth_sql())
-def metric_growth_exponent(spark: SparkSession, d: str) -> DataFrame:
-    """Error against devices that hold the same vector: near 1/2 unbiased, 1 biased."""
-    base = V.part_vectors(spark, d, 1).where("key <= 200").select("key", "v").persist()
+def growth(spark: SparkSession, base: DataFrame) -> DataFrame:
+    """Error against devices that all hold the vector base (key, v)."""
     out = None
     for n in SIZES:
         v = base.crossJoin(F.broadcast(spark.range(n).withColumnRenamed("id", "device"))).select("device", "key", "v")
@@ -286,6 +284,21 @@ def metric_growth_exponent(spark: SparkSession, d: str) -> DataFrame:
     return rounded(metrics.growth_exponent(out), 5, "exponent")
 
 
+@query(growth_sql())
+def metric_growth_exponent(spark: SparkSession, d: str) -> DataFrame:
+    """Error against devices that hold the same vector: near 1/2 unbiased, 1 biased.
+
+    Part keys up to 200 only, as its statement says; metric_growth_exponent_all has every key.
+    """
+    return growth(spark, V.part_vectors(spark, d, 1).where("key <= 200").select("key", "v").persist())
+
+
+@query()
+def metric_growth_exponent_all(spark: SparkSession, d: str) -> DataFrame:
+    """metric_growth_exponent over all part keys."""
+    return growth(spark, V.part_vectors(spark, d, 1).select("key", "v").persist())
+
+
 def cube_sql() -> str:
     blocks = [sql.parts(PN, name="v1"), sql.parts(PN, flow=True, name="v2")]
     parts = []

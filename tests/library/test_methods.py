@@ -300,3 +300,37 @@ def test_budgets(spark):
     limits = spark.createDataFrame([(0, 100), (1, 8)], "device long, bytes long")
     assert {r.device: r.k for r in ranked.budgets_from_bytes(limits).collect()} == {0: 5, 1: 0}
     assert metrics.sketch_width(30) == 20
+
+
+def test_growth_exponent_over_all_keys_by_brute_force(spark, tmp_path):
+    import hashlib
+
+    from geoagg import registry
+
+    counts = {k: 1 + k * 7 % 40 for k in range(1, 601)}
+    lines = [(n, k, n, n, 1.0) for k, m in counts.items() for n in range(m)]
+    spark.createDataFrame(lines, "l_orderkey long, l_partkey long, l_suppkey long, l_linenumber int, l_quantity double").write.parquet(f"{tmp_path}/lineitem.parquet")
+
+    def uniform(device, key):
+        return (int(hashlib.md5(f"7|score|{device}|{key}".encode()).hexdigest()[:13], 16) + 0.5) / 2**52
+
+    points = {"rfs": [], "topk": []}
+    for n in (10, 20, 40, 80):
+        est = {"rfs": dict.fromkeys(counts, 0.0), "topk": dict.fromkeys(counts, 0.0)}
+        for device in range(n):
+            ranked = sorted(((1 / uniform(device, k) - 1) * v * v, k) for k, v in counts.items())[::-1]
+            for _, k in ranked[:25]:
+                est["rfs"][k] += counts[k] + ranked[25][0] / counts[k]
+            for k in sorted(counts, key=lambda k: (-counts[k], k))[:25]:
+                est["topk"][k] += counts[k]
+        for scheme, e in est.items():
+            points[scheme].append((math.log(n), math.log(math.sqrt(sum((e[k] - n * v) ** 2 for k, v in counts.items()) / len(counts)))))
+    got = {r.scheme: r.exponent for r in registry.QUERIES["metric_growth_exponent_all"](spark, str(tmp_path)).collect()}
+    spark.catalog.clearCache()
+    assert set(got) == set(points)
+    for scheme, xy in points.items():
+        mx, my = (sum(p[j] for p in xy) / 4 for j in (0, 1))
+        slope = sum((x - mx) * (y - my) for x, y in xy) / sum((x - mx) ** 2 for x, _ in xy)
+        assert abs(got[scheme] - slope) <= 1.1e-5
+    assert got != {r.scheme: r.exponent for r in registry.QUERIES["metric_growth_exponent"](spark, str(tmp_path)).collect()}
+    spark.catalog.clearCache()
