@@ -1,7 +1,8 @@
 """Personal data: fixed patterns plus spans found by weak supervision.
 
 Four base patterns are always reported. Beside them, every token with a digit, "@" or
-"=" is a candidate on which labelers vote (patterns, gazetteers of words before it,
+"=" is a candidate (what follows its first "=", with any padding), and so is the token
+after a secret word that ends in ":" or "="; on these labelers vote (patterns, gazetteers of words before it,
 context, shape). Votes and shapes of all documents are counted as a histogram, whose
 size depends on the labelers only; expectation-maximisation on it estimates how often
 each labeler is right, and the resulting posteriors train a logistic span classifier
@@ -38,12 +39,18 @@ PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 
 DIGIT = re.compile(r"[0-9]")
 ANCHOR = re.compile(r"[0-9@=]")
+#: Base64 that ends in padding, which is no assignment.
+PADDED = re.compile(r"(?:[A-Za-z0-9+/_-]{4})+(?:[A-Za-z0-9+/_-]{2}==|[A-Za-z0-9+/_-]{3}=)")
 TOKEN = re.compile(r"\S+")
 SECRET_WORDS = ("password", "passwd", "pwd", "token", "secret", "key", "auth", "credential")
 PERSON_WORDS = ("mail", "phone", "tel", "call", "contact", "card", "account", "iban", "ssn", "passport", "born", "user")
+#: Texts without these have no candidates.
+MAYBE = re.compile(r"[0-9@=:]")
 PLAIN_WORDS = ("version", "license", "section", "page", "chapter", "figure", "year", "copyright", "no.", "vol")
 EDGE = "\"'`,.;:!?()[]{}<>"
-SHAPES = 64
+NOT_NAME = re.compile(r"[^a-z0-9_-]")
+FEATURES = 7
+SHAPES = 1 << FEATURES
 LABELERS = 6
 
 
@@ -85,30 +92,40 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
+def announces(word: str) -> bool:
+    """Whether a word that ends in ":" or "=" names a secret there."""
+    name = NOT_NAME.split(word.lower().rstrip(":=").rstrip("\"'"))[-1]
+    return any(w in name for w in SECRET_WORDS)
+
+
 def candidates(text: str, base: list[tuple[int, int, int]]) -> Iterator[tuple[int, int, int, int, int]]:
     """(start, end, votes, shape, kind number) of each token that may be personal data.
 
-    votes: two bits a labeler (1 for, 2 against, 0 abstains); shape: six binary features.
+    votes: two bits a labeler (1 for, 2 against, 0 abstains); shape: binary features.
     """
-    if not ANCHOR.search(text):
+    if not MAYBE.search(text):
         return
-    k = 0
+    k, labelled = 0, False
     for m in TOKEN.finditer(text):
-        word = m.group()
-        if not ANCHOR.search(word):
+        word, after = m.group(), labelled
+        labelled = word[-1] in ":=" and announces(word)
+        if not after and not ANCHOR.search(word):
             continue
-        value = word.rpartition("=")[2] if "=" in word else word
-        value = value.strip(EDGE)
-        digits = len(DIGIT.findall(value))
-        if not value or (digits < 4 and "@" not in value):
+        cut = 0
+        if "=" in word and not PADDED.fullmatch(word.strip(EDGE)):
+            cut = word.index("=")
+            cut += len(word[cut:]) - len(word[cut:].lstrip("="))
+        value = word[cut:].strip(EDGE)
+        if not value:
             continue
-        start = m.start() + word.rfind(value)
+        digits = len(DIGIT.findall(value))
+        start = m.start() + cut + len(word[cut:]) - len(word[cut:].lstrip(EDGE))
         end = start + len(value)
         while k < len(base) and base[k][2] <= start:
             k += 1
         in_base = k < len(base) and base[k][0] < end
         before = (text[max(0, start - 24) : start]).lower()
-        assigned = "=" in before[-3:]
+        assigned = after or "=" in before[-3:]
         secret = any(w in before for w in SECRET_WORDS)
         letters = sum(c.isalpha() for c in value)
         hexa = len(value) >= 12 and letters > 0 and all(c in "0123456789abcdefABCDEF" for c in value)
@@ -121,7 +138,7 @@ def candidates(text: str, base: list[tuple[int, int, int]]) -> Iterator[tuple[in
             1 if digits >= 9 else 2 if len(value) < 7 else 0,
         ]
         code = sum(v << 2 * j for j, v in enumerate(votes))
-        shape = int(digits >= 9) | int(letters > 0) << 1 | int(hexa) << 2 | int(assigned or secret) << 3 | int("@" in value) << 4 | int(len(value) >= 12) << 5
+        shape = int(digits >= 9) | int(letters > 0) << 1 | int(hexa) << 2 | int(secret) << 3 | int("@" in value) << 4 | int(len(value) >= 12) << 5 | int(assigned) << 6
         yield start, end, code, shape, 4 if assigned or secret or hexa else 5
 
 
@@ -130,13 +147,13 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for raw in batch.column(1):
             text = (raw.as_py() or b"").decode("utf-8", "replace")
-            if ANCHOR.search(text):
+            if MAYBE.search(text):
                 seen.update((votes, shape) for _, _, votes, shape, _ in candidates(text, base_spans(text)))
     yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in seen], pa.int32()), pa.array([k[1] for k in seen], pa.int32()), pa.array(list(seen.values()), pa.int64())], ["votes", "shape", "n"])
 
 
 def shape_rows(shapes: np.ndarray) -> np.ndarray:
-    return np.concatenate([np.ones((shapes.size, 1)), (shapes[:, None] >> np.arange(6)) & 1], 1).astype(float)
+    return np.concatenate([np.ones((shapes.size, 1)), (shapes[:, None] >> np.arange(FEATURES)) & 1], 1).astype(float)
 
 
 def reliabilities(votes: np.ndarray, n: np.ndarray, rounds: int = 50) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -159,11 +176,11 @@ def span_classifier(votes: np.ndarray, shapes: np.ndarray, n: np.ndarray) -> np.
     if not n.size:
         return np.zeros(SHAPES)
     posterior, _, _ = reliabilities(votes, n)
-    x, weight, beta = shape_rows(shapes), n / n.sum(), np.zeros(7)
+    x, weight, beta = shape_rows(shapes), n / n.sum(), np.zeros(FEATURES + 1)
     for _ in range(30):  # Newton steps with a small ridge
         p = 1 / (1 + np.exp(-np.clip(x @ beta, -30, 30)))
         gradient = x.T @ (weight * (posterior - p)) - 1e-4 * beta
-        hessian = (x * (weight * p * (1 - p))[:, None]).T @ x + 1e-4 * np.eye(7)
+        hessian = (x * (weight * p * (1 - p))[:, None]).T @ x + 1e-4 * np.eye(FEATURES + 1)
         beta += np.linalg.solve(hessian, gradient)
     return 1 / (1 + np.exp(-np.clip(shape_rows(np.arange(SHAPES)) @ beta, -30, 30)))
 

@@ -313,6 +313,18 @@ def test_pii(spark, docs, none):
     assert found(pii.personal_data(none)) == []
 
 
+def test_pii_secrets_with_few_digits_and_padding(spark):
+    plain = [*(f"set password=ab12cd34ef56ab{k:02d} please" for k in range(30)), *(f"in {1900 + k} there were {k} of them" for k in range(60)), "plain x=1 and width=20 there"]
+    values = ["password=hunter22", "pwd=correcthorse", "token=QUJDREVGMTIzNDU2Nzg5MA==", "password: correcthorse", "secret= hunter2", "key=a=b=c2"]
+    texts = [*plain, *(f"the {v} stands here" for v in values)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    out = {r.doc_id: r.spans for r in pii.personal_data(df).collect()}
+    for k, v in enumerate(values, len(plain)):
+        at = 4 + re.search(r"[:=] ?", v).end()
+        assert out[k] == f"secret:{at}:{4 + len(v)}", v
+    assert {out[k] for k in range(30, len(plain))} == {""}
+
+
 def test_packing(spark, docs, none):
     from geoagg import _tokenizer_assets
     from tokenizers import Tokenizer
