@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import atexit
 import gc
+import shutil
 import tempfile
 import uuid
 from collections.abc import Iterator
+from typing import ClassVar
 
 import pyarrow as pa
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,13 +23,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def scratch_root(spark: SparkSession) -> str:
     """Folder that driver and executors share: the cluster's checkpoint folder.
 
-    Only where the session names none (local tests) a folder of this machine is used.
+    Only where the session names none (local tests) a folder of this machine is used,
+    which goes when the driver ends.
     """
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         root = getattr(spark, "_geoagg_scratch", None)
         if not root:
-            root = spark._geoagg_scratch = "file://" + tempfile.mkdtemp(prefix="geoagg-")
+            folder = tempfile.mkdtemp(prefix="geoagg-")
+            atexit.register(shutil.rmtree, folder, ignore_errors=True)
+            root = spark._geoagg_scratch = "file://" + folder
     return root.rstrip("/")
 
 
@@ -34,10 +41,18 @@ FILE_ROWS = 200_000
 
 
 class Scratch:
-    """Tables written to the shared folder, which cut lineage and survive lost executors."""
+    """Tables written to the shared folder, which cut lineage and survive lost executors.
+
+    A result reads the last of them, so they stay until drop_since() is told that the
+    result itself has been written.
+    """
+
+    #: All that this driver has opened and not dropped.
+    opened: ClassVar[list[Scratch]] = []
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark, self.base = spark, f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex[:12]}"
+        self.opened.append(self)
 
     def keep(self, df: DataFrame, name: str, rows: int | None = None) -> DataFrame:
         """Writes and rereads; rows: about how many, so that few rows make few files."""
@@ -52,28 +67,48 @@ class Scratch:
         gc.collect()
         self.spark._jvm.System.gc()
 
-    def drop(self, name: str) -> None:
+    def drop(self, name: str = "") -> None:
         jvm = self.spark._jvm
-        path = jvm.org.apache.hadoop.fs.Path(f"{self.base}/{name}")
+        path = jvm.org.apache.hadoop.fs.Path(f"{self.base}/{name}".rstrip("/"))
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
+    @classmethod
+    def drop_since(cls, mark: int) -> None:
+        """Deletes the folders opened after the first so many (len(Scratch.opened) then)."""
+        for scratch in cls.opened[mark:]:
+            scratch.drop()
+        del cls.opened[mark:]
+
 
-#: Stands for a null id inside the operators: one more id, below all others.
-NULL_ID = -(2**63) + 1
+def id_text(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """The two columns that the Arrow-side operators read."""
+    return docs.select(F.col(key).cast("long").alias(key), F.col(text).cast("binary").alias("text"))
 
 
-def known_id(key: str) -> Column:
-    return F.coalesce(F.col(key).cast("long"), F.lit(NULL_ID))
+#: Bits of a row number that hold the place within a file.
+ROW_BITS = 40
 
 
-def id_text(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The two columns that the Arrow-side operators read; null ids as NULL_ID."""
-    return docs.select(known_id(key).alias(key), F.col(text).cast("binary").alias("text"))
+def numbered(docs: DataFrame, *columns: str) -> DataFrame:
+    """These columns and row: a number of file and place in the file, the same whenever it is read.
+
+    Rows that come from no file are written first. One small row a file reaches the driver.
+    """
+    spark = docs.sparkSession
+    place = [F.col("_metadata.file_path").alias("_file"), F.col("_metadata.row_index").alias("_place")]
+    try:
+        placed = docs.select(*columns, *place)
+    except AnalysisException:  # not read from files
+        docs = Scratch(spark, "rows").keep(docs.select(*columns), "docs")
+        placed = docs.select(*columns, *place)
+    names = sorted(r[0] for r in docs.select(place[0]).distinct().collect())
+    files = spark.createDataFrame([(name, k << ROW_BITS) for k, name in enumerate(names)], "_file string, _first long")
+    return placed.join(F.broadcast(files), "_file").select(*columns, (F.col("_first") + F.col("_place")).alias("row"))
 
 
-def with_nulls(df: DataFrame, *keys: str) -> DataFrame:
-    """Gives null ids back."""
-    return df.withColumns({k: F.when(F.col(k) != NULL_ID, F.col(k)) for k in keys or ("doc_id",)})
+def id_order(key: str = "doc_id") -> Column:
+    """Sorts as ids do, a null id before all others."""
+    return F.struct(F.col(key).isNotNull().alias("known"), F.col(key).alias("id"))
 
 
 def runs(batches: Iterator[pa.RecordBatch], key: str = "group") -> Iterator[pa.Table]:
@@ -97,29 +132,53 @@ def runs(batches: Iterator[pa.RecordBatch], key: str = "group") -> Iterator[pa.T
         yield pa.Table.from_batches(open_)
 
 
+#: Edges held by a task before they are reduced to a forest of their vertices.
+FOREST_EDGES = 2_000_000
+#: Vertices at which a task gives its forest out and starts anew.
+FOREST_VERTICES = 8_000_000
+
+
+def _reduced(a, b):  # noqa: ANN001, ANN202
+    """Every vertex of the edges to the least of its tree, without the least ones themselves."""
+    import numpy as np
+
+    ids, flat = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = flat[: a.size], flat[a.size :]
+    root = np.arange(ids.size)
+    while True:
+        low = np.minimum(root[x], root[y])
+        new = root.copy()
+        for side in (x, y, root[x], root[y]):
+            np.minimum.at(new, side, low)
+        new = new[new]
+        if (new == root).all():
+            break
+        root = new
+    while (root[root] != root).any():
+        root = root[root]
+    moved = np.flatnonzero(root != np.arange(ids.size))
+    return ids[moved], ids[root[moved]]
+
+
 def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """A spanning forest of each batch of edges: every vertex to the least of its tree."""
+    """A spanning forest of all the task's edges: at most one row a vertex, not one an edge."""
     import numpy as np
 
+    tree = np.zeros(0, np.int64), np.zeros(0, np.int64)
+    held: list = []
+    size = 0
     for batch in batches:
-        a, b = (batch.column(k).to_numpy() for k in (0, 1))
-        ids, flat = np.unique(np.concatenate([a, b]), return_inverse=True)
-        x, y = flat[: a.size], flat[a.size :]
-        root = np.arange(ids.size)
-        while True:
-            low = np.minimum(root[x], root[y])
-            new = root.copy()
-            np.minimum.at(new, root[x], low)
-            np.minimum.at(new, root[y], low)
-            new = new[new]
-            if (new == root).all():
-                break
-            root = new
-        while (root[root] != root).any():
-            root = root[root]
-        moved = np.flatnonzero(root != np.arange(ids.size))
-        if moved.size:
-            yield pa.RecordBatch.from_arrays([pa.array(ids[moved]), pa.array(ids[root[moved]])], ["a", "b"])
+        held.append([batch.column(k).to_numpy() for k in (0, 1)])
+        size += batch.num_rows
+        if size >= FOREST_EDGES:
+            tree = _reduced(*(np.concatenate([t, *(h[k] for h in held)]) for k, t in enumerate(tree)))
+            held, size = [], 0
+            if tree[0].size >= FOREST_VERTICES:
+                yield pa.RecordBatch.from_arrays([pa.array(t) for t in tree], ["a", "b"])
+                tree = np.zeros(0, np.int64), np.zeros(0, np.int64)
+    tree = _reduced(*(np.concatenate([t, *(h[k] for h in held)]) for k, t in enumerate(tree)))
+    for at in range(0, tree[0].size, 100_000):
+        yield pa.RecordBatch.from_arrays([pa.array(t[at : at + 100_000]) for t in tree], ["a", "b"])
 
 
 def components(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
@@ -129,7 +188,11 @@ def components(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
     around, so the tree depth falls geometrically and a vertex of any degree is only
     ever aggregated (partial minimum) or joined (skew split), never gathered in a task.
     """
-    step = scratch.keep(edges.select("a", "b").where("a <> b").mapInArrow(_forest, "a long, b long").distinct(), f"{name}-0")
+    # Dealt by the vertex that has many hubs, a task links the hubs to each other, and each
+    # vertex to one of them: the forest has about one row a vertex, however large a group is.
+    parts = int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").repartition(parts, "a")
+    step = scratch.keep(dealt.mapInArrow(_forest, "a long, b long").distinct(), f"{name}-0")
     size = step.count()
     mark = None
     for turn in range(1, 60):

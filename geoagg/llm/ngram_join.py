@@ -11,20 +11,22 @@ coordinates, which bounds their Jaccard similarity from above.
    documents know it and also block under a second, third ... hash. The first one leaves
    out tokens whose counts over all documents are heavy.) A sort on the block key streams star edges; a hot key is reduced to one row per input slice.
 2. Clusters: connected components of the blocks. Every link lies within a cluster.
-3. R-tree join. A cluster is one leaf group, or, when large, leaves by size band with
-   their bounding boxes; pairs of leaves survive only if the summed minima of their
-   boxes reach the needed overlap. In a leaf pair the points are bulk-loaded into a
-   tree, each point queries it, and surviving pairs not yet connected are verified on
-   the token sets themselves. The point nearest the median goes first, so that a dense
-   group of near copies is settled by one pass and its pairs are never listed.
+3. R-tree join. A cluster is one leaf or, when large, many: a band of sizes, halved by
+   one group count after the other. In a leaf the points are bulk-loaded into a tree,
+   each point queries it by summed minima, and surviving pairs not yet connected are
+   verified on the token sets themselves. The point nearest the median goes first (in a
+   large cluster also the middle point of the band, which is in all its leaves), so
+   that a dense group of near copies is settled by one pass and its pairs are never
+   listed. What is then not connected to the largest part of its cluster meets those
+   leaves whose boxes allow the needed overlap.
 4. Equal sets are one point from the start; components of the verified links are
    spread over their members at the end.
 
 Defined results: null, empty and white-only texts have no tokens and link with nothing,
 not even each other; a text shorter than n words is one token; repeated rows link with
-each other (equal sets) and are all returned; a null id is one more id, below all
-others; an empty table gives an empty result;
-extra columns are ignored.
+each other (equal sets) and are all returned, also where one id has several texts; a
+null id counts as below all others when a component is named; an empty table gives an
+empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -39,8 +41,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import Scratch, components, id_text, runs, table, with_nulls
-from geoagg.llm.text import LOWER, Spans, U, mix, signed, slices, word_hashes
+from geoagg.llm.common import Scratch, components, id_order, id_text, numbered, runs, table
+from geoagg.llm.text import LOWER, U, mix, sequence_hash, signed, slices, window_hashes, word_hashes
 
 COARSE, FINE, LEAF = 8, 64, 32
 #: Cells of the table of token counts, and of a row of it. The table's size is fixed; what
@@ -116,15 +118,13 @@ class Rule:
 def token_sets(data: np.ndarray, offsets: np.ndarray, n: int) -> list[np.ndarray]:
     """Sorted distinct hashes of the word n-grams of each document."""
     hashes, before = word_hashes(LOWER[data], offsets)
-    spans = Spans(hashes)
-    at = np.arange(max(0, hashes.size - n + 1))
-    grams = spans.hash(at, at + n) if at.size else np.zeros(0, U)
+    grams = window_hashes(hashes, n)
     out = []
     for low, high in zip(before[:-1].tolist(), before[1:].tolist(), strict=True):
         if high - low >= n:
             out.append(np.unique(grams[low : high - n + 1]))
         elif high > low:
-            out.append(spans.hash(np.array([low]), np.array([high])))
+            out.append(sequence_hash(hashes[low:high]))
         else:
             out.append(np.zeros(0, U))
     return out
@@ -138,10 +138,9 @@ def _count_cells(n: int) -> Callable:
         for batch in batches:
             for _, data, offsets in slices(batch):
                 hashes, before = word_hashes(LOWER[data], offsets)
-                at = np.arange(max(0, hashes.size - n + 1))
-                if at.size:
-                    whole = np.repeat(before[1:], np.diff(before))[: at.size] - at >= n
-                    counts += np.bincount((Spans(hashes).hash(at[whole], at[whole] + n) >> U(64 - CELL_BITS)).astype(np.int64), minlength=1 << CELL_BITS)
+                grams = window_hashes(hashes, n)
+                whole = np.repeat(before[1:], np.diff(before))[: grams.size] - np.arange(grams.size) >= n
+                counts += np.bincount((grams[whole] >> U(64 - CELL_BITS)).astype(np.int64), minlength=1 << CELL_BITS)
         rows = counts.astype(np.int32).reshape(-1, 1 << ROW_BITS)
         used = np.flatnonzero(rows.any(1))
         yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array([rows[k].tobytes() for k in used], pa.binary())], ["row", "counts"])
@@ -176,6 +175,7 @@ def _emit(n: int, rule: Rule, heavy) -> Callable:  # noqa: ANN001
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for ids, data, offsets in slices(batch):
+                ids = ids.to_numpy()
                 keys, sizes, payload = [], [], []
                 for tokens in token_sets(data, offsets, n):
                     with np.errstate(over="ignore"):
@@ -248,8 +248,11 @@ class Tree:
         return self.order[at]
 
 
-def links(sets: list[np.ndarray], rule: Rule) -> list[tuple[int, int]]:
-    """Edges of a spanning forest of the link graph among the given sets."""
+def links(sets: list[np.ndarray], rule: Rule, label: np.ndarray | None = None) -> list[tuple[int, int]]:
+    """Edges of a spanning forest of the link graph among the given sets.
+
+    label: sets of one label are known to be connected and are not compared.
+    """
     sizes = np.array([s.size for s in sets], np.int64)
     m = sizes.size
     if m < 2:
@@ -259,18 +262,21 @@ def links(sets: list[np.ndarray], rule: Rule) -> list[tuple[int, int]]:
     points = np.bincount(np.repeat(np.arange(m), sizes) * FINE + (flat >> U(58)).astype(np.int64), minlength=m * FINE).reshape(m, FINE).astype(np.int32)
     names, tokens = np.unique(flat, return_inverse=True)
     mark = np.zeros(names.size, np.int32)
-    tree = Tree(points, sizes) if m > 2 else None
-    part, open_, out = np.arange(m), np.ones(m, bool), []
+    tree = Tree(points, sizes)
+    part = np.arange(m) if label is None else np.unique(label, return_inverse=True)[1]
+    open_, out = np.ones(m, bool), []
     open_[sizes == 0] = False
-    hub = int(np.abs(points - np.median(points, axis=0)).sum(1).argmin()) if m > 2 else 0
-    for q in [hub, *(k for k in range(m) if k != hub)]:
+    hub = int(np.abs(points - np.median(points, axis=0)).sum(1).argmin())
+    # Where labels are given, small ones are compared with all, so that a large one is never run through.
+    order = [hub, *(k for k in range(m) if k != hub)] if label is None else np.argsort(np.bincount(part)[part], kind="stable").tolist()
+    for q in order:
         if not open_[q]:
             continue
         open_[q] = False
         wanted = open_ & (part != part[q])
         if not wanted.any():
             continue
-        near = tree.near(points[q], int(sizes[q]), rule, wanted) if tree else np.array([1])
+        near = tree.near(points[q], int(sizes[q]), rule, wanted)
         if not near.size:
             continue
         mark[tokens[starts[q] : starts[q + 1]]] = 1
@@ -288,15 +294,13 @@ def links(sets: list[np.ndarray], rule: Rule) -> list[tuple[int, int]]:
 
 
 def _verify(n: int, rule: Rule) -> Callable:
+    """Links within each group of rows (group, id, label, text); label null: not known."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for group in runs(batches):
-            ids, sets = [], []
-            for batch in group.select(["id", "text"]).to_batches():
-                for own, data, offsets in slices(batch):
-                    ids.append(own)
-                    sets += token_sets(data, offsets, n)
-            ids = np.concatenate(ids)
-            found = links(sets, rule)
+            sets = [s for batch in group.select(["id", "text"]).to_batches() for _, data, offsets in slices(batch) for s in token_sets(data, offsets, n)]
+            ids, label = group.column("id").to_numpy(), group.column("label")
+            found = links(sets, rule, None if label.null_count else label.to_numpy())
             if found:
                 a, b = ids[[x for x, _ in found]], ids[[y for _, y in found]]
                 yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
@@ -304,53 +308,104 @@ def _verify(n: int, rule: Rule) -> Callable:
     return run
 
 
-def leaf_groups(points: DataFrame, rule: Rule, scratch: Scratch, leaf_points: int, leaf_tokens: int) -> DataFrame:
-    """(group, id): the leaf or pair of leaves in which a point of a cluster is joined."""
-    part = F.greatest(F.ceil(F.count(F.lit(1)) / leaf_points), F.ceil(F.sum("n") / leaf_tokens))
-    whole = scratch.keep(points.groupBy("cluster").agg(part.alias("parts")).where("parts > 1"), "large")
-    small = points.join(whole, "cluster", "left_anti").select(F.xxhash64("cluster").alias("group"), "id")
-    band = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(1.05)))
-    large = scratch.keep(points.join(whole.select("cluster"), "cluster").withColumn("band", band), "banded")
-    slots = scratch.keep(large.groupBy("cluster", "band").agg(part.cast("long").alias("parts")), "slots")
-    placed = scratch.keep(large.join(slots, ["cluster", "band"]).withColumn("slot", F.pmod(F.xxhash64("id"), F.col("parts"))).drop("parts"), "placed")
+LEAF_KEY = ["cluster", "band", "cell", "slot"]
+
+
+def leaves(points: DataFrame, scratch: Scratch, name: str, leaf_points: int, leaf_tokens: int) -> DataFrame:
+    """points with the leaf of their cluster's tree: a band of sizes, halved by as many group counts as its points need.
+
+    Points that no count tells apart (a leaf still overfull) are dealt by hash.
+    """
+    many = F.greatest(F.count(F.lit(1)) / leaf_points, F.sum("n") / leaf_tokens)
+    banded = points.withColumn("band", F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(1.05))))
+    middle = [F.avg(F.col("g")[k]).alias(f"mid{k}") for k in range(COARSE)]
+    shape = banded.groupBy("cluster", "band").agg(F.least(F.lit(COARSE), F.ceil(F.log2(F.greatest(many, F.lit(1.0))))).cast("int").alias("depth"), *middle)
+    shape = scratch.keep(shape, f"{name}-shape")
+    cell = sum((F.when((F.lit(k) < F.col("depth")) & (F.col("g")[k] > F.col(f"mid{k}")), 1 << k).otherwise(0) for k in range(COARSE)), F.lit(0))
+    celled = scratch.keep(banded.join(shape, ["cluster", "band"]).withColumn("cell", cell).drop("depth", *(f"mid{k}" for k in range(COARSE))), f"{name}-celled")
+    slots = scratch.keep(celled.groupBy("cluster", "band", "cell").agg(F.greatest(F.lit(1), F.ceil(many)).cast("long").alias("parts")), f"{name}-slots")
+    return scratch.keep(celled.join(slots, ["cluster", "band", "cell"]).withColumn("slot", F.pmod(F.xxhash64("id"), F.col("parts"))).drop("parts"), name)
+
+
+def node_pairs(placed: DataFrame, rule: Rule, scratch: Scratch, name: str) -> DataFrame:
+    """(group, and the key of each side) of the pairs of leaves that boxes do not rule out; one side at least has "open" points."""
     tops = [F.max(F.col("g")[k]).alias(f"top{k}") for k in range(COARSE)]
-    nodes = scratch.keep(placed.groupBy("cluster", "band", "slot").agg(F.min("n").alias("least"), F.max("n").alias("most"), *tops), "nodes")
-    x, y = nodes.alias("x"), nodes.alias("y")
+    nodes = scratch.keep(placed.groupBy("open", *LEAF_KEY).agg(F.min("n").alias("least"), F.max("n").alias("most"), *tops), f"{name}-nodes")
+    x, y = nodes.where("open").alias("x"), nodes.alias("y")
     bound = sum((F.least(f"x.top{k}", f"y.top{k}") for k in range(1, COARSE)), F.least("x.top0", "y.top0"))
-    order = lambda t: F.struct(f"{t}.band", f"{t}.slot")
-    fits = (order("x") <= order("y")) & rule.enough(bound, F.col("x.least") + F.col("y.least")) & (F.col("x.most") * rule.den >= F.col("y.least") * rule.num) & (F.col("y.most") * rule.den >= F.col("x.least") * rule.num)
+    order = lambda t: F.struct(*(f"{t}.{k}" for k in LEAF_KEY[1:]))
+    fits = (~F.col("y.open") | (order("x") <= order("y"))) & rule.enough(bound, F.col("x.least") + F.col("y.least")) & (F.col("x.most") * rule.den >= F.col("y.least") * rule.num) & (F.col("y.most") * rule.den >= F.col("x.least") * rule.num)
     pairs = x.join(y, F.col("x.cluster") == F.col("y.cluster")).where(fits)
-    sides = pairs.select("x.cluster", F.xxhash64("x.cluster", "x.band", "x.slot", "y.band", "y.slot").alias("group"), F.explode(F.array_distinct(F.array(F.struct("x.band", "x.slot"), F.struct("y.band", "y.slot")))).alias("side"))
-    sides = scratch.keep(sides.select("cluster", "group", "side.band", "side.slot"), "sides")
-    return small.union(placed.join(sides, ["cluster", "band", "slot"]).select("group", "id"))
+    side = lambda t: F.struct(*(F.col(f"{t}.{k}") for k in ("open", *LEAF_KEY[1:])))
+    sides = pairs.select("x.cluster", F.xxhash64("x.cluster", side("x"), side("y")).alias("group"), F.explode(F.array_distinct(F.array(side("x"), side("y")))).alias("side"))
+    return scratch.keep(sides.select("group", "cluster", "side.*"), f"{name}-pairs")
+
 
+def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, key: str = "doc_id", text: str = "text", leaf_points: int = 1024, leaf_tokens: int = 1_000_000, unique: bool = False) -> DataFrame:
+    """doc_id, n_shingles, component_id: documents connected by links of num/den or more.
 
-def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, key: str = "doc_id", text: str = "text", leaf_points: int = 3000, leaf_tokens: int = 1_000_000) -> DataFrame:
-    """doc_id, n_shingles, component_id: documents connected by links of num/den or more."""
+    unique: ids are known to be different and not null. Otherwise rows are told apart by
+    number, and a component is named by the least id of its rows.
+    """
     spark = docs.sparkSession
     scratch, rule = Scratch(spark, "ngrams"), Rule(num, den)
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    read = id_text(docs, key, text)
+    given = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    given = given.withColumnRenamed("doc_id", "row") if unique else numbered(given, "doc_id", "text")
+    read = id_text(given, "row")
     heavy = spark.sparkContext.broadcast(heavy_cells(read, n))
     rows = read.mapInArrow(_emit(n, rule, heavy), "key long, id long, payload binary")
     rows = rows.repartition(parts, "key").sortWithinPartitions("key", "id")
     seen = scratch.keep(rows.mapInArrow(_stars, "kind int, a long, b long, n long, d1 long, d2 long, g array<int>"), "seen")
     scratch.release()
-    features = seen.where("kind = 0").select(F.col("a").alias("doc_id"), "n", "d1", "d2", "g")
-    classes = scratch.keep(features.groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("rep"), F.first("g").alias("g")), "classes")
+    features = seen.where("kind = 0").select(F.col("a").alias("row"), "n", "d1", "d2", "g")
+    classes = scratch.keep(features.groupBy("n", "d1", "d2").agg(F.min("row").alias("rep"), F.first("g").alias("g")), "classes")
     clusters = scratch.keep(components(seen.where("kind = 1").select("a", "b"), scratch, "cluster"), "clusters")
     points = scratch.keep(classes.where("n > 0").join(clusters, F.col("rep") == F.col("id")).select("id", F.col("component").alias("cluster"), "n", "g"), "points")
-    grouped = leaf_groups(points, rule, scratch, leaf_points, leaf_tokens)
-    texts = id_text(docs, key, text).withColumnRenamed(key, "id")
-    work = grouped.join(texts.hint("merge"), "id").select("group", "id", "text").repartition(parts, "group").sortWithinPartitions("group")
-    found = scratch.keep(work.mapInArrow(_verify(n, rule), "a long, b long"), "links")
-    scratch.release()
+
+    def verified(groups: DataFrame, name: str) -> DataFrame:
+        texts = read.withColumnRenamed("row", "id")
+        work = groups.join(texts.hint("merge"), "id").select("group", "id", "label", "text").repartition(parts, "group").sortWithinPartitions("group", "id")
+        out = scratch.keep(work.mapInArrow(_verify(n, rule), "a long, b long"), name)
+        scratch.release()
+        return out
+
+    over = scratch.keep(points.groupBy("cluster").agg(F.greatest(F.count(F.lit(1)) / leaf_points, F.sum("n") / leaf_tokens).alias("parts")).where("parts > 1").select("cluster"), "large")
+    unknown = F.lit(None).cast("long").alias("label")
+    groups = points.join(over, "cluster", "left_anti").select(F.xxhash64("cluster").alias("group"), "id", unknown)
+    if over.isEmpty():
+        found = verified(groups, "links")
+    else:
+        # First each leaf of a large cluster together with the middle point of its band, and the middle points together.
+        placed = leaves(points.join(over, "cluster"), scratch, "placed", leaf_points, leaf_tokens)
+        middle = placed.groupBy("cluster", "band").agg(*(F.avg(F.col("g")[k]).alias(f"mid{k}") for k in range(COARSE)))
+        away = sum((F.abs(F.col("g")[k] - F.col(f"mid{k}")) for k in range(COARSE)), F.lit(0.0))
+        pivots = scratch.keep(placed.join(middle, ["cluster", "band"]).groupBy("cluster", "band").agg(F.min(F.struct(away.alias("away"), "id")).alias("best")).select("cluster", "band", F.col("best.id").alias("id")), "pivots")
+        leaf = F.xxhash64(*LEAF_KEY).alias("group")
+        with_pivot = placed.select(*LEAF_KEY).distinct().join(pivots, ["cluster", "band"]).select(leaf, "id")
+        groups = groups.select("group", "id").union(placed.select(leaf, "id").union(with_pivot).distinct()).union(pivots.select(F.xxhash64("cluster", F.lit("pivots")).alias("group"), "id"))
+        first = verified(groups.withColumn("label", unknown), "links-leaves")
+        # What is connected now needs no more comparing: only points outside the largest part of
+        # their cluster ("open") meet the leaves that their boxes leave over.
+        named = scratch.keep(components(first, scratch, "parts"), "part")
+        label = placed.select("id", "cluster", "n", "g").join(named, "id", "left").select("id", "cluster", "n", "g", F.coalesce("component", "id").alias("label"))
+        label = scratch.keep(label, "labels")
+        largest = label.groupBy("cluster", "label").agg(F.count(F.lit(1)).alias("size")).groupBy("cluster").agg(F.max(F.struct("size", "label"))["label"].alias("main"))
+        marked = label.join(scratch.keep(largest, "main"), "cluster").withColumn("open", F.col("label") != F.col("main")).drop("main")
+        again = leaves(marked, scratch, "marked", leaf_points, leaf_tokens)
+        sides = node_pairs(again, rule, scratch, "marked")
+        second = verified(again.join(sides, ["open", *LEAF_KEY]).select("group", "id", "label"), "links-pairs")
+        found = first.union(second)
     joined = scratch.keep(components(found, scratch, "joined"), "components")
-    of = classes.join(joined, F.col("rep") == F.col("id"), "left").select("n", "d1", "d2", F.coalesce("component", "rep").alias("component_id"))
+    of = classes.join(joined, F.col("rep") == F.col("id"), "left").select("n", "d1", "d2", F.coalesce("component", "rep").alias("component"))
     of = scratch.keep(of, "of")
     out = features.drop("g").join(of, ["n", "d1", "d2"])
-    out = out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
-    return with_nulls(out, "doc_id", "component_id")
+    out = out.select("row", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("row")).alias("component"))
+    if unique:
+        return out.select(F.col("row").alias("doc_id"), "n_shingles", F.col("component").alias("component_id"))
+    named = scratch.keep(out.join(given.select("row", "doc_id"), "row"), "named")
+    least = named.groupBy("component").agg(F.min(id_order())["id"].alias("component_id"))
+    return named.join(least, "component").select("doc_id", "n_shingles", "component_id")
 
 
 def op1_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,16 +6,13 @@ into words and hashing any span costs a few numpy passes instead of a Python loo
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 
 U = np.uint64
-_MULT = 0x9E3779B97F4A7C15 | 1
-_MASK = (1 << 64) - 1
-_INV = pow(_MULT, -1, 1 << 64)
-_POW = [np.ones(1, U), np.ones(1, U)]
 
 #: Bytes of text handled by one numpy pass.
 SLICE_BYTES = 3 << 20
@@ -29,17 +26,6 @@ LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
 
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of the hash base and of its inverse modulo 2**64, for n places."""
-    if _POW[0].size < n:
-        size = max(n, SLICE_BYTES + 1)
-        for k, base in enumerate((_MULT, _INV)):
-            p = np.full(size, U(base), U)
-            p[0] = U(1)
-            _POW[k] = np.multiply.accumulate(p)
-    return _POW[0][:n], _POW[1][:n]
-
-
 def mix(x: np.ndarray) -> np.ndarray:
     """Finalising permutation of 64-bit values (public splitmix constants)."""
     x = x ^ (x >> U(30))
@@ -49,31 +35,63 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(31))
 
 
-class Spans:
-    """Hashes of arbitrary spans of one value sequence from prefix sums."""
+#: Seeds of the two independent hash functions (lanes); both together are 128 bits.
+LANES = (0x243F6A8885A308D3, 0x13198A2E03707344)
+#: Longer spans are hashed by a keyed cryptographic function.
+LONG_SPAN = 256
+_TAIL = np.array([(1 << 8 * k) - 1 for k in range(9)], U)
+
+
+def fold(state: np.ndarray, value: np.ndarray, lane: int = 0) -> np.ndarray:
+    """The next state of a sequence hash; a permutation in either argument, and not linear in any."""
+    return mix((state ^ value) * U(LANES[lane] | 1) + U(LANES[1 - lane]))
+
+
+def span_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, lane: int = 0, longest: int = LONG_SPAN) -> np.ndarray:
+    """Hash of each span of bytes, eight bytes a step (cryptographic beyond the longest)."""
+    size = end - start
+    out = mix(size.astype(U) ^ U(LANES[lane]))
+    if not start.size:
+        return out
+    padded = np.concatenate([data, np.zeros(8, np.uint8)])
+    eights = np.ndarray(data.size + 1, "<u8", padded, strides=(1,))
+    live, at, left = slice(None), start, np.minimum(size, longest)
+    while at.size:
+        out[live] = fold(out[live], eights[at] & _TAIL[np.minimum(left, 8)], lane)
+        more = np.flatnonzero(left > 8)
+        live = more if isinstance(live, slice) else live[more]
+        at, left = at[more] + 8, left[more] - 8
+    for k in np.flatnonzero(size > longest).tolist():
+        digest = hashlib.blake2b(data[start[k] : end[k]].tobytes(), digest_size=8, key=LANES[lane].to_bytes(8, "little")).digest()
+        out[k] = np.frombuffer(digest, "<u8")[0]
+    return out
+
 
-    def __init__(self, values: np.ndarray):
-        power, _ = powers(values.size)
-        self.sums = np.zeros(values.size + 1, U)
-        np.cumsum((values.astype(U) + U(1)) * power, out=self.sums[1:])
+def window_hashes(values: np.ndarray, width: int, lane: int = 0) -> np.ndarray:
+    """Hash of each stretch of so many neighbouring values, by doubling the length."""
+    if values.size < width:
+        return values[:0].astype(U)
+    out, length = fold(np.full(1, U(width)), values.astype(U), lane), 1
+    while length < width:
+        step = min(length, width - length)
+        out, length = fold(out[:-step], out[step:] * U(LANES[1 - lane] | 1), lane), length + step
+    return out
 
-    def raw(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        _, inverse = powers(self.sums.size)
-        return (self.sums[end] - self.sums[start]) * inverse[start]
 
-    def hash(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        return mix(self.raw(start, end))
+def sequence_hash(values: np.ndarray) -> np.ndarray:
+    """Hash of one whole sequence, as an array of one."""
+    return window_hashes(values, values.size)
 
 
-def slices(batch: pa.RecordBatch, limit: int = SLICE_BYTES) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+def slices(batch: pa.RecordBatch, limit: int = SLICE_BYTES) -> Iterator[tuple[pa.Array, np.ndarray, np.ndarray]]:
     """(ids, bytes, offsets) of runs of rows; columns: an id and binary text (null: empty)."""
-    for _, ids, data, offsets in row_slices(batch, limit):
-        yield ids, data, offsets
+    for row, data, offsets in row_slices(batch, limit):
+        yield batch.column(0).slice(row, offsets.size - 1), data, offsets
 
 
-def row_slices(batch: pa.RecordBatch, limit: int = SLICE_BYTES) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
-    """As slices(), with the number of the first row."""
-    ids, text = batch.column(0), batch.column(1)
+def row_slices(batch: pa.RecordBatch, limit: int = SLICE_BYTES) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(number of the first row, bytes, offsets) of runs of rows."""
+    text = batch.column(1)
     if text.null_count:
         text = text.fill_null(b"")
     text = text.cast(pa.large_binary())
@@ -82,12 +100,11 @@ def row_slices(batch: pa.RecordBatch, limit: int = SLICE_BYTES) -> Iterator[tupl
         return
     offsets = np.frombuffer(text.buffers()[1], np.int64)[text.offset : text.offset + n + 1]
     data = np.frombuffer(text.buffers()[2] or b"", np.uint8)
-    ids = ids.to_numpy(zero_copy_only=False)
     row = 0
     while row < n:
         end = max(row + 1, int(np.searchsorted(offsets, offsets[row] + limit, "right")) - 1)
         end = min(end, n)
-        yield row, ids[row:end], data[offsets[row] : offsets[end]], offsets[row : end + 1] - offsets[row]
+        yield row, data[offsets[row] : offsets[end]], offsets[row : end + 1] - offsets[row]
         row = end
 
 
@@ -106,10 +123,10 @@ def words(data: np.ndarray, offsets: np.ndarray, separators: np.ndarray = WHITE)
     return starts, ends, np.searchsorted(starts, offsets)
 
 
-def word_hashes(data: np.ndarray, offsets: np.ndarray, separators: np.ndarray = WHITE) -> tuple[np.ndarray, np.ndarray]:
+def word_hashes(data: np.ndarray, offsets: np.ndarray, separators: np.ndarray = WHITE, lane: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """64-bit hash of each word, and the number of words before each document."""
     starts, ends, before = words(data, offsets, separators)
-    return Spans(data).hash(starts, ends) if starts.size else np.zeros(0, U), before
+    return span_hashes(data, starts, ends, lane), before
 
 
 def signed(x: np.ndarray) -> np.ndarray:
