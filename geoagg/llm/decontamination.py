@@ -1,48 +1,90 @@
-"""Benchmark decontamination with a document-partitioned positional inverted index.
+"""Benchmark decontamination by a stored, distributed positional inverted index.
 
-Every slice of the training documents is a shard: its tokens that occur in the
-benchmark become postings (term, position), sorted by term. For each test window the
-shard takes the term with the shortest list, shifts its positions back by the term's
-offset, and intersects the shifted list with those of the other terms, rarest first.
-With slop 0 the matches are exact phrases; with more, each term may stand that many
-places off (proximity). Only the test side is broadcast: it is measured first and cut
-into blocks of bounded size, which pass over the documents one after the other within
-the same tasks. `postings` stores the index itself as a table.
+The index is partitioned by document: every shard (a run of training documents) is a row
+of a shared table that holds its terms, sorted, each with the sorted list of positions,
+and where its documents begin. It is written once (`build_index`) and can be searched by
+any number of test sets. For each test window a shard takes the term with the shortest
+list, shifts its positions back by the term's offset, and intersects the shifted list
+with those of the other terms, rarest first; a window with a term that the shard does
+not have costs nothing more. With slop 0 the matches are exact phrases; with more, each
+term may stand that many places off (proximity). The texts are not read again.
+
+The test side is cut into blocks of bounded size. One block is broadcast at a time and
+released when the index has been searched for it; hits of several blocks are joined by
+shard.
 
 Defined results: null, empty and separator-only texts have no words and no hits; an
-item without words matches nothing; an item shorter than the window is one window;
-repeated rows are judged each on its own; empty tables give empty or clean results;
-extra columns are ignored.
+item without words matches nothing; an item shorter than the window is one window; an item
+without id is named null;
+repeated rows are judged each on its own, whatever their ids; empty tables give empty or
+clean results; extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import id_text, table, with_nulls
-from geoagg.llm.text import LOWER, NOT_ALNUM, U, row_slices, signed, slices, word_hashes
+from geoagg.llm.common import Scratch, id_text, table
+from geoagg.llm.text import LOWER, NOT_ALNUM, U, row_slices, signed, word_hashes
 
 #: Bytes of test text in one broadcast block.
 BLOCK_BYTES = 16 << 20
-PREFILTER_BITS = 20
+#: Bytes of training text in one shard (one document at least).
+SHARD_BYTES = 4 << 20
+_INDEX = "shard long, ids array<long>, before binary, terms binary, counts binary, positions binary"
+
+
+def _index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """One row a shard; the shard's number is set when it is written."""
+    for batch in batches:
+        for row, data, offsets in row_slices(batch, SHARD_BYTES):
+            hashes, before = word_hashes(LOWER[data], offsets, NOT_ALNUM)
+            order = np.argsort(hashes, kind="stable")
+            own = hashes[order]
+            at = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]])) if own.size else np.zeros(0, np.int64)
+            counts = np.diff(np.append(at, own.size))
+            packed = [before.astype(np.int64), own[at], counts.astype(np.int32), order.astype(np.int32)]
+            ids = pa.ListArray.from_arrays(pa.array([0, offsets.size - 1], pa.int32()), batch.column(0).slice(row, offsets.size - 1))
+            yield pa.RecordBatch.from_arrays([pa.array([0]), ids, *(pa.array([x.tobytes()], pa.binary()) for x in packed)], ["shard", "ids", "before", "terms", "counts", "positions"])
+
+
+def build_index(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """The stored index: one row a shard."""
+    shards = id_text(docs, key, text).mapInArrow(_index, _INDEX)
+    return scratch.keep(shards.withColumn("shard", F.monotonically_increasing_id()), "index")
+
+
+def postings(index: DataFrame) -> DataFrame:
+    """(term, shard, positions) of a stored index, one row a term and shard; positions count from the shard's first word."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for shard, terms, counts, positions in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+                own = np.frombuffer(terms, U)
+                edge = np.concatenate([[0], np.cumsum(np.frombuffer(counts, np.int32))]).astype(np.int32)
+                lists = pa.ListArray.from_arrays(pa.array(edge), pa.array(np.frombuffer(positions, np.int32)))
+                yield pa.RecordBatch.from_arrays([pa.array(signed(own)), pa.array(np.full(own.size, shard)), lists], ["term", "shard", "positions"])
+
+    return index.select("shard", "terms", "counts", "positions").mapInArrow(run, "term long, shard long, positions array<int>")
 
 
 class TestSide:
     """Vocabulary and windows of a block of test items."""
 
-    def __init__(self, items: list[tuple[int, bytes]], width: int):
+    def __init__(self, items: list[tuple[int | None, bytes]], width: int):
+        self.names = ["null" if own is None else str(own) for own, _ in items]
         text = np.frombuffer(b"".join(t for _, t in items), np.uint8)
         offsets = np.concatenate([[0], np.cumsum([len(t) for _, t in items])]).astype(np.int64)
         hashes, before = word_hashes(LOWER[text], offsets, NOT_ALNUM)
         self.vocabulary, terms = np.unique(hashes, return_inverse=True)
         rows, sizes, owners = [], [], []
-        for k, (own, _) in enumerate(items):
+        for k in range(len(items)):
             low, high = before[k], before[k + 1]
             n = min(width, high - low)
             if n:
@@ -50,33 +92,28 @@ class TestSide:
                 grid = np.unique(grid, axis=0)
                 rows.append(np.pad(grid, ((0, 0), (0, width - n)), constant_values=-1))
                 sizes.append(np.full(len(grid), n))
-                owners.append(np.full(len(grid), own))
+                owners.append(np.full(len(grid), k))
         self.windows = np.concatenate(rows) if rows else np.zeros((0, width), np.int64)
         self.sizes = np.concatenate(sizes) if sizes else np.zeros(0, np.int64)
         self.owners = np.concatenate(owners) if owners else np.zeros(0, np.int64)
-        self.maybe = np.zeros(1 << PREFILTER_BITS, bool)
-        self.maybe[self.vocabulary >> U(64 - PREFILTER_BITS)] = True
-
-    def terms(self, hashes: np.ndarray) -> np.ndarray:
-        """Term number of each word, -1 for words outside the vocabulary."""
-        out = np.full(hashes.size, -1, np.int32)
-        at = np.flatnonzero(self.maybe[hashes >> U(64 - PREFILTER_BITS)])
-        spot = np.searchsorted(self.vocabulary, hashes[at])
-        good = self.vocabulary[np.minimum(spot, self.vocabulary.size - 1)] == hashes[at] if self.vocabulary.size else np.zeros(0, bool)
-        out[at[good]] = spot[good]
-        return out
 
 
 class Shard:
     """Positional inverted index of one slice of documents."""
 
-    def __init__(self, terms: np.ndarray, vocabulary: int):
-        self.terms = terms
-        at = np.flatnonzero(terms >= 0)
-        order = np.argsort(terms[at], kind="stable")
-        self.positions = at[order]
-        self.counts = np.bincount(terms[at], minlength=vocabulary)
+    def __init__(self, before: np.ndarray, terms: np.ndarray, counts: np.ndarray, positions: np.ndarray, vocabulary: np.ndarray):
+        """Lists of the test side's vocabulary, in its order."""
+        spot = np.minimum(np.searchsorted(terms, vocabulary), max(0, terms.size - 1))
+        known = np.flatnonzero(terms[spot] == vocabulary) if terms.size else np.zeros(0, np.int64)
+        edge = np.concatenate([[0], np.cumsum(counts)])
+        own = spot[known]
+        self.counts = np.zeros(vocabulary.size, np.int64)
+        self.counts[known] = counts[own]
         self.starts = np.concatenate([[0], np.cumsum(self.counts)])
+        pick = np.repeat(edge[own] - self.starts[known], counts[own]) + np.arange(self.starts[-1])
+        self.positions = positions[pick].astype(np.int64)
+        self.terms = np.full(int(before[-1]), -1, np.int32)
+        self.terms[self.positions] = np.repeat(known, counts[own])
 
     def has(self, term: np.ndarray, place: np.ndarray, slop: int) -> np.ndarray:
         """Whether a term's list has the place, give or take slop."""
@@ -109,42 +146,71 @@ class Shard:
         return window, start
 
 
-def _search(side, slop: int, last: bool) -> Callable:  # noqa: ANN001
+def _hits(batch: pa.RecordBatch, test: TestSide, slop: int) -> Iterator[tuple[int, pa.Array, np.ndarray, np.ndarray, np.ndarray]]:
+    """(row, ids, word offsets, hit words, distinct (document, number of item)) of each shard."""
+    read = lambda column, row, kind: np.frombuffer(column[row].as_buffer(), kind)
+    for row in range(batch.num_rows):
+        before = read(batch.column(2), row, np.int64)
+        shard = Shard(before, read(batch.column(3), row, U), read(batch.column(4), row, np.int32), read(batch.column(5), row, np.int32), test.vocabulary)
+        window, start = shard.match(test, slop) if before[-1] and len(test.windows) else (np.zeros(0, np.int64),) * 2
+        doc = np.searchsorted(before, np.maximum(start, 0), "right") - 1
+        inside = (start >= before[doc]) & (start + test.sizes[window] <= before[doc + 1])
+        window, start, doc = window[inside], start[inside], doc[inside]
+        delta = np.zeros(before[-1] + 1, np.int32)
+        np.add.at(delta, start, 1)
+        np.add.at(delta, start + test.sizes[window], -1)
+        yield row, batch.column(1)[row].values, before, np.cumsum(delta[:-1]) > 0, np.unique(np.stack([doc, test.owners[window]], 1), axis=0)
+
+
+_RESULT = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
+
+
+def _judged(ids: pa.Array, before: np.ndarray, hit: np.ndarray, pairs: Iterable[tuple[int, str]]) -> pa.RecordBatch:
+    total = np.concatenate([[0], np.cumsum(hit)])
+    n_hit = total[before[1:]] - total[before[:-1]]
+    found: list[set[str]] = [set() for _ in range(len(ids))]
+    for doc, item in pairs:
+        found[doc].add(item)
+    sha = [hashlib.sha256(",".join(sorted(f)).encode()).hexdigest() for f in found]
+    return pa.RecordBatch.from_arrays([ids, pa.array(np.diff(before)), pa.array(n_hit), pa.array([len(f) for f in found], pa.int64()), pa.array(sha), pa.array(n_hit > 0)], ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
+
+
+def _search(side, slop: int) -> Callable:  # noqa: ANN001
+    """The result, where one block is the whole test side."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, ids, before, hit, pairs in _hits(batch, side.value, slop):
+                yield _judged(ids, before, hit, ((doc, side.value.names[k]) for doc, k in pairs.tolist()))
+
+    return run
+
+
+def _search_block(side, slop: int) -> Callable:  # noqa: ANN001
+    """(shard, hit words as bits, documents, item names) of one block of several, where there are hits."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        test: TestSide = side.value
         for batch in batches:
-            held, items = batch.column(2), batch.column(3)
-            for row, ids, data, offsets in row_slices(batch):
-                hashes, before = word_hashes(LOWER[data], offsets, NOT_ALNUM)
-                window, start = Shard(test.terms(hashes), test.vocabulary.size).match(test, slop) if hashes.size and len(test.windows) else (np.zeros(0, np.int64),) * 2
-                doc = np.searchsorted(before, np.maximum(start, 0), "right") - 1
-                inside = (start >= before[doc]) & (start + test.sizes[window] <= before[doc + 1])
-                window, start, doc = window[inside], start[inside], doc[inside]
-                delta = np.zeros(hashes.size + 1, np.int32)
-                np.add.at(delta, start, 1)
-                np.add.at(delta, start + test.sizes[window], -1)
-                hit = np.cumsum(delta[:-1]) > 0
-                pairs = np.unique(np.stack([doc, test.owners[window]], 1), axis=0)
-                found = [old or [] for old in items.slice(row, ids.size).to_pylist()]
-                for d, item in pairs.tolist():
-                    found[d].append(item)
-                earlier = held.slice(row, ids.size).to_pylist()
-                for k, bits in enumerate(earlier):
-                    if bits:
-                        hit[before[k] : before[k + 1]] |= np.unpackbits(np.frombuffer(bits, np.uint8), count=before[k + 1] - before[k]).astype(bool)
-                if last:
-                    total = np.concatenate([[0], np.cumsum(hit)])
-                    n_hit = total[before[1:]] - total[before[:-1]]
-                    found = [sorted({str(x) for x in f}) for f in found]
-                    sha = [hashlib.sha256(",".join(f).encode()).hexdigest() for f in found]
-                    yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(np.diff(before)), pa.array(n_hit), pa.array([len(f) for f in found], pa.int64()), pa.array(sha), pa.array(n_hit > 0)], ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
-                else:
-                    bits = [np.packbits(hit[a:b]).tobytes() if hit[a:b].any() else None for a, b in zip(before, before[1:], strict=False)]
-                    yield pa.RecordBatch.from_arrays([pa.array(ids), batch.column(1).slice(row, ids.size), pa.array(bits, pa.binary()), pa.array(found, pa.list_(pa.int64()))], ["doc_id", "text", "hits", "items"])
+            for row, _, _, hit, pairs in _hits(batch, side.value, slop):
+                if len(pairs):
+                    lists = [pa.array([pairs[:, 0].tolist()], pa.list_(pa.int64())), pa.array([[side.value.names[k] for k in pairs[:, 1]]], pa.list_(pa.string()))]
+                    yield pa.RecordBatch.from_arrays([batch.column(0).slice(row, 1), pa.array([np.packbits(hit).tobytes()], pa.binary()), *lists], ["shard", "hits", "docs", "items"])
 
     return run
 
 
+def _joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The result from a shard's documents and what its blocks found."""
+    for batch in batches:
+        for ids, before, found in zip(batch.column(0), batch.column(1), batch.column(2), strict=True):
+            offsets = np.frombuffer(before.as_buffer(), np.int64)
+            hit, pairs = np.zeros(offsets[-1], bool), []
+            for block in found.as_py() or []:
+                hit |= np.unpackbits(np.frombuffer(block["hits"], np.uint8), count=hit.size).astype(bool)
+                pairs += zip(block["docs"], block["items"], strict=True)
+            yield _judged(ids.values, offsets, hit, pairs)
+
+
 def blocks(benchmark: DataFrame, key: str, text: str) -> Iterator[list[tuple[int, bytes]]]:
     """Items in blocks of bounded size; the driver holds one block at a time."""
     held, size = [], 0
@@ -157,31 +223,32 @@ def blocks(benchmark: DataFrame, key: str, text: str) -> Iterator[list[tuple[int
     yield held
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, slop: int = 0, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text") -> DataFrame:
-    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated of every row of docs."""
-    spark = docs.sparkSession
-    sides = [spark.sparkContext.broadcast(TestSide(b, width)) for b in blocks(benchmark, item, item_text)]
-    rows = id_text(docs, key, text).withColumnRenamed(key, "doc_id").withColumns({"hits": F.lit(None).cast("binary"), "items": F.lit(None).cast("array<long>")})
-    for side in sides[:-1]:
-        rows = rows.mapInArrow(_search(side, slop, False), "doc_id long, text binary, hits binary, items array<long>")
-    return with_nulls(rows.mapInArrow(_search(sides[-1], slop, True), "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"))
+def search(index: DataFrame, benchmark: DataFrame, scratch: Scratch, width: int = 10, slop: int = 0, item: str = "item_id", item_text: str = "text") -> DataFrame:
+    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated of every document of a stored index."""
+    context = index.sparkSession.sparkContext
+    found: DataFrame | None = None
+    waiting = None
+    for k, block in enumerate(blocks(benchmark, item, item_text)):
+        if waiting is not None:
+            found = _block_hits(index, waiting, slop, scratch, f"block-{k}", found)
+        waiting = context.broadcast(TestSide(block, width))
+    if found is None:
+        return index.mapInArrow(_search(waiting, slop), _RESULT)
+    found = _block_hits(index, waiting, slop, scratch, "block-last", found)
+    per_shard = found.groupBy("shard").agg(F.collect_list(F.struct("hits", "docs", "items")).alias("found"))
+    return index.select("shard", "ids", "before").join(per_shard, "shard", "left").select("ids", "before", "found").mapInArrow(_joined, _RESULT)
 
 
-def postings(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(term, doc_id, positions): the positional index as a table, for storing."""
+def _block_hits(index: DataFrame, side, slop: int, scratch: Scratch, name: str, earlier: DataFrame | None) -> DataFrame:  # noqa: ANN001
+    kept = scratch.keep(index.mapInArrow(_search_block(side, slop), "shard long, hits binary, docs array<long>, items array<string>"), name)
+    side.destroy()
+    return kept if earlier is None else earlier.union(kept)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for ids, data, offsets in slices(batch):
-                hashes, before = word_hashes(LOWER[data], offsets, NOT_ALNUM)
-                doc = np.repeat(np.arange(ids.size), np.diff(before))
-                order = np.lexsort((doc, hashes))
-                h, d = hashes[order], doc[order]
-                edge = np.flatnonzero(np.concatenate([[h.size > 0], (h[1:] != h[:-1]) | (d[1:] != d[:-1])])) if h.size else np.zeros(0, np.int64)
-                lists = pa.ListArray.from_arrays(pa.array(np.append(edge, h.size).astype(np.int32)), pa.array((order - before[d]).astype(np.int32)))
-                yield pa.RecordBatch.from_arrays([pa.array(signed(h[edge])), pa.array(ids[d[edge]]), lists], ["term", "doc_id", "positions"])
-
-    return id_text(docs, key, text).mapInArrow(run, "term long, doc_id long, positions array<int>")
+
+def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, slop: int = 0, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text") -> DataFrame:
+    """search() of an index built for these documents."""
+    scratch = Scratch(docs.sparkSession, "postings")
+    return search(build_index(docs, scratch, key, text), benchmark, scratch, width, slop, item, item_text)
 
 
 def op6_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
