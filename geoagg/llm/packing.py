@@ -33,8 +33,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import Scratch, id_text, runs, table, with_nulls
-from geoagg.llm.text import Spans, U, WHITE, slices
+from geoagg.llm.common import Scratch, id_text, runs, table
+from geoagg.llm.text import U, WHITE, slices, span_hashes
 
 END = 2
 #: Pieces of one pool, rounds of dealing, and the fill (of capacity) below which a bin is given back.
@@ -48,8 +48,8 @@ CUT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\
 
 _encoder: dict[str, object] = {}
 _added: dict[str, tuple[re.Pattern[bytes] | None, dict[bytes, int]]] = {}
-#: Ids by chunk hash, for each (path, added).
-_known: dict[tuple[str, bool], dict[int, bytes]] = {}
+#: Ids by chunk, for each (path, added).
+_known: dict[tuple[str, bool], dict[bytes, bytes]] = {}
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -84,6 +84,16 @@ def added_tokens(path: str) -> tuple[re.Pattern[bytes] | None, dict[bytes, int]]
     return _added[path]
 
 
+def same_chunks(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """One place of each distinct chunk, and the number of every chunk's; equal by two hashes, that is 128 bits."""
+    keys, at, chunk = np.unique(span_hashes(data, start, end), return_index=True, return_inverse=True)
+    second = span_hashes(data, start, end, 1)
+    if (second[at][chunk] == second).all():
+        return at, chunk
+    _, at, chunk = np.unique(np.stack([keys[chunk], second], 1), axis=0, return_index=True, return_inverse=True)
+    return at, chunk.reshape(-1)
+
+
 def encode(data: np.ndarray, offsets: np.ndarray, path: str, added: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """Ids of all documents in a row (an end mark after each), and where each document begins.
 
@@ -114,28 +124,24 @@ def encode(data: np.ndarray, offsets: np.ndarray, path: str, added: bool = False
     start = np.flatnonzero(first)
     doc = np.searchsorted(offsets, start, "right") - 1
     end = np.append(start[1:], data.size)
-    if start.size:
-        keys, at, chunk = np.unique(Spans(data).hash(start, end), return_index=True, return_inverse=True)
-    else:
-        keys, at, chunk = np.zeros(0, U), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    parts = [known.get(k) for k in keys.tolist()]
+    at, chunk = same_chunks(data, start, end)
+    texts = [raw[a:b] for a, b in zip(start[at].tolist(), end[at].tolist(), strict=True)]
+    parts = [known.get(text) for text in texts]
     missing = [k for k, p in enumerate(parts) if p is None]
-    if missing:
-        texts = [raw[start[at[k]] : end[at[k]]] for k in missing]
-        if len(known) > CACHE:
-            known.clear()
-        for k, text in zip(missing, texts, strict=True):
-            # A chunk that is a whole literal was cut as one.
-            ids = [literals[text]] if text in literals else coder.encode_ordinary(text.decode("utf-8", "replace"))
-            parts[k] = np.array(ids, "<u4").tobytes()
-            if len(parts[k]) <= 64:
-                known[int(keys[k])] = parts[k]
+    if len(known) > CACHE:
+        known.clear()
+    for k in missing:
+        # A chunk that is a whole literal was cut as one.
+        ids = [literals[texts[k]]] if texts[k] in literals else coder.encode_ordinary(texts[k].decode("utf-8", "replace"))
+        parts[k] = np.array(ids, "<u4").tobytes()
+        if len(texts[k]) <= 32:
+            known[texts[k]] = parts[k]
     # Chunk number -1 - the last - is the end mark of a document.
     flat = np.frombuffer(b"".join([*parts, np.array([END], "<u4").tobytes()]), "<u4")
     size = np.array([*(len(p) // 4 for p in parts), 1], np.int64)
     begin = np.cumsum(size) - size
     order = np.argsort(np.concatenate([doc, docs]), kind="stable")
-    chunks = np.concatenate([chunk, np.full(n, keys.size)])[order]
+    chunks = np.concatenate([chunk, np.full(n, at.size)])[order]
     lengths = size[chunks]
     ids = flat[np.repeat(begin[chunks] - (np.cumsum(lengths) - lengths), lengths) + np.arange(lengths.sum())]
     per_doc = np.bincount(np.concatenate([doc, docs])[order], lengths, minlength=n).astype(np.int64)
@@ -148,16 +154,16 @@ def _pieces(path: str, capacity: int, added: bool) -> Callable:
             for own, data, offsets in slices(batch):
                 ids, begin = encode(data, offsets, path, added)
                 out: list[list] = [[], [], [], [], []]
-                for k in range(own.size):
+                for k in range(len(own)):
                     a, b = int(begin[k]), int(begin[k + 1])
                     n = -(-(b - a) // capacity)
                     head = (b - a) - (n - 1) * capacity
                     for j in range(n):
                         lo = 0 if not j else head + (j - 1) * capacity
                         hi = head + j * capacity
-                        for column, value in zip(out, (own[k], j, lo, hi - lo, zlib.crc32(ids[a + lo : a + hi].tobytes())), strict=True):
+                        for column, value in zip(out, (k, j, lo, hi - lo, zlib.crc32(ids[a + lo : a + hi].tobytes())), strict=True):
                             column.append(value)
-                yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int32()), *(pa.array(x, pa.int64()) for x in out[2:])], ["doc_id", "piece", "start", "length", "ids_crc32"])
+                yield pa.RecordBatch.from_arrays([own.take(pa.array(out[0], pa.int64())), pa.array(out[1], pa.int32()), *(pa.array(x, pa.int64()) for x in out[2:])], ["doc_id", "piece", "start", "length", "ids_crc32"])
 
     return run
 
@@ -296,7 +302,7 @@ def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 1024, key: s
         if pools == 1:
             break
         open_ = found.where("sequence_id is null").select("uid", "length")
-    return with_nulls(pieces.join(placed, "uid").select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"))
+    return pieces.join(placed, "uid").select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
 
 def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,8 +21,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import id_text, table, with_nulls
-from geoagg.llm.text import LOWER, NOT_ALNUM, U, mix, slices, word_hashes
+from geoagg.llm.common import id_text, table
+from geoagg.llm.text import LOWER, NOT_ALNUM, U, mix, row_slices, slices, word_hashes
 
 BITS = 20
 #: Most labelled rows used for fitting; a documented bound, scoring has none.
@@ -46,14 +46,15 @@ def pairs_of(data: np.ndarray, offsets: np.ndarray, bits: int) -> tuple[np.ndarr
 def _featurise(bits: int) -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            toxic = dict(zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True))
-            for ids, data, offsets in slices(batch):
+            toxic = batch.column(2)
+            for row, data, offsets in row_slices(batch):
+                ids = batch.column(0).slice(row, offsets.size - 1)
                 doc, feature = pairs_of(data, offsets, bits)
                 both = np.unique((doc << bits) | feature)
                 doc, feature = both >> bits, (both & ((1 << bits) - 1)).astype(np.int32)
-                cuts = np.searchsorted(doc, np.arange(ids.size + 1))
+                cuts = np.searchsorted(doc, np.arange(offsets.size))
                 sets = [feature[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)]
-                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array([toxic[i] for i in ids.tolist()], pa.int32()), pa.array(sets, pa.binary())], ["doc_id", "toxic", "features"])
+                yield pa.RecordBatch.from_arrays([ids, toxic.slice(row, offsets.size - 1), pa.array(sets, pa.binary())], ["doc_id", "toxic", "features"])
 
     return run
 
@@ -101,8 +102,8 @@ def _score(weights, bits: int) -> Callable:  # noqa: ANN001
                 doc, feature = pairs_of(data, offsets, bits)
                 live = np.flatnonzero(w[feature])
                 both = np.unique((doc[live] << bits) | feature[live])
-                total = np.bincount(both >> bits, w[both & ((1 << bits) - 1)], minlength=ids.size) + bias
-                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(1 / (1 + np.exp(-np.clip(total, -30, 30))))], ["doc_id", "score"])
+                total = np.bincount(both >> bits, w[both & ((1 << bits) - 1)], minlength=len(ids)) + bias
+                yield pa.RecordBatch.from_arrays([ids, pa.array(1 / (1 + np.exp(-np.clip(total, -30, 30))))], ["doc_id", "score"])
 
     return run
 
@@ -131,7 +132,7 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
 def toxicity_scores(docs: DataFrame, model: tuple[np.ndarray, float], key: str = "doc_id", text: str = "text", bits: int = BITS) -> DataFrame:
     """doc_id, score of every row of docs."""
     weights = docs.sparkSession.sparkContext.broadcast(model)
-    return with_nulls(id_text(docs, key, text).withColumnRenamed(key, "doc_id").mapInArrow(_score(weights, bits), "doc_id long, score double"))
+    return id_text(docs, key, text).withColumnRenamed(key, "doc_id").mapInArrow(_score(weights, bits), "doc_id long, score double")
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
