@@ -16,7 +16,8 @@ import pytest
 
 pytest.importorskip("geoagg.llm")
 
-from geoagg.llm import decontamination, exact_dedup, html_extraction, ngram_join, packing, pii, registry, substring_dedup, suffix_dedup, toxicity, url_filters  # noqa: E402
+from geoagg.llm import decontamination, exact_dedup, html_extraction, ngram_join, packing, pii, prefix_free, registry, slices, substring_dedup, suffix_dedup, toxicity, url_filters  # noqa: E402
+from geoagg.llm.text import window_hashes, word_hashes  # noqa: E402
 
 WORDS = [f"w{k}" for k in range(40)] + ["Été", "the", "The"]
 SCHEMA = "doc_id long, text string, lang string, id long, `group` string, h int"
@@ -37,8 +38,19 @@ def corpus(seed: int = 1) -> list[tuple]:
     texts += [f"{say(30)} {passage} {say(20)}" for _ in range(5)]
     texts += ["ab " * 150, "ab " * 90, "x" * 700, passage, say(4000)]
     texts += [say(rng.randint(1, 60)) for _ in range(20)]
+    # Complementary Thue-Morse strings collide under any polynomial hash modulo a power of two.
+    morse = "".join("ab"[bin(k).count("1") & 1] for k in range(2048))
+    other = morse.translate(str.maketrans("ab", "ba"))
+    texts += [f"{morse} u v", f"{other} u v", f"m {morse} m", " ".join(morse), " ".join(other)]
     rows = [(k, t, "en", 1, "g", 2) for k, t in enumerate(texts)]
-    return [*rows, rows[6]]
+    # One id for several texts, null ids, and ids at the end of the range.
+    again = [(5, say(40)), (5, f"{say(10)} {passage}"), (None, say(50)), (None, f"{passage} {say(9)}"), (None, None), (-(2**63), say(30)), (-(2**63) + 1, base), (2**63 - 1, base + " y")]
+    return [*rows, rows[6], *((k, t, "en", 1, "g", 2) for k, t in again)]
+
+
+def order(k):
+    """Ids in order, a null id first."""
+    return (k is not None, k or 0)
 
 
 @pytest.fixture(scope="module")
@@ -66,17 +78,77 @@ LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 @pytest.mark.parametrize(("n", "num", "leaf"), [(3, 90, 3000), (5, 80, 3000), (3, 90, 2)])
 def test_ngram_join(docs, none, n, num, leaf):
     rows, df = docs
-    sets = {}
-    for k, text, *_ in rows:
+    same(ngram_join.jaccard_components(df, n, num, 100, leaf_points=leaf), linked(rows, n, num))
+    assert found(ngram_join.jaccard_components(none)) == []
+
+
+def linked(rows, n, num):
+    sets = []
+    for _, text, *_ in rows:
         w = (text or "").encode().translate(LOWER).split()
-        sets[k] = frozenset(tuple(w[i : i + n]) for i in range(len(w) - n + 1)) if len(w) >= n else frozenset([tuple(w)] if w else [])
-    part = {k: k for k in sets}
-    for a, b in itertools.combinations(sorted(sets), 2):
+        sets.append(frozenset(tuple(w[i : i + n]) for i in range(len(w) - n + 1)) if len(w) >= n else frozenset([tuple(w)] if w else []))
+    part = list(range(len(rows)))
+    for a, b in itertools.combinations(range(len(rows)), 2):
         if sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= num * len(sets[a] | sets[b]):
             x, y = part[a], part[b]
-            part = {k: min(x, y) if v in (x, y) else v for k, v in part.items()}
-    same(ngram_join.jaccard_components(df, n, num, 100, leaf_points=leaf), [(k, len(sets[k]), part[k]) for k, *_ in rows])
-    assert found(ngram_join.jaccard_components(none)) == []
+            part = [x if v == y else v for v in part]
+    least = {}
+    for (k, *_), v in zip(rows, part, strict=True):
+        least[v] = min(least.get(v, k), k, key=order)
+    return [(k, len(s), least[v]) for (k, *_), s, v in zip(rows, sets, part, strict=True)]
+
+
+def test_ngram_join_settles_a_dense_cluster_in_leaves(spark):
+    """Near copies of one text over many leaves, with outliers that link only to a few of them."""
+    rng = random.Random(8)
+    base = [f"t{k}" for k in range(300)]
+    texts = []
+    for _ in range(120):
+        w = list(base)
+        for _ in range(3):
+            w[rng.randrange(300)] = f"e{rng.randrange(10**6)}"
+        texts.append(" ".join(w))
+    far = list(base)
+    for step in range(6):  # a chain that leaves the group
+        for _ in range(5):
+            far[rng.randrange(300)] = f"c{rng.randrange(10**6)}"
+        texts.append(" ".join(far))
+    rows = list(enumerate(texts))
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    same(ngram_join.jaccard_components(df, 3, 90, 100, leaf_points=10), linked(rows, 3, 90))
+
+
+def test_edges_of_near_copies_grow_with_documents_not_with_groups(spark):
+    """Rows of the forest a document, for groups of 20 to 500 near copies."""
+    from geoagg.llm import common
+
+    per_document = []
+    for size in (20, 100, 500):
+        rng = random.Random(size)
+        rows = []
+        for group in range(500 // size):
+            base = [f"g{group}t{k}" for k in range(400)]
+            for _ in range(size):
+                w = list(base)
+                for _ in range(3):
+                    w[rng.randrange(400)] = f"e{rng.randrange(10**9)}"
+                rows.append((len(rows), " ".join(w)))
+        made, plain = [], common.Scratch.keep
+
+        def keep(self, df, name, rows=None, made=made, plain=plain):
+            out = plain(self, df, name, rows)
+            if name == "cluster-0":
+                made.append(out.count())
+            return out
+
+        common.Scratch.keep = keep
+        try:
+            out = ngram_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string").repartition(4), 5, 80, 100)
+            assert len({r.component_id for r in out.collect()}) == 500 // size
+        finally:
+            common.Scratch.keep = plain
+        per_document.append(made[0] / len(rows))
+    assert max(per_document) < 2 and per_document[-1] < 1.5 * per_document[0], per_document
 
 
 def test_ngram_block_keys_meet():
@@ -104,7 +176,7 @@ def test_exact_dedup(docs, none):
         groups[re.sub(r"[\x20\x09-\x0D]", "", text or "")].append((-len(text or ""), k))
     want = []
     for norm, members in groups.items():
-        keep = min(members)[1]
+        keep = min(members, key=lambda m: (m[0], order(m[1])))[1]
         want += [(k, keep, len(members), k == keep, hashlib.sha256(norm.encode()).hexdigest()) for _, k in members]
     same(exact_dedup.exact_groups(df).drop("bucket"), want)
     same(exact_dedup.exact_groups(df, capacity=2).drop("bucket"), want)
@@ -112,41 +184,86 @@ def test_exact_dedup(docs, none):
 
 
 def test_directory_doubles_only_where_full(spark):
-    index = spark.range(4000).selectExpr("xxhash64(id) AS h")
+    low = spark.range(3000).selectExpr("shiftrightunsigned(xxhash64(id), 30) AS h")  # all below 2**34
+    index = spark.range(40).selectExpr("xxhash64(id) AS h").union(low).union(spark.range(5000).selectExpr("7L AS h"))
     slots = exact_dedup.directory(index, 300)
-    assert len(slots) == 1 << exact_dedup.DIRECTORY_BITS
-    assert len({b for _, b in slots}) >= 16
+    assert sum(2.0**-d for d, _ in slots) == 1  # the whole key space, once
+    deep = [d for d, _ in slots]
+    assert max(deep) > 30 and min(deep) == 1  # beyond any fixed depth, and only there
+    owned = exact_dedup.with_bucket(index, slots)
+    sizes = {r["bucket"]: r["n"] for r in owned.groupBy("bucket").agg({"h": "count"}).withColumnRenamed("count(h)", "n").collect()}
+    assert None not in sizes and len(sizes) >= 10
+    assert owned.groupBy("h").agg({"bucket": "min"}).count() == owned.select("h", "bucket").distinct().count()
+
+
+def test_exact_groups_fall_to_owner_tasks(spark, docs):
+    """After the shuffle by bucket no other exchange: one task aggregates a bucket's chains."""
+    _, df = docs
+    text = []
+    real = exact_dedup.Scratch.keep
+
+    def keep(self, frame, name, rows=None):
+        if name == "groups":
+            text.append(frame._jdf.queryExecution().executedPlan().toString())
+        return real(self, frame, name, rows)
+
+    exact_dedup.Scratch.keep = keep
+    try:
+        exact_dedup.exact_groups(df, capacity=2)
+    finally:
+        exact_dedup.Scratch.keep = real
+    assert text[0].count("Exchange hashpartitioning") == 1 and "hashpartitioning(bucket" in text[0]
+    assert "Python" not in text[0] and "Arrow" not in text[0]
 
 
 def windows_removed(rows, width):
-    seen, out = set(), []
-    first: dict[int, tuple] = {}
-    for k, text, *_ in sorted(rows, key=lambda r: r[0]):
-        w = (text or "").encode().split()
-        if k in first:
-            out.append(first[k])
-            continue
-        hit = [0] * len(w)
+    first: dict[tuple, tuple] = {}
+    split = [(order(k), (text or "").encode().split()) for k, text, *_ in rows]
+    for k, w in split:
         for p in range(len(w) - width + 1):
             key = tuple(w[p : p + width])
-            if key in seen:
+            first[key] = min(first.get(key, (k, p)), (k, p))
+    out = []
+    for (k, *_), (own, w) in zip(rows, split, strict=True):
+        hit = [0] * len(w)
+        for p in range(len(w) - width + 1):
+            if first[tuple(w[p : p + width])] < (own, p):
                 hit[p : p + width] = [1] * width
-            seen.add(key)
-        first[k] = (k, len(w), sum(hit), hashlib.sha256(b" ".join(x for x, h in zip(w, hit, strict=True) if not h)).hexdigest())
-        out.append(first[k])
+        out.append((k, len(w), sum(hit), hashlib.sha256(b" ".join(x for x, h in zip(w, hit, strict=True) if not h)).hexdigest()))
     return out
 
 
-@pytest.mark.parametrize("width", [2, 7, 20])
-def test_substring_dedup(docs, none, width):
+@pytest.mark.parametrize(("width", "shortest"), [(2, 5), (3, 1), (7, 2), (20, 5), (20, 1)])
+def test_substring_dedup(docs, none, width, shortest, monkeypatch):
     rows, df = docs
-    same(substring_dedup.substring_dedup(df, width).drop("n_spans"), windows_removed(rows, width))
+    monkeypatch.setattr(slices, "SLICE", 3000)
+    same(substring_dedup.substring_dedup(df, width, shortest=shortest), windows_removed(rows, width))
     assert found(substring_dedup.substring_dedup(none)) == []
 
 
+def test_levels_double_and_stop_when_no_candidate_survives(spark, monkeypatch):
+    assert substring_dedup.Levels(20, 5, False).lengths == [5, 10, 20]
+    assert substring_dedup.Levels(13, 2, False).lengths == [2, 4, 7, 13]
+    turns = []
+    monkeypatch.setattr(slices, "_asks", lambda q, turn, r, real=slices._asks: turns.append(turn) or real(q, turn, r))
+    words = lambda seed: " ".join(f"{seed}x{k}" for k in range(50))
+    df = spark.createDataFrame([(1, words("a")), (2, words("b"))], "doc_id long, text string")
+    assert [r.n_removed for r in substring_dedup.substring_dedup(df).collect()] == [0, 0]
+    assert turns == [0]
+
+
+def test_slices_are_never_shuffled(spark, docs, none):
+    _, df = docs
+    plan = substring_dedup.substring_dedup(df)._jdf.queryExecution().executedPlan().toString()
+    joined = plan[plan.index("Join") :]
+    assert "Bucketed: true" in joined and not re.search(r"Exchange[^\n]*\n[^\n]*data#", joined)
+    assert not [t for t in spark.catalog.listTables() if t.name.startswith("geoagg_")]
+
+
 @pytest.mark.parametrize("width", [8, 50, 200])
-def test_suffix_dedup(docs, none, width):
+def test_suffix_dedup(docs, none, width, monkeypatch):
     rows, df = docs
+    monkeypatch.setattr(slices, "SLICE", 3000)
     texts = [(k, (t or "").encode()) for k, t, *_ in rows]
     seen = collections.Counter(b[p : p + width] for _, b in texts for p in range(len(b) - width + 1))
     want = []
@@ -161,10 +278,41 @@ def test_suffix_dedup(docs, none, width):
     assert found(suffix_dedup.suffix_dedup(none)) == []
 
 
+def test_corpus_order_is_the_order_of_all_suffixes(monkeypatch):
+    rng = random.Random(1)
+    for _ in range(150):
+        texts = [bytes(rng.choice(b"ab") for _ in range(rng.randint(0, 60))) for _ in range(rng.randint(1, 5))]
+        texts += [b"x" * rng.randint(1, 80), texts[0] + texts[-1]][: rng.randint(0, 2)]
+        monkeypatch.setattr(prefix_free, "SPACING", rng.choice([2, 5, 24]))
+        data, offsets = np.frombuffer(b"".join(texts), np.uint8), np.cumsum([0, *map(len, texts)])
+        suffix = lambda i, texts=texts, offsets=offsets: (k := int(np.searchsorted(offsets, i, "right")) - 1, texts[k][i - offsets[k] :])[1]
+        own = [suffix(i) for i in prefix_free.corpus_order(data, offsets)]
+        assert own == sorted(own) and len(own) == data.size
+        width = rng.choice([3, 8, 13])
+        wins = [suffix(i)[:width] if len(suffix(i)) >= width else None for i in range(data.size)]
+        count = collections.Counter(wins)
+        assert prefix_free.repeated_windows(data, offsets, width).tolist() == [w is not None and count[w] > 1 for w in wins]
+
+
 def test_kept_text_is_returned(docs):
     rows, df = docs
-    out = substring_dedup.substring_dedup(df, 20, with_text=True).where("n_removed = 0 and doc_id = 5").collect()
-    assert [bytes(r.kept) for r in out] == [b"One two"]
+    out = substring_dedup.substring_dedup(df, 20, with_text=True).where("n_removed = 0 and doc_id = 3").collect()
+    assert [bytes(r.kept) for r in out] == [b"one"]
+    out = suffix_dedup.suffix_dedup(df, 200, with_text=True).where("n_removed = 0 and doc_id = 3").collect()
+    assert [bytes(r.kept) for r in out] == [b"one"]
+
+
+def test_hashes_tell_apart_what_polynomial_ones_do_not():
+    for size in (1024, 4096):
+        morse = bytes(b"ab"[bin(k).count("1") & 1] for k in range(size))
+        other = morse.translate(bytes.maketrans(b"ab", b"ba"))
+        data, offsets = np.frombuffer(morse + other, np.uint8), np.array([0, size, 2 * size])
+        for lane in (0, 1):
+            assert np.unique(word_hashes(data, offsets, lane=lane)[0]).size == 2
+            symbols = np.frombuffer(morse + other, np.uint8).astype(np.uint64)
+            assert np.unique(window_hashes(symbols, size, lane)[[0, size]]).size == 2
+        starts = packing.same_chunks(data, offsets[:-1], offsets[1:])[1]
+        assert starts[0] != starts[1]
 
 
 ITEM = re.compile(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
@@ -173,14 +321,14 @@ ITEM = re.compile(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 def test_decontamination(spark, docs, none):
     rows, df = docs
     source = next(t for _, t, *_ in rows if t and len(t.split()) == 35)
-    items = [(1, source), (10, "One TWO"), (2, None), (3, ""), (4, " ".join(source.split()[5:20])), (4, "zzz")]
+    items = [(1, source), (10, "One TWO"), (2, None), (3, ""), (4, " ".join(source.split()[5:20])), (4, "zzz"), (None, source[:60])]
     bench = spark.createDataFrame(items, "item_id long, text string")
     wins = collections.defaultdict(set)
     for i, t in items:
         w = ITEM.findall((t or "").encode().translate(LOWER))
         n = min(10, len(w))
         for p in range(len(w) - n + 1 if n else 0):
-            wins[tuple(w[p : p + n])].add(i)
+            wins[tuple(w[p : p + n])].add("null" if i is None else str(i))
     want = []
     for k, t, *_ in rows:
         w, own = ITEM.findall((t or "").encode().translate(LOWER)), set()
@@ -191,7 +339,7 @@ def test_decontamination(spark, docs, none):
                 if key in wins:
                     hit[p : p + n] = [1] * n
                     own |= wins[key]
-        want.append((k, len(w), sum(hit), len(own), hashlib.sha256(",".join(sorted(map(str, own))).encode()).hexdigest(), any(hit)))
+        want.append((k, len(w), sum(hit), len(own), hashlib.sha256(",".join(sorted(own)).encode()).hexdigest(), any(hit)))
     same(decontamination.contamination(df, bench), want)
     assert found(decontamination.contamination(none, bench)) == []
     assert not any(r[5] for r in found(decontamination.contamination(df, bench.where("false"))))
@@ -212,9 +360,15 @@ def test_proximity(spark):
     assert [r.contaminated for r in decontamination.contamination(d, b, 3, slop=1).orderBy("doc_id").collect()] == [True, False]
 
 
-def test_postings(spark):
-    d = spark.createDataFrame([(1, "a b a"), (2, None)], "doc_id long, text string")
-    assert sorted(r.positions for r in decontamination.postings(d).collect()) == [[0, 2], [1]]
+def test_stored_index_holds_postings_and_is_searched_without_the_texts(spark, tmp_path):
+    path = f"{tmp_path}/docs"
+    spark.createDataFrame([(1, "a b a"), (2, None), (3, "b c")], "doc_id long, text string").coalesce(1).write.parquet(path)
+    scratch = decontamination.Scratch(spark, "test")
+    index = decontamination.build_index(spark.read.parquet(path), scratch)
+    assert sorted(r.positions for r in decontamination.postings(index).collect()) == [[0, 2], [1, 3], [4]]
+    plan = decontamination.search(index, spark.createDataFrame([(7, "b")], "item_id long, text string"), scratch)
+    assert [r.n_hit for r in plan.orderBy("doc_id").collect()] == [1, 0, 1]
+    assert path not in plan._jdf.queryExecution().executedPlan().toString()
 
 
 def test_toxicity(spark, none):
@@ -385,16 +539,6 @@ def test_genetic_packing_is_a_partition_and_not_worse_than_best_fit():
     assert len(bins) <= len(packing.best_fit([], list(range(300)), size, 128))
 
 
-def test_null_ids_do_not_break(spark):
-    df = spark.createDataFrame([(None, "a b c d e"), (None, None), (1, "a b c d e")], "doc_id long, text string")
-    assert len(found(ngram_join.jaccard_components(df, 3))) == 3
-    assert len(found(exact_dedup.exact_groups(df))) == 3
-    assert len(found(substring_dedup.substring_dedup(df, 2))) == 3
-    assert len(found(suffix_dedup.suffix_dedup(df, 4))) == 3
-    bench = spark.createDataFrame([(None, "a b"), (1, None)], "item_id long, text string")
-    assert len(found(decontamination.contamination(df, bench))) == 3
-
-
 @pytest.mark.parametrize("name", sorted(registry.ORACLES))
 def test_registered_sql(spark, sf, name):
     con = duckdb.connect()
