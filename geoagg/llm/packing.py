@@ -1,13 +1,14 @@
 """Best-fit packing of token sequences by a grouping genetic algorithm on islands.
 
 Documents become pieces of at most `capacity` tokens. Whole pieces are sequences of
-their own; the rest are dealt by hash into pools of bounded size, one task each. In a
-pool several islands evolve packings: best-fit-decreasing seeds with shuffled ties; a
-crossover injects the best-filled bins of one parent into the other, drops bins that
-hold the same pieces, and best-fits what those displaced, largest first; every epoch
-the islands pass their best packing on in a ring. Bins that stay unfilled give their
-pieces back to be dealt anew, so pools exchange what they could not place, until the
-last round keeps everything.
+their own; the rest are dealt by hash into pools of bounded size. A pool that best fit
+decreasing does not pack into the fewest bins possible is evolved on several islands,
+each of them a row of a shared table and a task of its own: a crossover injects the
+best-filled bins of one parent into the other, drops bins that hold the same pieces, and
+best-fits what those displaced, largest first, after it has tried to fill the bins that
+stay by exchanging pieces; after every epoch the islands' best packings migrate in a
+ring. Bins that stay unfilled give their pieces back to be dealt anew, so pools exchange
+what they could not place, until the last round keeps everything.
 
 Tokens come from the byte-level vocabulary file given as a parameter. A text is cut
 where white space follows something else; distinct chunks of a slice are encoded once.
@@ -22,6 +23,7 @@ ignored.
 from __future__ import annotations
 
 import bisect
+import itertools
 import json
 import random
 import re
@@ -209,6 +211,33 @@ def fitness(bins: list[Bin], size: list[int], capacity: int) -> tuple[int, float
     return -len(bins), sum((sum(size[i] for i in b) / capacity) ** 2 for b in bins)
 
 
+def exchanged(kept: list[Bin], loose: list[int], size: list[int], capacity: int) -> tuple[list[Bin], list[int]]:
+    """Bins with room swap one or two small pieces for a larger loose one that fills them better."""
+    loose = sorted(loose, key=size.__getitem__)
+    sizes = [size[i] for i in loose]
+    out = []
+    for b in kept:
+        room = capacity - sum(size[i] for i in b)
+        best: tuple[int, tuple[int, ...], int] | None = None
+        if room and loose and len(b) <= 16:
+            for count in (1, 2):
+                for some in itertools.combinations(b, count):
+                    gone = sum(size[i] for i in some)
+                    at = bisect.bisect_right(sizes, room + gone) - 1
+                    if at >= 0 and sizes[at] > gone and (best is None or sizes[at] - gone > best[0]):
+                        best = sizes[at] - gone, some, at
+        if best:
+            _, some, at = best
+            b = (*(i for i in b if i not in some), loose.pop(at))
+            sizes.pop(at)
+            for i in some:
+                place = bisect.bisect_left(sizes, size[i])
+                sizes.insert(place, size[i])
+                loose.insert(place, i)
+        out.append(b)
+    return out, loose
+
+
 def crossover(a: list[Bin], b: list[Bin], size: list[int], capacity: int, rng: random.Random) -> list[Bin]:
     """Whole well-filled bins of b go into a; what they displace is best-fitted."""
     full = sorted(b, key=lambda x: -sum(size[i] for i in x))
@@ -226,61 +255,142 @@ def crossover(a: list[Bin], b: list[Bin], size: list[int], capacity: int, rng: r
     for _ in range(max(1, len(kept) // 20)):
         if len(kept) > len(gift):
             loose += kept.pop()
-    return best_fit(kept, loose, size, capacity)
+    return best_fit(*exchanged(kept, loose, size, capacity), size, capacity)
+
+
+def settlers(size: list[int], capacity: int, island: int) -> list[list[Bin]]:
+    """The first people of an island: best fit decreasing, and best fits of a part in chance order first."""
+    rng, every = random.Random(island), list(range(len(size)))
+    people = [best_fit([], every, size, capacity)]
+    for _ in range(POPULATION - 1):
+        rng.shuffle(every)
+        # The best fit of a shuffled part fixes its bins, the rest is fitted around them.
+        some = len(every) // 8
+        people.append(best_fit(best_fit([], every[:some], size, capacity), every[some:], size, capacity))
+    return people
 
 
-def pack(size: list[int], capacity: int, seed: int = 0, epochs: int = EPOCHS) -> list[Bin]:
-    """The best packing that the islands of one pool find."""
-    rng = random.Random(seed)
+def epoch(people: list[list[Bin]], size: list[int], capacity: int, rng: random.Random, crossovers: int = CROSSOVERS) -> list[list[Bin]]:
+    """People after so many crossovers on one island, the best first."""
     least = -(-sum(size) // capacity)
-    start = best_fit([], list(range(len(size))), size, capacity)
-    if len(start) <= least or len(size) < 3:
-        return start
-    islands = []
-    for _ in range(ISLANDS):
-        people = [start]
-        for _ in range(POPULATION - 1):
-            loose = list(range(len(size)))
-            rng.shuffle(loose)
-            half = len(loose) // 8
-            people.append(best_fit(best_fit([], loose[:half], size, capacity), loose[half:], size, capacity))
-        islands.append(people)
     rank = lambda p: fitness(p, size, capacity)
-    for _ in range(epochs):
-        for people in islands:
-            for _ in range(CROSSOVERS):
-                people.sort(key=rank, reverse=True)
-                if len(people[0]) <= least:
-                    return people[0]
-                other = people[rng.randrange(1, len(people))]
-                people[-1] = crossover(*((people[0], other) if rng.random() < 0.5 else (other, people[0])), size, capacity, rng)
-        elites = [max(people, key=rank) for people in islands]
-        for k, people in enumerate(islands):  # the ring
-            people[min(range(len(people)), key=lambda j, p=people: rank(p[j]))] = elites[k - 1]
-    return max((p for people in islands for p in people), key=rank)
-
-
-def _evolve(capacity: int, last: bool) -> Callable:
-    """(uid, sequence, offset) of the pieces of filled bins; sequence null: given back."""
+    people = sorted(people, key=rank, reverse=True)
+    for _ in range(crossovers):
+        if len(people[0]) <= least:
+            break
+        other = people[rng.randrange(1, len(people))]
+        child = crossover(*((people[0], other) if rng.random() < 0.5 else (other, people[0])), size, capacity, rng)
+        people = sorted([*people[:-1], child], key=rank, reverse=True)
+    return people
+
+
+_STATE = "pool long, island int, uids binary, sizes binary, people array<binary>, bins int, fill double, done boolean"
+
+
+def _written(bins: list[Bin], n: int) -> bytes:
+    """The bin of each piece."""
+    out = np.empty(n, np.int32)
+    for k, b in enumerate(bins):
+        out[list(b)] = k
+    return out.tobytes()
+
+
+def _bins(value: bytes) -> list[Bin]:
+    own = np.frombuffer(value, np.int32)
+    order = np.argsort(own, kind="stable")
+    return [tuple(x.tolist()) for x in np.split(order, np.flatnonzero(np.diff(own[order])) + 1)]
+
+
+def _row(pool: int, island: int, uids: bytes, size: list[int], people: list[list[Bin]], capacity: int, last: bool) -> pa.RecordBatch:
+    bins, fill = fitness(people[0], size, capacity)
+    done = last or -bins <= -(-sum(size) // capacity)
+    values = [pool, island, uids, np.array(size, np.int32).tobytes(), [_written(p, len(size)) for p in people], -bins, fill, done]
+    kinds = [pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.list_(pa.binary()), pa.int32(), pa.float64(), pa.bool_()]
+    return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(values, kinds, strict=True)], ["pool", "island", "uids", "sizes", "people", "bins", "fill", "done"])
+
+
+def _settle(capacity: int, islands: int) -> Callable:
+    """A row for each island of a pool; one where best fit already reaches the fewest bins possible."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for group in runs(batches, "pool"):
-            uid, size = group.column("uid").to_pylist(), group.column("length").to_pylist()
-            bins = pack(size, capacity, seed=len(uid), epochs=EPOCHS)
-            out: list[list] = [[], [], [], []]
-            for b in bins:
-                total = sum(size[i] for i in b)
-                keep = last or total >= capacity - 1
-                name, at = min(uid[i] for i in b), 0
-                for i in b:
-                    for column, value in zip(out, (uid[i], size[i], name if keep else None, at if keep else None), strict=True):
-                        column.append(value)
-                    at += size[i]
-            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out], ["uid", "length", "sequence_id", "offset"])
+            pool, uids, size = group.column("pool")[0].as_py(), group.column("uid").to_numpy().tobytes(), group.column("length").to_pylist()
+            best = best_fit([], list(range(len(size))), size, capacity)
+            if len(best) <= -(-sum(size) // capacity) or len(size) < 3:
+                yield _row(pool, 0, uids, size, [best], capacity, True)
+            else:
+                for island in range(islands):
+                    yield _row(pool, island, uids, size, settlers(size, capacity, island), capacity, False)
+
+    return run
+
+
+def _evolve(capacity: int, turn: int, last: bool) -> Callable:
+    """Islands after one more epoch; the elite of the neighbour island takes the place of the least fit."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for r in batch.to_pylist():
+                size, people = np.frombuffer(r["sizes"], np.int32).tolist(), [_bins(p) for p in r["people"]]
+                if r["guest"] is not None:
+                    people = [*people[:-1], _bins(r["guest"])]
+                rng = random.Random(r["pool"] * 1_000_003 + r["island"] * 1_009 + turn)
+                yield _row(r["pool"], r["island"], r["uids"], size, epoch(people, size, capacity, rng), capacity, last)
+
+    return run
+
+
+def _placed(capacity: int, last: bool) -> Callable:
+    """(uid, length, sequence, offset) of the pieces of filled bins; sequence null: given back."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for r in batch.to_pylist():
+                uid, size = np.frombuffer(r["uids"], np.int64), np.frombuffer(r["sizes"], np.int32).astype(np.int64)
+                own = np.frombuffer(r["best"], np.int32)
+                order = np.argsort(own, kind="stable")
+                bins, length = own[order], size[order]
+                first = np.concatenate([[True], bins[1:] != bins[:-1]])
+                at = np.cumsum(length) - length
+                offset = at - at[first][np.cumsum(first) - 1]
+                keep = last | (np.bincount(bins, length)[bins] >= capacity - 1)
+                name = np.minimum.reduceat(uid[order], np.flatnonzero(first))[np.cumsum(first) - 1]
+                yield pa.RecordBatch.from_arrays([pa.array(uid[order]), pa.array(length), pa.array(name, mask=~keep), pa.array(offset, mask=~keep)], ["uid", "length", "sequence_id", "offset"])
 
     return run
 
 
+def evolved(dealt: DataFrame, capacity: int, scratch: Scratch, name: str, islands: int = ISLANDS, epochs: int = EPOCHS) -> DataFrame:
+    """(uids, sizes, best) of each pool of (pool, uid, length): the best packing that its islands find.
+
+    Islands are rows of a table, so that each evolves in a task of its own; after every
+    epoch the table is written and the elite of each island migrates to the next one.
+    """
+    parts = int(dealt.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    pools = dealt.repartition(parts, "pool").sortWithinPartitions("pool", "uid")
+    state = scratch.keep(pools.mapInArrow(_settle(capacity, islands), _STATE), f"{name}-0")
+    best = [state.where("done")]
+    state = state.where("not done")
+    for turn in range(epochs):
+        if state.isEmpty():
+            break
+        guest = F.lit(None).cast("binary")
+        if turn:
+            moved = state.select("pool", F.pmod(F.col("island") + 1, F.lit(islands)).alias("island"), F.col("people")[0].alias("guest"))
+            state = state.join(moved, ["pool", "island"])
+        else:
+            state = state.withColumn("guest", guest)
+        state = scratch.keep(state.repartition(parts, "pool", "island").mapInArrow(_evolve(capacity, turn, turn == epochs - 1), _STATE), f"{name}-{turn + 1}")
+        best.append(state.where("done"))
+        # A pool is settled as soon as one of its islands is.
+        state = state.join(state.where("done").select("pool").distinct(), "pool", "left_anti")
+    every = best[0]
+    for more in best[1:]:
+        every = every.union(more)
+    chosen = F.max(F.struct((-F.col("bins")).alias("few"), "fill", "island", F.col("people")[0].alias("best"), "uids", "sizes")).alias("x")
+    return every.groupBy("pool").agg(chosen).select("x.uids", "x.sizes", "x.best")
+
+
 def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 1024, key: str = "doc_id", text: str = "text", pool: int = POOL, rounds: int = ROUNDS, added: bool = False) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset of every piece; added: as in encode()."""
     spark = docs.sparkSession
@@ -295,9 +405,8 @@ def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 1024, key: s
         last = turn == rounds - 1
         pools = max(1, -(-open_.count() // pool))
         dealt = open_.withColumn("pool", F.pmod(F.xxhash64("uid", F.lit(turn)), F.lit(pools)).cast("long"))
-        parts = min(pools, int(spark.conf.get("spark.sql.shuffle.partitions")))
-        dealt = dealt.repartition(parts, "pool").sortWithinPartitions("pool", "uid")
-        found = scratch.keep(dealt.mapInArrow(_evolve(capacity, last or pools == 1), "uid long, length long, sequence_id long, offset long"), f"round-{turn}")
+        best = evolved(dealt, capacity, scratch, f"islands-{turn}")
+        found = scratch.keep(best.mapInArrow(_placed(capacity, last or pools == 1), "uid long, length long, sequence_id long, offset long"), f"round-{turn}")
         placed = placed.union(found.where("sequence_id is not null").select("uid", "sequence_id", "offset"))
         if pools == 1:
             break
