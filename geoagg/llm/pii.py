@@ -1,12 +1,15 @@
 """Personal data: fixed patterns plus spans found by weak supervision.
 
 Four base patterns are always reported. Beside them, every token with a digit, "@" or
-"=" is a candidate (what follows its first "=", with any padding), and so is the token
-after a secret word that ends in ":" or "="; on these labelers vote (patterns, gazetteers of words before it,
-context, shape). Votes and shapes of all documents are counted as a histogram, whose
-size depends on the labelers only; expectation-maximisation on it estimates how often
-each labeler is right, and the resulting posteriors train a logistic span classifier
-over shapes. Both tables fit in a few kilobytes and are broadcast for the second pass.
+"=" is a candidate (what follows its first "=", with any padding; inside quotes, what
+they enclose), and so is the token after a secret word that ends in ":" or "="; on
+these labelers vote: base patterns, a checksum, gazetteers of words before it, context,
+look and length. Votes and features of all documents are counted as a histogram, whose
+size depends on their number only. Expectation-maximisation on it estimates how often
+each labeler is right. Which class is personal is not left to chance: what the base
+patterns cover is known to be, and every labeler starts out better than a coin. The
+posteriors train a logistic span classifier over features of the token and its context;
+its table (128 kB) is broadcast for the second pass.
 
 All scans are linear in the text: runs are found once and never retried from inside.
 
@@ -46,12 +49,17 @@ SECRET_WORDS = ("password", "passwd", "pwd", "token", "secret", "key", "auth", "
 PERSON_WORDS = ("mail", "phone", "tel", "call", "contact", "card", "account", "iban", "ssn", "passport", "born", "user")
 #: Texts without these have no candidates.
 MAYBE = re.compile(r"[0-9@=:]")
-PLAIN_WORDS = ("version", "license", "section", "page", "chapter", "figure", "year", "copyright", "no.", "vol")
+PLAIN_WORDS = ("version", "license", "section", "page", "chapter", "figure", "year", "copyright", "no.", "vol", "order", "item")
 EDGE = "\"'`,.;:!?()[]{}<>"
+QUOTES = "\"'`"
+#: A run of one sign after a value is no part of it.
+TRAIL = re.compile(r"([^\w\s])\1{2,}$")
 NOT_NAME = re.compile(r"[^a-z0-9_-]")
-FEATURES = 7
+VERSION = re.compile(r"[vV]?[0-9]+(?:\.[0-9]+){0,2}|[0-9]{1,2}[-/.][0-9]{1,2}[-/.][0-9]{2,4}|[0-9]{4}-[0-9]{2}-[0-9]{2}")
+HEX = frozenset("0123456789abcdefABCDEF")
+FEATURES = 14
 SHAPES = 1 << FEATURES
-LABELERS = 6
+LABELERS = 7
 
 
 def emails(text: str) -> list[tuple[int, int]]:
@@ -98,48 +106,75 @@ def announces(word: str) -> bool:
     return any(w in name for w in SECRET_WORDS)
 
 
+def value_in(word: str) -> tuple[int, int]:
+    """Where in a token its value stands: after the first "=", within quotes, without signs around it."""
+    cut = 0
+    if "=" in word and not PADDED.fullmatch(word.strip(EDGE)):
+        cut = word.index("=")
+        cut += len(word[cut:]) - len(word[cut:].lstrip("="))
+    rest = word[cut:]
+    start = len(rest) - len(rest.lstrip(EDGE))
+    opened = rest[start - 1] if start else ""
+    end = rest.find(opened, start) if opened and opened in QUOTES else -1
+    if end < 0:
+        end = len(rest)
+        trail = TRAIL.search(rest, start)
+        if trail:
+            end = trail.start()
+        end = max(start, len(rest[:end].rstrip(EDGE)))
+    return cut + start, cut + end
+
+
 def candidates(text: str, base: list[tuple[int, int, int]]) -> Iterator[tuple[int, int, int, int, int]]:
-    """(start, end, votes, shape, kind number) of each token that may be personal data.
+    """(start, end, votes, features, kind number) of each token that may be personal data.
 
-    votes: two bits a labeler (1 for, 2 against, 0 abstains); shape: binary features.
+    votes: two bits a labeler (1 for, 2 against, 0 abstains); features: bits.
     """
     if not MAYBE.search(text):
         return
-    k, labelled = 0, False
+    k, told, labelled = 0, -1, False
     for m in TOKEN.finditer(text):
         word, after = m.group(), labelled
-        labelled = word[-1] in ":=" and announces(word)
+        # A name and its "=" or ":" can also stand apart.
+        labelled = word[-1] in ":=" and (announces(word) or (len(word) == 1 and announces(text[max(0, m.start() - 24) : m.start()].rstrip())))
         if not after and not ANCHOR.search(word):
             continue
-        cut = 0
-        if "=" in word and not PADDED.fullmatch(word.strip(EDGE)):
-            cut = word.index("=")
-            cut += len(word[cut:]) - len(word[cut:].lstrip("="))
-        value = word[cut:].strip(EDGE)
-        if not value:
+        low, high = value_in(word)
+        if low >= high:
             continue
-        digits = len(DIGIT.findall(value))
-        start = m.start() + cut + len(word[cut:]) - len(word[cut:].lstrip(EDGE))
-        end = start + len(value)
+        start, end = m.start() + low, m.start() + high
         while k < len(base) and base[k][2] <= start:
             k += 1
         in_base = k < len(base) and base[k][0] < end
+        if in_base:  # one candidate a base span, whatever tokens it has
+            if k == told:
+                continue
+            told, start, end = k, base[k][0], base[k][2]
+        value = text[start:end]
+        digits = len(DIGIT.findall(value))
         before = (text[max(0, start - 24) : start]).lower()
         assigned = after or "=" in before[-3:]
         secret = any(w in before for w in SECRET_WORDS)
+        person = any(w in before for w in PERSON_WORDS)
+        plain = any(w in before for w in PLAIN_WORDS)
         letters = sum(c.isalpha() for c in value)
-        hexa = len(value) >= 12 and letters > 0 and all(c in "0123456789abcdefABCDEF" for c in value)
+        hexa = len(value) >= 12 and letters > 0 and digits > 0 and HEX.issuperset(value)
+        number = digits >= 14 and digits == len(value)
+        valid = number and digits <= 19 and luhn(value)
+        version = VERSION.fullmatch(value) is not None and len(value) < 12
+        mail = "@" in value[1:]
         votes = [
             1 if in_base else 0,
-            1 if secret else 0,
-            1 if any(w in before for w in PERSON_WORDS) else 2 if any(w in before for w in PLAIN_WORDS) else 0,
-            1 if hexa or "@" in value else 2 if digits < 6 and not letters else 0,
-            1 if assigned else 0,
-            1 if digits >= 9 else 2 if len(value) < 7 else 0,
+            1 if valid else 2 if number else 0,
+            1 if secret and assigned else 0,
+            1 if person else 2 if plain else 0,
+            1 if hexa or mail else 2 if version or (digits < 6 and not letters) else 0,
+            1 if assigned and len(value) >= 6 else 0,
+            2 if len(value) < 6 else 0,
         ]
         code = sum(v << 2 * j for j, v in enumerate(votes))
-        shape = int(digits >= 9) | int(letters > 0) << 1 | int(hexa) << 2 | int(secret) << 3 | int("@" in value) << 4 | int(len(value) >= 12) << 5 | int(assigned) << 6
-        yield start, end, code, shape, 4 if assigned or secret or hexa else 5
+        bits = (value.count(".") == 3 and digits + 3 == len(value), digits >= 9, letters > 0, hexa, secret, mail, len(value) >= 12, assigned, person, plain, version, number and not valid, valid, len(value) < 6)
+        yield start, end, code, sum(bool(x) << j for j, x in enumerate(bits)), 4 if assigned or secret or hexa else 5
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -157,18 +192,28 @@ def shape_rows(shapes: np.ndarray) -> np.ndarray:
 
 
 def reliabilities(votes: np.ndarray, n: np.ndarray, rounds: int = 50) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """By expectation-maximisation: posterior of each row, P(vote | class) by labeler, and the class shares."""
+    """By expectation-maximisation: posterior of each row, P(vote | class) by labeler, and the class shares.
+
+    The first labeler's votes for are right by definition. The others have a prior in
+    which votes for are nine times as frequent in the class as outside of it.
+    """
     each = (votes[:, None] >> 2 * np.arange(LABELERS)) & 3
+    sure = each[:, 0] == 1
+    strength = max(2.0, 0.02 * n.sum())
+    prior = strength * np.array([[0.85, 0.03, 0.12], [0.7, 0.27, 0.03]])  # (outside, inside) x (abstains, for, against)
     # A start from the majority: votes for count for, votes against against.
-    posterior = np.clip(0.5 + 0.2 * ((each == 1).sum(1) - (each == 2).sum(1)), 0.05, 0.95)
+    posterior = np.clip(0.3 + 0.3 * ((each == 1).sum(1) - (each == 2).sum(1)), 0.02, 0.98)
     for _ in range(rounds):
+        posterior = np.where(sure, 0.999, posterior)
         weight = np.stack([n * (1 - posterior), n * posterior])
-        share = (weight.sum(1) + 1) / (n.sum() + 2)
-        chance = np.stack([[[(w * (each[:, j] == v)).sum() for v in range(3)] for j in range(LABELERS)] for w in weight]) + 0.1
+        # What the base patterns cover is settled; the share is that of the other rows.
+        share = (weight[:, ~sure].sum(1) + 1) / (n[~sure].sum() + 2)
+        chance = np.stack([[[(w * (each[:, j] == v)).sum() for v in range(3)] for j in range(LABELERS)] for w in weight]) + prior[:, None, :]
         chance /= chance.sum(2, keepdims=True)
-        log = np.log(share)[:, None] + sum(np.log(chance[:, j])[:, each[:, j]] for j in range(LABELERS))
+        # The first labeler knows the base kinds only; that it abstains says nothing.
+        log = np.log(share)[:, None] + sum(np.log(chance[:, j])[:, each[:, j]] for j in range(1, LABELERS))
         posterior = 1 / (1 + np.exp(np.clip(log[0] - log[1], -50, 50)))
-    return posterior, chance, share
+    return np.where(sure, 0.999, posterior), chance, share
 
 
 def span_classifier(votes: np.ndarray, shapes: np.ndarray, n: np.ndarray) -> np.ndarray:
@@ -177,7 +222,7 @@ def span_classifier(votes: np.ndarray, shapes: np.ndarray, n: np.ndarray) -> np.
         return np.zeros(SHAPES)
     posterior, _, _ = reliabilities(votes, n)
     x, weight, beta = shape_rows(shapes), n / n.sum(), np.zeros(FEATURES + 1)
-    for _ in range(30):  # Newton steps with a small ridge
+    for _ in range(40):  # Newton steps with a small ridge
         p = 1 / (1 + np.exp(-np.clip(x @ beta, -30, 30)))
         gradient = x.T @ (weight * (posterior - p)) - 1e-4 * beta
         hessian = (x * (weight * p * (1 - p))[:, None]).T @ x + 1e-4 * np.eye(FEATURES + 1)
@@ -230,3 +275,8 @@ def personal_data(docs: DataFrame, model: np.ndarray | None = None, key: str = "
 
 def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return personal_data(table(spark, sf_dir, "documents"))
+
+
+def base_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op9_pii without the spans that only the method finds, which SQL can express."""
+    return op9_pii(spark, sf_dir).drop("spans")
