@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from geoagg.llm import decontamination, exact_dedup, html_extraction, ngram_join, packing, pii, substring_dedup, suffix_dedup, toxicity, url_filters
+from geoagg.llm import decontamination, exact_dedup, html_extraction, ngram_join, packing, pii, statements, substring_dedup, suffix_dedup, toxicity, url_filters
 
 QUERIES = {
     "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
@@ -15,6 +15,15 @@ QUERIES = {
     "op8_suffix_array_dedup": suffix_dedup.op8_suffix_array_dedup,
     "op9_pii": pii.op9_pii,
     "op10_best_fit_packing": packing.op10_best_fit_packing,
+    "pii_base_columns": pii.base_columns,
 }
 
-ORACLES = {"op2_exact_dedup": exact_dedup.ORACLE, "op5_url_filters": url_filters.ORACLE}
+ORACLES = {
+    "op1_ngram_jaccard_join": statements.NGRAM_JOIN,
+    "op2_exact_dedup": exact_dedup.ORACLE,
+    "op3_substring_dedup": statements.SUBSTRING_DEDUP,
+    "op5_url_filters": url_filters.ORACLE,
+    "op6_benchmark_decontamination": statements.DECONTAMINATION,
+    "op8_suffix_array_dedup": statements.SUFFIX_DEDUP,
+    "pii_base_columns": statements.PII_BASE,
+}

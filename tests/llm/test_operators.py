@@ -479,17 +479,47 @@ def test_pii_secrets_with_few_digits_and_padding(spark):
     assert {out[k] for k in range(30, len(plain))} == {""}
 
 
+def test_pii_added_spans_against_planted_ones(spark):
+    """Precision and recall of the spans beyond the base patterns, and classes on the right side."""
+    rng = random.Random(6)
+    text = lambda n, signs: "".join(rng.choice(signs) for _ in range(n))
+    hexa, digit, alnum = "0123456789abcdef", "0123456789", "ABCDEFGHJKLMNPQRSTUVWXYZabcdefghjkmnpqrstuvwxyz23456789"
+    planted = [lambda: ('token = "', text(40, hexa) + "a1", '"###'), lambda: ("password=", text(12, alnum) + "7", ""), lambda: ("api_key: ", text(24, alnum) + "9", ","), lambda: ("secret='", text(32, hexa) + "b2", "'"), lambda: ("auth=", text(21, alnum) + "4Q==", ".")]
+    decoys = [lambda: f"version {rng.randint(1, 9)}.{rng.randint(0, 9)}", lambda: f"in {rng.randint(1900, 2030)}", lambda: f"order {next(x for x in iter(lambda: text(16, digit), '') if not pii.luhn(x))}", lambda: f"page {rng.randint(1, 400)}", lambda: f"width={rng.randint(1, 99)}", lambda: "CC BY-NC 4.0.", lambda: f"{rng.randint(2, 99)} of them"]
+    base = [lambda: f"{text(6, 'abcdef')}@mail.example.org", lambda: ".".join(str(rng.randint(1, 255)) for _ in range(4)), lambda: "4242424242424242", lambda: "+1 (555) 123-4567"]
+    rows, want = [], set()
+    for k in range(900):
+        parts, kind = [" ".join(rng.choice(["the", "river", "Été", "runs"]) for _ in range(5))], k % 3
+        if kind == 0:
+            before, value, after = rng.choice(planted)()
+            at = len(parts[0]) + 1 + len(before)
+            want.add((k, at, at + len(value)))
+            parts.append(before + value + after)
+        else:
+            parts.append(rng.choice(decoys if kind == 1 else base)())
+        rows.append((k, " ".join([*parts, "and so on"])))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = set()
+    for r in pii.personal_data(df).collect():
+        known = {(s, e) for s, _, e in pii.base_spans(rows[r.doc_id][1])}
+        got |= {(r.doc_id, *map(int, x.split(":")[1:])) for x in r.spans.split(",") if x and tuple(map(int, x.split(":")[1:])) not in known}
+    assert len(got & want) >= 0.95 * len(want), sorted(want - got)[:5]
+    assert len(got & want) >= 0.95 * len(got), sorted(got - want)[:5]
+    likely = pii.fit(df)
+    of = lambda t: likely[next(iter(pii.candidates(t, pii.base_spans(t))))[3]]
+    assert min(of("at bob@mail.example.org"), of("at 4242424242424242"), of("at 4.77.81.92")) > 0.5 > max(of("version 4.0"), of("order 9807915762804490"))
+
+
 def test_packing(spark, docs, none):
     from geoagg import _tokenizer_assets
     from tokenizers import Tokenizer
 
     path = str(_tokenizer_assets.path("byte_bpe_50k.json"))
     coder = Tokenizer.from_file(path)
-    coder.encode_special_tokens = True
     rows, df = docs
     extra = [(900, "a\u00a0 b\n\n c 's \u2003x <|endoftext|>", "", 0, "", 0), (None, "null id", "", 0, "", 0)]
     df = df.union(spark.createDataFrame(extra, SCHEMA))
-    got = packing.pack_documents(df, path, 64, pool=16).collect()
+    got = packing.pack_documents(df, path, 64, pool=16, added=True).collect()
     want = collections.Counter()
     for k, t, *_ in [*rows, *extra]:
         ids = [*coder.encode(t or "", add_special_tokens=False).ids, packing.END]
@@ -530,19 +560,41 @@ def test_packing_query_has_the_ids_of_the_unmodified_tokenizer(spark, tmp_path):
     same(packed.select("doc_id", "length", "ids_crc32"), want)
 
 
-def test_genetic_packing_is_a_partition_and_not_worse_than_best_fit():
-    rng = random.Random(4)
-    size = [rng.randint(1, 100) for _ in range(300)]
-    bins = packing.pack(size, 128)
-    assert sorted(i for b in bins for i in b) == list(range(300))
-    assert all(sum(size[i] for i in b) <= 128 for b in bins)
-    assert len(bins) <= len(packing.best_fit([], list(range(300)), size, 128))
+def triplets(bins, capacity, seed):
+    """Pieces of which each bin takes exactly three; best fit decreasing can not find them."""
+    rng, out = random.Random(seed), []
+    for _ in range(bins):
+        x = rng.randint(capacity * 38 // 100, capacity * 49 // 100)
+        y = rng.randint((capacity - x) // 2 - capacity // 20, (capacity - x) // 2)
+        out += [x, y, capacity - x - y]
+    return out
+
+
+def test_islands_beat_their_best_fit_seed_and_share_their_elites(spark):
+    capacity = 1000
+    rows, seeds = [], {}
+    for pool in range(3):
+        size = triplets(30, capacity, pool)
+        seeds[pool] = len(packing.best_fit([], list(range(len(size))), size, capacity))
+        rows += [(pool, pool * 1000 + k, x) for k, x in enumerate(size)]
+    dealt = spark.createDataFrame(rows, "pool long, uid long, length long")
+    # fmt: off
+    most = {n: packing.evolved(dealt, capacity, packing.Scratch(spark, "islands"), "x", islands=4, epochs=n).mapInArrow(packing._placed(capacity, True), "uid long, length long, sequence_id long, offset long").collect() for n in (1, 6)}
+    # fmt: on
+    count = {n: [len({r.sequence_id for r in found_ if r.uid // 1000 == pool}) for pool in range(3)] for n, found_ in most.items()}
+    assert all(n <= seeds[pool] for pool, n in enumerate(count[1]))
+    assert sum(count[6]) < sum(seeds.values()) and sum(count[6]) <= sum(count[1])
+    assert sorted(r.uid for r in most[6]) == sorted(u for _, u, _ in rows)
+    bins = collections.defaultdict(int)
+    for r in most[6]:
+        bins[r.sequence_id] += r.length
+    assert max(bins.values()) <= capacity
 
 
 @pytest.mark.parametrize("name", sorted(registry.ORACLES))
 def test_registered_sql(spark, sf, name):
     con = duckdb.connect()
-    for t in ("documents", "pages"):
+    for t in ("documents", "pages", "benchmark"):
         con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
     df = registry.QUERIES[name](spark, sf)
     want = con.sql(registry.ORACLES[name])
