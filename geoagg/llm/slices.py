@@ -1,6 +1,6 @@
 """Questions of stored document slices to owners of key ranges, and their answers.
 
-Texts are stored once as slices (runs of rows, a few megabytes each) in a table bucketed
+Texts are stored once as slices (runs of rows, about a megabyte each) in a table bucketed
 by slice number. In a round every slice sends sorted keys to the owners of their ranges,
 one packed row an owner; the owner sees the keys of all slices and answers in the order
 of the keys, so an answer needs neither keys nor places, often one bit a key. Answers
@@ -26,8 +26,10 @@ from geoagg.llm.common import Scratch, id_text, runs
 from geoagg.llm.text import U, row_slices
 
 #: Bytes of text in one slice (one document at least).
-SLICE = 4 << 20
+SLICE = 1 << 20
 RANGES_PER_PARTITION = 2
+#: Bytes that a task holds of the table of slices before it writes them.
+ROW_GROUP = 16 << 20
 _SLICES = "slice long, ids array<long>, offsets binary, data binary"
 _CODEC = pa.Codec("zstd", 1)
 
@@ -137,7 +139,7 @@ def stored(docs: DataFrame, scratch: Scratch, parts: int) -> DataFrame:
     """The slices as a bucketed table in the scratch folder; no name of it stays in the catalog."""
     spark, name = docs.sparkSession, f"geoagg_{uuid.uuid4().hex}"
     rows = docs.mapInArrow(_cut, _SLICES).withColumn("slice", F.monotonically_increasing_id())
-    rows.write.format("parquet").option("compression", "zstd").option("path", f"{scratch.base}/slices").bucketBy(parts, "slice").saveAsTable(name)
+    rows.write.format("parquet").option("compression", "zstd").option("parquet.block.size", ROW_GROUP).option("path", f"{scratch.base}/slices").bucketBy(parts, "slice").saveAsTable(name)
     out = spark.table(name)
     out.schema  # noqa: B018 - resolved while the name is known
     spark.sql(f"DROP TABLE {name}")

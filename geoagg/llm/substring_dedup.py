@@ -6,7 +6,7 @@ length is a candidate only where its first and its last half are repeated, and o
 candidates are asked about at that length, and so on until the full width is reached or
 no candidate survives. Lengths below the width are compared by 32-bit fingerprints
 within key ranges, because a false candidate is found out at the next length; the full
-width by 128 bits, with the first place of each content.
+width by 128 bits (of 64-bit hashes of the words), with the first place of each content.
 
 A slice of documents sends each key once a length, or twice where it has it more than
 once (see slices.py).
@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from geoagg.llm.common import Scratch, table
 from geoagg.llm.slices import Question, Slice, by_range, packed, run_rounds, unpacked
-from geoagg.llm.text import U, window_hashes, word_hashes, words
+from geoagg.llm.text import U, span_hashes, window_hashes, word_hashes, words
 
 
 def covered(size: int, start: np.ndarray, width: int) -> np.ndarray:
@@ -83,13 +83,11 @@ class Levels(Question):
     def last(self, part: Slice, values: np.ndarray, before: np.ndarray, ranges: int) -> tuple[np.ndarray, ...]:
         """Candidates of full width (places, number of the content), and of each content the key, second hash, first (known, id, start)."""
         at = self.repeated(part, values, before, len(self.lengths) - 1, ranges)
-        second, second_before = word_hashes(part.data, part.offsets, lane=1)
-        assert second_before[-1] == before[-1]  # noqa: S101
         doc = np.searchsorted(before, at, "right") - 1
         known = part.ids.is_valid().to_numpy(zero_copy_only=False)[doc].astype(np.uint8)
         ids = part.ids.fill_null(0).to_numpy()[doc]
         start = (at - before[doc]).astype(np.int32)
-        key, other = (window_hashes(v, self.lengths[-1], lane)[at] for lane, v in enumerate((values, second)))
+        key, other = (window_hashes(values, self.lengths[-1], lane)[at] for lane in (0, 1))
         order = np.lexsort((start, ids, known, other, key))
         k, o = key[order], other[order]
         first = np.concatenate([[True], (k[1:] != k[:-1]) | (o[1:] != o[:-1])]) if k.size else np.zeros(0, bool)
@@ -140,7 +138,7 @@ class Levels(Question):
     def result(self, part: Slice, ranges: int) -> pa.RecordBatch:
         begins, ends, before = words(part.data, part.offsets)
         hit = np.zeros(begins.size, bool)
-        values, _ = word_hashes(part.data, part.offsets)
+        values = span_hashes(part.data, begins, ends)
         if begins.size:
             at, content, key, _, lead_known, lead_id, lead_start, known, ids, start = self.last(part, values, before, ranges)
             late = self.bits(key, part.answers.get(len(self.lengths) - 1, {}), ranges)[content]

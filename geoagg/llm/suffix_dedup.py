@@ -35,6 +35,8 @@ from geoagg.llm.slices import Question, Slice, by_range, packed, run_rounds, unp
 from geoagg.llm.substring_dedup import covered
 from geoagg.llm.text import U, mix, sliding_min, span_hashes
 
+#: Bytes that are ordered at once, unless one trigger has more.
+ORDERED_BYTES = 512 << 10
 _BASE = 0x9E3779B97F4A7C15
 _INVERSE = pow(_BASE, -1, 1 << 64)
 _POWERS = [np.ones(1, U), np.ones(1, U)]
@@ -124,8 +126,9 @@ class Order(Question):
             own = p.sample[a:b][wanted[a:b]]
             if own.size:
                 size = (p.windows[own] - 1 + self.width).astype(np.int64)
+                v = p.trigger[a:b][wanted[a:b]]
                 places = np.repeat(p.start[own] - (np.cumsum(size) - size), size) + np.arange(size.sum())
-                yield owner, own.size.to_bytes(8, "little") + size.tobytes() + packed(part.data[places])
+                yield owner, own.size.to_bytes(8, "little") + size.tobytes() + v.tobytes() + packed(part.data[places])
 
     def answer(self, turn: int, keys: list[bytes]) -> list[bytes | None]:
         if not turn:
@@ -142,18 +145,40 @@ class Order(Question):
             word = np.zeros(v.size, np.uint8)
             word[order] = whole[of].astype(np.uint8) | ((mixed[own] & content).astype(np.uint8) << 1)
             return [packed(word[s:e]) if word[s:e].any() else None for s, e in zip(edge, edge[1:], strict=False)]
-        sizes, pieces = [], []
+        sizes, triggers, pieces = [], [], []
         for k in keys:
             n = int.from_bytes(k[:8], "little")
             sizes.append(np.frombuffer(k[8 : 8 + 8 * n], np.int64))
-            pieces.append(unpacked(k[8 + 8 * n :], np.uint8)[0])
-        data, size = np.concatenate(pieces), np.concatenate(sizes)
-        again = repeated_windows(data, np.concatenate([[0], np.cumsum(size)]), self.width)
-        # One bit a window: the places of each phrase but for the last of its bytes.
-        end = np.repeat(np.cumsum(size), size)
-        window = end - np.arange(data.size) >= self.width
+            triggers.append(np.frombuffer(k[8 + 8 * n : 8 + 16 * n], U))
+            pieces.append(unpacked(k[8 + 16 * n :], np.uint8)[0])
         edge = np.cumsum([0, *(p.size for p in pieces)])
-        return [np.packbits(again[s:e][window[s:e]]).tobytes() if again[s:e].any() else None for s, e in zip(edge, edge[1:], strict=False)]
+        data, size, trigger = np.concatenate(pieces), np.concatenate(sizes), np.concatenate(triggers)
+        pieces.clear()
+        again = self.ordered(data, size, trigger)
+        # One bit a window: the places of each phrase but for the last of its bytes.
+        out = []
+        for s, e, own in zip(edge, edge[1:], sizes, strict=False):
+            window = np.repeat(np.cumsum(own), own) - np.arange(e - s) >= self.width
+            out.append(np.packbits(again[s:e][window]).tobytes() if again[s:e].any() else None)
+        return out
+
+    def ordered(self, data: np.ndarray, size: np.ndarray, trigger: np.ndarray) -> np.ndarray:
+        """Whether the window at each place is repeated. Equal windows have one trigger, so some triggers at a time are ordered."""
+        out = np.zeros(data.size, bool)
+        start = np.cumsum(size) - size
+        order = np.argsort(trigger, kind="stable")
+        ends = np.flatnonzero(np.append(trigger[order][1:] != trigger[order][:-1], True)) + 1
+        total = np.cumsum(size[order])
+        low = 0
+        while low < order.size:
+            reach = np.searchsorted(total[ends - 1], (total[low - 1] if low else 0) + ORDERED_BYTES, "right") - 1
+            high = int(ends[max(reach, np.searchsorted(ends, low, "right"))])
+            own = order[low:high]
+            n = size[own]
+            places = np.repeat(start[own] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            out[places] = repeated_windows(data[places], np.concatenate([[0], np.cumsum(n)]), self.width)
+            low = high
+        return out
 
     def repeats(self, part: Slice, ranges: int) -> np.ndarray:
         """Starts of the slice's repeated windows."""
