@@ -49,6 +49,8 @@ COARSE, FINE, LEAF = 8, 64, 32
 #: comes back from it is one bit a cell.
 CELL_BITS, ROW_BITS = 20, 12
 SEEDS = 5
+#: Points left for the second comparison (24 bytes each) up to which they are broadcast to the texts.
+BROADCAST_POINTS = 100_000
 SALT = U(0xA0761D6478BD642F)
 
 
@@ -363,9 +365,10 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     clusters = scratch.keep(components(seen.where("kind = 1").select("a", "b"), scratch, "cluster"), "clusters")
     points = scratch.keep(classes.where("n > 0").join(clusters, F.col("rep") == F.col("id")).select("id", F.col("component").alias("cluster"), "n", "g"), "points")
 
-    def verified(groups: DataFrame, name: str) -> DataFrame:
+    def verified(groups: DataFrame, name: str, few: bool = False) -> DataFrame:
         texts = read.withColumnRenamed("row", "id")
-        work = groups.join(texts.hint("merge"), "id").select("group", "id", "label", "text").repartition(parts, "group").sortWithinPartitions("group", "id")
+        met = texts.join(F.broadcast(groups), "id") if few else groups.join(texts.hint("merge"), "id")
+        work = met.select("group", "id", "label", "text").repartition(parts, "group").sortWithinPartitions("group", "id")
         out = scratch.keep(work.mapInArrow(_verify(n, rule), "a long, b long"), name)
         scratch.release()
         return out
@@ -394,7 +397,9 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
         marked = label.join(scratch.keep(largest, "main"), "cluster").withColumn("open", F.col("label") != F.col("main")).drop("main")
         again = leaves(marked, scratch, "marked", leaf_points, leaf_tokens)
         sides = node_pairs(again, rule, scratch, "marked")
-        second = verified(again.join(sides, ["open", *LEAF_KEY]).select("group", "id", "label"), "links-pairs")
+        rest = scratch.keep(again.join(sides, ["open", *LEAF_KEY]).select("group", "id", "label"), "rest")
+        # Usually few points are left; then no text is moved but theirs.
+        second = verified(rest, "links-pairs", rest.count() <= BROADCAST_POINTS)
         found = first.union(second)
     joined = scratch.keep(components(found, scratch, "joined"), "components")
     of = classes.join(joined, F.col("rep") == F.col("id"), "left").select("n", "d1", "d2", F.coalesce("component", "rep").alias("component"))
