@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from geoagg.functions.scores import outlier_degree, ratio
+from geoagg.plans.planner import beside
 
 THRESHOLD = 100.0
 
@@ -15,7 +16,8 @@ def combine(entries: DataFrame, headers: DataFrame, bound: str = "c_bar", weight
 
     The variance of every sum is at most the sum of the bounds of all devices, also of
     those that did not send the key. With weights (device, weight) sums are weighted
-    means over the participants. The device side is one row each and is broadcast as one total.
+    means over the participants. headers must name every device that sampled, also those
+    whose sample is empty. The total is one row; weights are broadcast while they are few.
     """
     if weights is None:
         total = headers.agg(F.sum(bound).alias("var_bound"))
@@ -23,7 +25,7 @@ def combine(entries: DataFrame, headers: DataFrame, bound: str = "c_bar", weight
         return sums.crossJoin(F.broadcast(total))
     own = headers.join(weights, "device")
     total = own.agg(F.sum("weight").alias("weights"), F.sum(F.col("weight") * F.col("weight") * F.col(bound)).alias("spread"))
-    sums = entries.join(F.broadcast(weights), "device").groupBy("key").agg(F.sum(F.col("weight") * F.col("est")).alias("est"), F.sum(F.col("weight") * F.col("v")).alias("raw_sum"), F.count(F.lit(1)).alias("n_contrib"))
+    sums = beside(entries, weights).groupBy("key").agg(F.sum(F.col("weight") * F.col("est")).alias("est"), F.sum(F.col("weight") * F.col("v")).alias("raw_sum"), F.count(F.lit(1)).alias("n_contrib"))
     w = F.col("weights")
     return sums.crossJoin(F.broadcast(total)).select("key", (F.col("est") / w).alias("est"), (F.col("raw_sum") / w).alias("raw_sum"), "n_contrib", (F.col("spread") / (w * w)).alias("var_bound"))
 

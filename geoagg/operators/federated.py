@@ -1,22 +1,16 @@
-"""Federated rounds: placement, participants, local gradients, weighted combination.
+"""Federated rounds: placement, participants, volumes, the first gradient, hashed features.
 
-Weights (m numbers) are the only state on the driver; each round is one job and lineage
-never grows, because weights enter the next round as a broadcast. Participants, batches
-and samplers have hash streams of their own, so schemes are compared on equal rounds.
+Participants, batches and samplers have hash streams of their own, so schemes are
+compared on equal rounds (see training.py).
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
-from dataclasses import dataclass
-
-import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from geoagg.functions.rng import SEED, u52
-from geoagg.operators.central import combine, suppress_outliers
-from geoagg.operators.ranked import headers, ranked_fixed_size
+from geoagg.sources.vectors import words
 
 
 def place_samples(identity: Column, label: Column, n: int, labels: int, scheme: str = "iid", seed: int = SEED) -> Column:
@@ -50,117 +44,9 @@ def data_volumes(samples: DataFrame) -> DataFrame:
     return samples.groupBy("device").agg(F.count(F.lit(1)).cast("double").alias("weight"))
 
 
-@dataclass(frozen=True)
-class FedSpec:
-    workers: int = 20
-    share: float = 0.5
-    batch: int = 50
-    rounds: int = 5
-    rate: float = 4.0
-    cells: int = 1024
-    budget: int = 200
-    scheme: str = "iid"
-    threshold: float = 100.0
-    seed: int = SEED
-
-
 def hashed_words(docs: DataFrame, cells: int) -> DataFrame:
-    """doc_id, lang, x: sparse counts of hashed words as (cell, share of words)."""
-    from geoagg.sources.vectors import words
-
+    """doc_id, cells, values: counts of hashed words over the root of all words of a document, as sparse lists."""
     w = words(docs).withColumn("cell", F.pmod(F.xxhash64("word"), F.lit(cells)).cast("int"))
     counts = w.groupBy("doc_id", "cell").agg(F.count(F.lit(1)).alias("n"))
-    total = counts.groupBy("doc_id").agg(F.sum("n").alias("total"), F.collect_list(F.struct("cell", "n")).alias("x"))
-    return total.join(docs.select("doc_id", "lang"), "doc_id")
-
-
-def _unpack(pdf, cells: int) -> np.ndarray:  # noqa: ANN001
-    x = np.zeros((len(pdf), cells))
-    for k, (items, total) in enumerate(zip(pdf.x, pdf.total, strict=True)):
-        for item in items:
-            x[k, item["cell"]] = item["n"] / np.sqrt(total)
-    return x
-
-
-def worker_gradients(batches: DataFrame, weights: np.ndarray, classes: int, cells: int) -> DataFrame:
-    """(device, key, v): mean softmax gradient of each worker's batch at the given weights."""
-    shared = batches.sparkSession.sparkContext.broadcast(weights)
-
-    def gradient(key, pdf):  # noqa: ANN001, ANN202
-        import pandas as pd
-
-        x = _unpack(pdf, cells)
-        z = x @ shared.value.T
-        p = np.exp(z - z.max(1, keepdims=True))
-        p /= p.sum(1, keepdims=True)
-        p[np.arange(len(pdf)), pdf.label] -= 1
-        g = (p.T @ x / len(pdf)).ravel()
-        at = np.flatnonzero(g)
-        return pd.DataFrame({"device": key[0], "key": at, "v": g[at]})
-
-    return batches.groupBy("device").applyInPandas(gradient, "device long, key long, v double")
-
-
-def encoder(name: str) -> Callable[[DataFrame, int], DataFrame]:
-    from geoagg.plans.schemes import SCHEMES
-
-    return SCHEMES[name]
-
-
-def train_federated(samples: DataFrame, spec: FedSpec, scheme: str = "rfs", classes: int = 4) -> list[tuple[str, int, float, float]]:
-    """(scheme, round, loss, accuracy) on the held-out fifth; samples: doc_id, label, x, total.
-
-    Rounds are few and each is one action that returns at most classes * cells numbers.
-    """
-    spark = samples.sparkSession
-    test = samples.where(u52(spec.seed, "fold", F.col("doc_id")) < 0.2)
-    own = samples.where(u52(spec.seed, "fold", F.col("doc_id")) >= 0.2)
-    own = own.withColumn("device", place_samples(F.col("doc_id"), F.col("label"), spec.workers, classes, spec.scheme, spec.seed))
-    volumes = data_volumes(own).cache()
-    weights, report = np.zeros((classes, spec.cells)), []
-    for r in range(spec.rounds):
-        picked = choose_participants(spark, spec.workers, spec.share, r, spec.seed)
-        mine = own.join(F.broadcast(picked), "device")
-        size = volumes.select("device", "weight")
-        batch = mine.join(F.broadcast(size), "device").where(u52(spec.seed, "batch", r, F.col("doc_id")) < spec.batch / F.col("weight"))
-        gradients = worker_gradients(batch, weights, classes, spec.cells)
-        if scheme == "exact":
-            mean = gradients.join(F.broadcast(size), "device").groupBy("key").agg((F.sum(F.col("v") * F.col("weight"))).alias("est"))
-            total = gradients.select("device").distinct().join(size, "device").agg(F.sum("weight")).first()[0]
-            rows = [(x.key, x.est / total) for x in mean.collect()]
-        elif scheme == "rfs":
-            entries = ranked_fixed_size(gradients, spec.budget, spec.seed, salt=f"round{r}").cache()
-            clean = suppress_outliers(combine(entries, headers(entries), weights=size), spec.threshold, "abs")
-            rows = [(x.key, x.est_clean) for x in clean.select("key", "est_clean").collect()]
-            entries.unpersist()
-        else:
-            entries = encoder(scheme)(gradients, spec.budget)
-            part = entries.join(F.broadcast(size), "device")
-            total = gradients.select("device").distinct().join(size, "device").agg(F.sum("weight")).first()[0]
-            rows = [(x.key, x.est / total) for x in part.groupBy("key").agg(F.sum(F.col("est") * F.col("weight")).alias("est")).collect()]
-        step = np.zeros(classes * spec.cells)
-        for key, value in rows:
-            step[key] = value
-        weights = weights - spec.rate * step.reshape(classes, spec.cells)
-        loss, accuracy = evaluate(test, weights, spec.cells)
-        report.append((scheme, r, loss, accuracy))
-    volumes.unpersist()
-    return report
-
-
-def evaluate(test: DataFrame, weights: np.ndarray, cells: int) -> tuple[float, float]:
-    """Mean loss and accuracy of held-out rows."""
-    shared = test.sparkSession.sparkContext.broadcast(weights)
-
-    def score(batches):  # noqa: ANN001, ANN202
-        import pandas as pd
-
-        for pdf in batches:
-            z = _unpack(pdf, cells) @ shared.value.T
-            z -= z.max(1, keepdims=True)
-            log = z - np.log(np.exp(z).sum(1, keepdims=True))
-            at = np.arange(len(pdf))
-            yield pd.DataFrame({"loss": -log[at, pdf.label], "hit": (z.argmax(1) == pdf.label).astype(float)})
-
-    one = test.select("label", "x", "total").mapInPandas(score, "loss double, hit double").agg(F.avg("loss"), F.avg("hit")).first()
-    return float(one[0]), float(one[1])
+    one = counts.groupBy("doc_id").agg(F.sum("n").alias("total"), F.sort_array(F.collect_list(F.struct("cell", "n"))).alias("x"))
+    return one.select("doc_id", F.col("x.cell").alias("cells"), F.transform("x.n", lambda n: n / F.sqrt("total")).alias("values"))

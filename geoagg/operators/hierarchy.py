@@ -10,6 +10,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from geoagg.functions.rng import SEED
+from geoagg.operators.baselines import iceberg_probability, topk_encode
+from geoagg.operators.poisson import poisson_sample
 from geoagg.operators.ranked import headers, ranked_fixed_size
 
 
@@ -45,6 +47,17 @@ def tree_aggregate(vectors: DataFrame, parents: list[Column], budgets: list[int]
 
 
 def tree_encode(encode, vectors: DataFrame, parent: Column, leaf_k: int, parent_k: int) -> DataFrame:  # noqa: ANN001
-    """The same tree for any entry encoder (vectors, k) -> entries; (key, est) at the root."""
-    lifted = encode(vectors, leaf_k).groupBy(parent.alias("device"), "key").agg(F.sum("est").alias("v"))
-    return encode(lifted, parent_k).groupBy("key").agg(F.sum("est").alias("est"))
+    """The same tree for any entry encoder (vectors, k, level) -> entries; (key, est) at the root.
+
+    Encoders that draw must do so anew at every level, as numbers of devices come again.
+    """
+    lifted = encode(vectors, leaf_k, 0).groupBy(parent.alias("device"), "key").agg(F.sum("est").alias("v"))
+    return encode(lifted, parent_k, 1).groupBy("key").agg(F.sum("est").alias("est"))
+
+
+#: Encoders by name for tree_encode.
+TREE_ENCODERS = {
+    "rfs": lambda v, k, level: ranked_fixed_size(v, k, salt=f"score{level}"),
+    "topk": lambda v, k, level: topk_encode(v, k),  # noqa: ARG005
+    "iceberg": lambda v, k, level: poisson_sample(iceberg_probability(v, k), salt=f"score{level}"),
+}

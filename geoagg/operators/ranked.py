@@ -21,15 +21,11 @@ from pyspark.sql import Window as W
 
 from geoagg.functions.rng import SEED, u52
 from geoagg.functions.scores import rank_score, ratio, scaled
-from geoagg.plans.planner import group_limit, rank_strategy
+from geoagg.plans.planner import SORTED_BYTES, beside, rank_strategy, scan_bytes
+from geoagg.sources.scratch import written
 from geoagg.sources.vectors import drop_empty
 
 
-
-#: Devices whose selection bins (one row each) are broadcast; more are joined by a shuffle.
-BROADCAST_DEVICES = 200_000
-
-
 def order() -> list[Column]:
     return [F.col("score").desc(), F.col("key").asc()]
 
@@ -52,9 +48,8 @@ def best(scored: DataFrame, budgets: int | DataFrame, strategy: str = "auto") ->
 
 def _window(scored: DataFrame, budgets: int | DataFrame) -> DataFrame:
     rn = F.row_number().over(W.partitionBy("device").orderBy(*order()))
-    if isinstance(budgets, int):  # a literal bound lets Catalyst limit groups before the shuffle
-        with group_limit(scored.sparkSession, budgets + 1):
-            return scored.withColumn("rn", rn).where(F.col("rn") <= budgets + 1).drop("rn").withColumn("k", F.lit(budgets).cast("long"))
+    if isinstance(budgets, int):  # a literal bound lets Catalyst limit groups before the shuffle, up to its own bound of ranks
+        return scored.withColumn("rn", rn).where(F.col("rn") <= budgets + 1).drop("rn").withColumn("k", F.lit(budgets).cast("long"))
     return with_budget(scored.withColumn("rn", rn), budgets).where(F.col("rn") <= F.col("k") + 1).drop("rn")
 
 
@@ -62,7 +57,7 @@ def _threshold(scored: DataFrame, budgets: int | DataFrame) -> DataFrame:
     """Radix selection: a histogram of log scores says from which bin on a device's rows can matter.
 
     Two linear passes; only rows from that bin on are shuffled and ranked. The bins of the
-    devices are counted once and broadcast while there are at most BROADCAST_DEVICES.
+    devices are counted once and broadcast while the devices are few.
     """
     bin_ = F.coalesce(F.floor(F.least(F.log2("score") * 16, F.lit(1e6))).cast("int"), F.lit(-1_000_000))
     binned = scored.withColumn("bin", bin_)
@@ -70,9 +65,8 @@ def _threshold(scored: DataFrame, budgets: int | DataFrame) -> DataFrame:
     down = W.partitionBy("device").orderBy(F.col("bin").desc()).rowsBetween(W.unboundedPreceding, W.currentRow)
     upto = counts.withColumn("upto", F.sum("n").over(down))
     # One row a device: the first bin with which more than k rows are reached, if there is one.
-    edge = upto.where(F.col("upto") > F.col("k")).groupBy("device").agg(F.max("bin").alias("edge")).persist()
-    side = F.broadcast(edge) if edge.count() <= BROADCAST_DEVICES else edge
-    kept = binned.join(side, "device", "left").where(F.col("edge").isNull() | (F.col("bin") >= F.col("edge"))).select(scored.columns)
+    edge = upto.where(F.col("upto") > F.col("k")).groupBy("device").agg(F.max("bin").alias("edge"))
+    kept = beside(binned, edge, "device", "left").where(F.col("edge").isNull() | (F.col("bin") >= F.col("edge"))).select(scored.columns)
     rn = F.row_number().over(W.partitionBy("device").orderBy(*order()))
     return with_budget(kept, budgets).withColumn("rn", rn).where(F.col("rn") <= F.col("k") + 1).drop("rn")
 
@@ -126,14 +120,43 @@ def ranked_fixed_size(vectors: DataFrame, budgets: int | DataFrame, seed: int =
 
 
 def headers(entries: DataFrame) -> DataFrame:
-    """One row a device: budget, entries sent, c and its upper bound."""
+    """One row a device that sent entries: budget, entries sent, c and its upper bound."""
     return entries.groupBy("device").agg(F.first("k").alias("k"), F.count(F.lit(1)).alias("k_sent"), F.first("c").alias("c"), F.first("c_bar").alias("c_bar"))
 
 
-def rank_all(vectors: DataFrame, seed: int = SEED, salt: str = "score") -> DataFrame:
-    """Incremental mode: every value by priority; c of a prefix is the score after it."""
+def constants(top: DataFrame) -> DataFrame:
+    """The same from the K + 1 best rows, so that devices with a budget of 0 are there too.
+
+    Their constant is the best score of all. With K below 1 there is no entry to bound c by.
+    """
+    rn = F.row_number().over(W.partitionBy("device").orderBy(*order()))
+    one = top.withColumn("rn", rn).groupBy("device").agg(
+        F.first("k").alias("k"), F.count(F.lit(1)).alias("n"), F.max(F.when(F.col("rn") == F.col("k") + 1, F.col("score"))).alias("next"), F.max(F.when(F.col("rn") == F.col("k"), F.col("score"))).alias("last")
+    )
+    full = F.col("n") > F.col("k")
+    return one.select("device", "k", F.least("n", "k").alias("k_sent"), F.coalesce("next", F.lit(0.0)).alias("c"), F.when(full, F.coalesce("last", F.lit(float("inf")))).otherwise(0.0).alias("c_bar"))
+
+
+def rank_all(vectors: DataFrame, seed: int = SEED, salt: str = "score", strategy: str = "auto") -> DataFrame:
+    """Incremental mode: every value by priority; c of a prefix is the score after it.
+
+    "window" sorts a device in one task; "range" sorts ranges of (device, score) and adds
+    what the ranges before hold of the device, so that a device may span many tasks.
+    """
+    scored = with_score(vectors, seed, salt)
+    if strategy == "auto":
+        strategy = "range" if scan_bytes(scored) > SORTED_BYTES else "window"
     by = W.partitionBy("device").orderBy(*order())
-    return with_score(vectors, seed, salt).withColumn("rank", F.row_number().over(by)).withColumn("next_score", F.lead("score", 1, 0.0).over(by))
+    if strategy == "window":
+        return scored.withColumn("rank", F.row_number().over(by)).withColumn("next_score", F.lead("score", 1, 0.0).over(by))
+    placed = written(scored.repartitionByRange("device", F.col("score").desc(), "key").withColumn("part", F.spark_partition_id()), "ranges")
+    ends = placed.groupBy("device", "part").agg(F.count(F.lit(1)).alias("size"), F.max("score").alias("top"))
+    parts = W.partitionBy("device").orderBy("part")
+    ends = ends.select("device", "part", F.coalesce(F.sum("size").over(parts.rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("before"), F.lead("top", 1, 0.0).over(parts).alias("after"))
+    within = W.partitionBy("device", "part").orderBy(*order())
+    inner = placed.withColumn("rn", F.row_number().over(within)).withColumn("next", F.lead("score").over(within))
+    out = beside(inner, ends, ["device", "part"])
+    return out.withColumn("rank", (F.col("before") + F.col("rn")).cast("int")).withColumn("next_score", F.coalesce("next", "after")).drop("part", "rn", "next", "before", "after")
 
 
 def cut_prefix(ranked: DataFrame, budgets: int | DataFrame) -> DataFrame:

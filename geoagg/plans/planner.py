@@ -2,18 +2,17 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-from contextlib import contextmanager
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from pyspark.sql import DataFrame, SparkSession
-
-GROUP_LIMIT = "spark.sql.optimizer.windowGroupLimitThreshold"
-#: Most ranks for which the group limit is raised when the window is asked for.
-WINDOW_MOST = 100_000
+#: Rows of a side (one a device, some dozen bytes each) up to which it is broadcast.
+BROADCAST_ROWS = 200_000
 #: Beyond this many ranks (Spark's own bound of the limit) a histogram of scores is cheaper than sorting every task's rows.
 RANKED_MOST = 1_000
 #: Beyond this size of the scanned tables two linear passes beat one sort.
 SORTED_BYTES = 256 << 20
+#: Up to this size a device's values are solved as one array.
+ARRAY_BYTES = 1 << 20
 
 
 def scan_bytes(df: DataFrame) -> int:
@@ -32,15 +31,19 @@ def rank_strategy(scored: DataFrame, budgets: int | DataFrame) -> str:
     return "threshold" if scan_bytes(scored) > SORTED_BYTES else "window"
 
 
-@contextmanager
-def group_limit(spark: SparkSession, ranks: int) -> Iterator[None]:
-    """Ranks above Spark's default bound would silently lose the limit before the shuffle.
+def few_rows(side: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame | None:
+    """The side as a small local table if it has at most so many rows, else None.
 
-    The rule reads the setting when the query is planned, which is later, so it stays raised.
+    The check is a run of the side that brings at most one row more to the driver.
     """
-    if int(spark.conf.get(GROUP_LIMIT)) < ranks <= WINDOW_MOST:
-        spark.conf.set(GROUP_LIMIT, str(ranks))
-    yield
+    rows = side.limit(most + 1).collect()
+    return side.sparkSession.createDataFrame(rows, side.schema) if len(rows) <= most else None
+
+
+def beside(rows: DataFrame, side: DataFrame, on: str | list[str] = "device", how: str = "inner") -> DataFrame:
+    """rows joined with a table of one row a device (or key of `on`): broadcast if it is small, else by a shuffle."""
+    small = few_rows(side)
+    return rows.join(side, on, how) if small is None else rows.join(F.broadcast(small), on, how)
 
 
 def plan_text(df: DataFrame) -> str:

@@ -6,12 +6,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from geoagg.functions.scores import inclusion
-from geoagg.operators import baselines, central, hierarchy, metrics, poisson, ranked, theory
+from geoagg.operators import baselines, central, metrics, poisson, ranked, theory
 from geoagg.plans.schemes import SCHEMES, estimates
 from geoagg.sources import vectors as V
 from geoagg.sources.tables import vector_from_list
 from geoagg.workloads import query, rounded, sql
-from geoagg.workloads.core import EXAMPLE, K, LEAF_K, LEAVES, N, PARENT_K, PER, PK, PN
+from geoagg.workloads.core import EXAMPLE, K, N, PK, PN
 
 SCORE = "'score'"
 U = sql.u(SCORE, "device", "key")
@@ -191,18 +191,6 @@ def metric_topk_mae(spark: SparkSession, d: str) -> DataFrame:
     return x.groupBy("scheme").agg(F.round(F.avg(F.abs("err")), 4).alias("topk_mae"))
 
 
-SHARES = [0.5, 0.9, 0.99, 0.999]
-
-
-@query(
-    sql.with_(sql.tokens(N), sql.rfs(K), sql.comb(), "t AS (SELECT key, sum(v) AS truth FROM v GROUP BY key)", "x AS (SELECT abs(coalesce(est_clean, 0) - truth) AS a, abs(coalesce(est_clean, 0) - truth) / truth AS r FROM t LEFT JOIN o USING (key))")
-    + "SELECT CAST(q AS DOUBLE) AS share, round(CASE q " + " ".join(f"WHEN {s} THEN quantile_cont(a, {s})" for s in SHARES) + " END, 4) AS abs_error, round(CASE q " + " ".join(f"WHEN {s} THEN quantile_cont(r, {s})" for s in SHARES) + f" END, 4) AS rel_error FROM x, (VALUES {', '.join(f'({s})' for s in SHARES)}) z(q) GROUP BY q"
-)
-def metric_error_quantiles(spark: SparkSession, d: str) -> DataFrame:
-    v = V.token_vectors(spark, d, N).persist()
-    return rounded(metrics.error_quantiles(central.exact_aggregate(v), estimates("rfs_os", v, K), SHARES), 4, "abs_error", "rel_error")
-
-
 @query(
     sql.with_(sql.tokens(N), sql.rfs(K), topk_sql(K), iceberg_sql(K), uniform_sql(K), "z AS (SELECT 'rfs' AS scheme, device FROM e UNION ALL SELECT 'topk', device FROM tk UNION ALL SELECT 'iceberg', device FROM ib UNION ALL SELECT 'uniform', device FROM un)", "y AS (SELECT scheme, device, count(*) AS sent FROM z GROUP BY 1, 2)")
     + "SELECT scheme, CAST(sum(sent) AS BIGINT) AS sent, CAST(max(sent) AS BIGINT) AS max_sent, CAST(sum(sent * 16 + 16) AS BIGINT) AS bytes FROM y GROUP BY scheme"
@@ -326,43 +314,11 @@ def metric_cube_report(spark: SparkSession, d: str) -> DataFrame:
     return cube_rows(spark, d).cube("placement", "scheme", "k").agg(F.round(F.avg("err"), 4).alias("mae"))
 
 
-@query(sql.with_(sql.parts(PN), topk_sql(20), sql.rfs(20), iceberg_sql(20), "t AS (SELECT key, sum(v) AS truth FROM v GROUP BY key)") + """SELECT scheme, round(m / (SELECT avg(abs(coalesce(est, 0) - truth)) FROM t LEFT JOIN (SELECT key, sum(est) AS est FROM e GROUP BY key) USING (key)), 5) AS factor FROM (
-  SELECT 'topk' AS scheme, avg(abs(coalesce(est, 0) - truth)) AS m FROM t LEFT JOIN (SELECT key, sum(est) AS est FROM tk GROUP BY key) USING (key)
-  UNION ALL SELECT 'iceberg', avg(abs(coalesce(est, 0) - truth)) FROM t LEFT JOIN (SELECT key, sum(est) AS est FROM ib GROUP BY key) USING (key))""")
-def metric_improvement_factor(spark: SparkSession, d: str) -> DataFrame:
-    v = V.part_vectors(spark, d, PN).persist()
-    one = errors_by_scheme(v, 20, ("rfs", "topk", "iceberg")).groupBy("scheme").agg(F.avg(F.abs("err")).alias("mae")).withColumn("ratio", F.lit(1))
-    return rounded(metrics.improvement_factor(one, "rfs", "mae"), 5, "factor")
-
-
 @query(sql.with_(sql.tokens(N)) + "SELECT count(*) AS devices, round(avg(n), 4) AS keys_per_device FROM (SELECT device, count(*) AS n FROM v GROUP BY device)")
 def metric_placement_profile(spark: SparkSession, d: str) -> DataFrame:
     return rounded(metrics.placement_profile(V.token_vectors(spark, d, N)), 4, "keys_per_device")
 
 
-_T = sql.tokens(LEAVES)
-
-
-@query(
-    sql.with_(
-        _T, topk_sql(LEAF_K, x="0"), f"w0 AS (SELECT device // {PER} AS device, key, sum(est) AS v FROM tk0 GROUP BY 1, 2)", topk_sql(PARENT_K, "w0", "1"),
-        sql.rfs(LEAF_K, salt="'score0'", x="0"), f"v1 AS (SELECT device // {PER} AS device, key, sum(est) AS v FROM e0 GROUP BY 1, 2)", sql.rfs(PARENT_K, "v1", salt="'score1'", x="1"),
-        "t AS (SELECT key, sum(v) AS truth FROM v GROUP BY key)",
-    )
-    + """SELECT scheme, round(sqrt(avg(err * err)), 4) AS rmse, round(avg(abs(err)), 4) AS mae FROM (
-  SELECT 'rfs' AS scheme, coalesce(est, 0) - truth AS err FROM t LEFT JOIN (SELECT key, sum(est) AS est FROM e1 GROUP BY key) USING (key)
-  UNION ALL SELECT 'topk', coalesce(est, 0) - truth FROM t LEFT JOIN (SELECT key, sum(est) AS est FROM tk1 GROUP BY key) USING (key)) GROUP BY scheme"""
-)
-def tree_errors_by_scheme(spark: SparkSession, d: str) -> DataFrame:
-    v = V.token_vectors(spark, d, LEAVES).persist()
-    parent = F.floor(F.col("device") / PER).cast("long")
-    truth = central.exact_aggregate(v)
-    rfs, _ = hierarchy.tree_aggregate(v, [parent], [LEAF_K, PARENT_K])
-    topk = hierarchy.tree_encode(baselines.topk_encode, v, parent, LEAF_K, PARENT_K)
-    one = lambda name, e: metrics.rmse_mae(truth, e).select(F.lit(name).alias("scheme"), "rmse", "mae")
-    return rounded(one("rfs", rfs).union(one("topk", topk)), 4, "rmse", "mae")
-
-
 # --- theory ---------------------------------------------------------------------------
 
 

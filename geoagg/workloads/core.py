@@ -44,8 +44,8 @@ ENTRIES = "SELECT device, key, round(v, 4) AS v, round(c, 4) AS c, round(est, 4)
 SUMS = "SELECT key, round(est, {n}) AS est, round(raw_sum, {n}) AS raw_sum, n_contrib, round(var_bound, {n}) AS var_bound, round(degree, {n}) AS degree, is_outlier, round(est_clean, {n}) AS est_clean FROM o"
 
 
-def sums_out(e: DataFrame, digits: int = 4) -> DataFrame:
-    s = central.suppress_outliers(central.combine(e, ranked.headers(e)))
+def sums_out(e: DataFrame, digits: int = 4, heads: DataFrame | None = None) -> DataFrame:
+    s = central.suppress_outliers(central.combine(e, ranked.headers(e) if heads is None else heads))
     return rounded(s, digits, "est", "raw_sum", "var_bound", "degree", "est_clean")
 
 
@@ -232,21 +232,12 @@ def evp_sample_tokens(spark: SparkSession, d: str) -> DataFrame:
     return entries_out(poisson.equal_variance_poisson(V.token_vectors(spark, d, N), K))
 
 
-@query(sql.with_(sql.parts(PN), sql.bisect(PK), _EE, "h AS (SELECT device, any_value(c_bar) AS c_bar FROM e GROUP BY device)", sql.comb()) + SUMS.format(n=4))
+@query(sql.with_(sql.parts(PN), sql.bisect(PK), _EE, "h AS (SELECT device, c AS c_bar FROM cc)", sql.comb()) + SUMS.format(n=4))
 def evp_estimate_partkey(spark: SparkSession, d: str) -> DataFrame:
-    return sums_out(poisson.equal_variance_poisson(V.part_vectors(spark, d, PN), PK))
-
-
-@query(
-    sql.with_(sql.events("value"), sql.bisect(20), f"x AS (SELECT s AS seed, v.device, CASE WHEN {sql.u(chr(39) + 'score' + chr(39), 'v.device', 'key', seed='s')} < v * v / (v * v + c) THEN 1 ELSE 0 END AS kept FROM v JOIN cc ON v.device = cc.device, range(50) t(s))", "y AS (SELECT seed, device, sum(kept) AS sent FROM x GROUP BY 1, 2)")
-    + "SELECT CAST(n AS BIGINT) AS n, CAST(max(sent) AS BIGINT) AS evp_max, CAST(20 AS BIGINT) AS rfs_max FROM y, (VALUES (10), (25), (50)) t(n) WHERE seed < n GROUP BY n"
-)
-def evp_size_spread(spark: SparkSession, d: str) -> DataFrame:
-    """Largest size over more and more draws: the Poisson sampler overshoots, the ranked one never does."""
-    v = V.event_vectors(spark, d, "value")
-    sent = poisson.size_spread(v, poisson.solve_c(v, 20), spark.range(50).withColumnRenamed("id", "seed"))
-    upto = spark.createDataFrame([(10,), (25,), (50,)], "n long")
-    return sent.join(F.broadcast(upto), F.col("seed") < F.col("n")).groupBy("n").agg(F.max("sent").cast("long").alias("evp_max")).withColumn("rfs_max", F.lit(20).cast("long"))
+    v = V.part_vectors(spark, d, PN)
+    constants = poisson.solve_c(v, PK)
+    e = poisson.sample_with(v, constants)
+    return sums_out(e, heads=poisson.constant_headers(constants, e))
 
 
 @query(sql.with_(sql.parts(PN), f"e AS (SELECT device, key, v, v / 0.25 AS est FROM v WHERE {sql.u(chr(39) + 'score' + chr(39), 'device', 'key')} < 0.25)") + "SELECT device, key, est FROM e")

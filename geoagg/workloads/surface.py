@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
-import tempfile
-
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from geoagg.operators import baselines, central, federated, metrics, ranked
+from geoagg.functions.rng import u52
+from geoagg.operators import baselines, central, federated, metrics, ranked, training
 from geoagg.sources import vectors as V
+from geoagg.sources.scratch import scratch_path
 from geoagg.sources.tables import load_table
 from geoagg.streaming import ranked_stream
 from geoagg.workloads import ORACLES, query, rounded, sql
@@ -63,7 +64,7 @@ def round_zero(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
 
 def mean_of(entries: DataFrame, weights: DataFrame) -> DataFrame:
     total = entries.select("device").distinct().join(weights, "device").agg(F.sum("weight").alias("total"))
-    sums = entries.join(F.broadcast(weights), "device").groupBy("key").agg(F.sum(F.col("weight") * F.col("est")).alias("s"))
+    sums = entries.join(weights, "device").groupBy("key").agg(F.sum(F.col("weight") * F.col("est")).alias("s"))
     return sums.crossJoin(F.broadcast(total)).select("key", F.round(F.col("s") / F.col("total"), 6).alias("est"))
 
 
@@ -135,26 +136,79 @@ def fed_source_partition_words(spark: SparkSession, d: str) -> DataFrame:
     return rounded(ranked.ranked_fixed_size(v, 100).select("device", "key", "est"), 4, "est")
 
 
-@query()
-def fed_train_curve(spark: SparkSession, d: str) -> DataFrame:
-    """Held-out loss and accuracy by round of softmax regression on the language."""
+# One round at given weights, which SQL can follow: logits, softmax, gradient, sample, mean.
+_LOGIT = (
+    f"sm AS (SELECT vec_id, {_NONIID} AS device, label, embedding FROM embeddings)",
+    "sx AS (SELECT vec_id, device, label, unnest(range(len(embedding))) AS dim, CAST(unnest(embedding) AS DOUBLE) AS x FROM sm)",
+    f"wt AS (SELECT c, dim, ({sql.u(chr(39) + 'weight' + chr(39), 'c', 'dim')} - 0.5) * 0.4 AS w FROM range(10) t(c), range(64) s(dim))",
+    "lg AS (SELECT vec_id, c, sum(x * w) AS z FROM sx JOIN wt USING (dim) GROUP BY 1, 2)",
+    "pr AS (SELECT vec_id, c, exp(z) / sum(exp(z)) OVER (PARTITION BY vec_id) AS p FROM lg)",
+    "v AS (SELECT device, c * 64 + dim AS key, avg((p - CASE WHEN label = c THEN 1 ELSE 0 END) * x) AS v FROM sx JOIN pr USING (vec_id) GROUP BY 1, 2)",
+    "w AS (SELECT device, CAST(count(*) AS DOUBLE) AS weight FROM sm GROUP BY 1)",
+)
+
+
+def round_at_weights(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    s = samples(spark, d, "non-iid")
+    weights = np.zeros((1, LABELS, 64))
+    grid = spark.range(LABELS).withColumnRenamed("id", "c").crossJoin(spark.range(64).withColumnRenamed("id", "dim"))
+    for r in grid.withColumn("w", (u52(7, "weight", F.col("c"), F.col("dim")) - 0.5) * 0.4).collect():
+        weights[0, r.c, r.dim] = r.w
+    sparse = s.select("device", F.lit(1.0).alias("weight"), "label", F.sequence(F.lit(0), F.size("x") - 1).alias("cells"), F.transform("x", lambda e: e.cast("double")).alias("values"))
+    return training.gradients(sparse, weights).select(F.col("worker").alias("device"), "key", "v"), federated.data_volumes(s)
+
+
+@query(sql.with_(*_LOGIT, "e AS (SELECT device, key, v AS est FROM v)") + _MEAN.format("e"))
+def fed_round_exact(spark: SparkSession, d: str) -> DataFrame:
+    """A round at weights other than zero, uncompressed."""
+    g, w = round_at_weights(spark, d)
+    return mean_of(g.withColumn("est", F.col("v")), w)
+
+
+@query(sql.with_(*_LOGIT, sql.rfs(64)) + _MEAN.format("e"))
+def fed_round_rfs(spark: SparkSession, d: str) -> DataFrame:
+    """A round at weights other than zero, with ranked samples."""
+    g, w = round_at_weights(spark, d)
+    return mean_of(ranked.ranked_fixed_size(g, 64), w)
+
+
+#: Placements: many workers of which few are drawn, more and fewer still, and a cluster that always takes part.
+SETTINGS = {
+    "small": training.Setting(workers=200, share=0.05, batch=50, placement="non-iid"),
+    "large": training.Setting(workers=2000, share=0.01, batch=25, placement="non-iid"),
+    "distributed": training.Setting(workers=10, share=1.0, batch=50, placement="iid"),
+    "natural": training.Setting(workers=20, share=0.5, batch=50, placement="natural", classes=2),
+}
+REPORT = "scheme string, ratio int, round int, loss double, accuracy double"
+
+
+def training_samples(spark: SparkSession, d: str, setting: training.Setting) -> DataFrame:
+    """Documents as hashed words; labels are languages, or quality where the worker is the source."""
     docs = load_table(spark, d, "documents")
-    spec = federated.FedSpec(rounds=3, cells=256)
-    label = F.when(F.col("lang") == "en", 0).when(F.col("lang") == "fr", 1).when(F.col("lang") == "de", 2).otherwise(3)
-    rows = federated.hashed_words(docs, spec.cells).withColumn("label", label).persist()
-    out = [r for scheme in ("exact", "rfs", "topk") for r in federated.train_federated(rows, spec, scheme)]
-    rows.unpersist()
-    return spark.createDataFrame(out, "scheme string, round int, loss double, accuracy double")
+    x = federated.hashed_words(docs, setting.cells)
+    if setting.placement == "natural":
+        rated = load_table(spark, d, "labels").select("doc_id", F.col("quality").cast("long").alias("label"))
+        return x.join(docs.select("doc_id", F.col("source").alias("pool")), "doc_id").join(rated, "doc_id")
+    label = F.when(F.col("lang") == "en", 0).when(F.col("lang") == "fr", 1).when(F.col("lang") == "de", 2).otherwise(3).cast("long")
+    return x.join(docs.select("doc_id", label.alias("label")), "doc_id").withColumn("pool", F.col("label"))
 
 
-# --- streaming ------------------------------------------------------------------------
+for _name, _setting in SETTINGS.items():
+
+    @query(name=f"fed_train_{_name}")
+    def _train(spark: SparkSession, d: str, setting: training.Setting = _setting) -> DataFrame:
+        """Held-out loss and accuracy by scheme, ratio and round."""
+        return spark.createDataFrame(training.train(training_samples(spark, d, setting), setting), REPORT)
 
 
-def scratch(name: str, spark: SparkSession) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    import uuid
+@query()
+def fed_accuracy_lost(spark: SparkSession, d: str) -> DataFrame:
+    """Accuracy lost and loss added by each scheme against exact rounds, averaged over the ratios."""
+    setting = SETTINGS["distributed"]
+    return training.lost(spark.createDataFrame(training.train(training_samples(spark, d, setting), setting), REPORT))
 
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}" if root else tempfile.mkdtemp(prefix=f"geoagg-{name}-")
+
+# --- streaming ------------------------------------------------------------------------
 
 
 def event_stream(spark: SparkSession, d: str) -> DataFrame:
@@ -166,7 +220,7 @@ _CLOSED = "SELECT epoch(date_trunc('day', ts)) AS day, event_type AS device, use
 
 def daily(spark: SparkSession, d: str) -> DataFrame:
     s = ranked_stream.windowed_vectors(event_stream(spark, d), F.col("event_type"), F.col("user_id"), F.col("value"))
-    at = scratch("stream", spark)
+    at = scratch_path(spark, "stream")
     return ranked_stream.run_to_table(s, f"{at}/rows", f"{at}/checkpoint")
 
 
@@ -190,7 +244,7 @@ def stream_rfs_stateful_daily(spark: SparkSession, d: str) -> DataFrame:
     spark.conf.set(name, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
         s = ranked_stream.windowed_vectors(event_stream(spark, d), F.col("event_type"), F.col("user_id"), F.col("value"))
-        at = scratch("stateful", spark)
+        at = scratch_path(spark, "stateful")
         out = ranked_stream.run_to_table(ranked_stream.ranked_fixed_size_stream(s, 20), f"{at}/rows", f"{at}/checkpoint")
     finally:
         spark.conf.unset(name) if before is None else spark.conf.set(name, before)

@@ -1,4 +1,4 @@
-"""Sweeps over placements, tables and budgets, the variance gap, and statistics of the tables."""
+"""Sweeps over placements and tables, budgets by ratio, and statistics of the tables."""
 
 from __future__ import annotations
 
@@ -6,11 +6,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from geoagg.operators import central, metrics, poisson, ranked, theory
+from geoagg.operators import central, metrics, ranked
 from geoagg.sources import vectors as V
 from geoagg.sources.tables import load_table
 from geoagg.workloads import query, rounded, sql
-from geoagg.workloads.comparison import SEEDS, errors_by_scheme, greedy_sql, iceberg_sql, topk_sql, uniform_sql
+from geoagg.workloads.comparison import errors_by_scheme, greedy_sql, iceberg_sql, topk_sql, uniform_sql
 from geoagg.workloads.core import N, PK, PN
 
 SAMPLED = ("rfs", "rfs_os", "topk", "iceberg", "magnitude", "uniform")
@@ -42,12 +42,6 @@ for _flow in (False, True):
     def _parts(spark: SparkSession, d: str, flow: bool = _flow) -> DataFrame:
         return report(errors_by_scheme(V.part_vectors(spark, d, PN, flow=flow).persist(), PK, SAMPLED))
 
-    for _ratio, _k in ((10, 364), (50, 72), (100, 36)):
-
-        @query(sql.with_(sql.tokens(N, _flow), *sampled_sql(_k)) + _REPORT, name=f"sweep_tokens_{_at}_ratio{_ratio}")
-        def _tokens(spark: SparkSession, d: str, flow: bool = _flow, k: int = _k) -> DataFrame:
-            return report(errors_by_scheme(V.token_vectors(spark, d, N, flow=flow).persist(), k, SAMPLED))
-
 
 @query(sql.with_(sql.tokens(N, True), *sampled_sql(100), "tt AS (SELECT key FROM t ORDER BY truth DESC, key LIMIT 100)", "ra AS (SELECT scheme, key FROM (SELECT *, row_number() OVER (PARTITION BY scheme ORDER BY est DESC, key) AS rn FROM a) WHERE rn <= 100)") + "SELECT scheme, count(*) / 100.0 AS precision FROM ra SEMI JOIN tt USING (key) GROUP BY scheme")
 def sweep_topk_precision_flow(spark: SparkSession, d: str) -> DataFrame:
@@ -69,22 +63,6 @@ def sweep_budget_by_ratio(spark: SparkSession, d: str) -> DataFrame:
     return e.groupBy("device", "k").agg(F.count(F.lit(1)).alias("sent"))
 
 
-@query(
-    sql.with_(
-        sql.events("value"), sql.bisect(30),
-        f"s AS (SELECT t.i AS seed, device, key, v, (1 / {sql.u(chr(39) + 'score' + chr(39), 'device', 'key', seed='t.i')} - 1) * v * v AS score FROM v, range({SEEDS}) t(i))",
-        "r AS (SELECT *, row_number() OVER (PARTITION BY seed, device ORDER BY score DESC, key) AS rn FROM s)",
-    )
-    + "SELECT r.device, round(avg(score) / any_value(cc.c) - 1, 5) + 0.0 AS gap FROM r JOIN cc ON r.device = cc.device WHERE rn = 31 GROUP BY r.device"
-)
-def theory_variance_gap(spark: SparkSession, d: str) -> DataFrame:
-    """Mean constant of the ranked sampler over seeds against the equal-variance one."""
-    v = V.event_vectors(spark, d, "value").persist()
-    mean = theory.replicates(v, 30, SEEDS).select("seed", "device", "c").distinct().groupBy("device").agg(F.avg("c").alias("mean"))
-    both = mean.join(poisson.solve_c(v, 30), "device").where("c > 0")
-    return both.select("device", F.round(F.col("mean") / F.col("c") - 1, 5).alias("gap"))
-
-
 @query("SELECT event_type, count(*) AS n, count(DISTINCT user_id) AS users, round(stddev(value), 6) AS sd, round(corr(value, user_id), 6) AS corr, round(median(value), 4) AS median, CAST(count_if(value > 100) AS BIGINT) AS large, bool_and(value > 0) AS positive FROM events GROUP BY event_type HAVING count(*) > 10")
 def rel_statistics(spark: SparkSession, d: str) -> DataFrame:
     e = load_table(spark, d, "events").groupBy("event_type")

@@ -195,13 +195,18 @@ def test_ratio_one_is_exact_in_a_federated_round(spark):
     assert a == pytest.approx(b, abs=1e-9)
 
 
-def test_training_learns(spark):
-    docs = tables.load_table(spark, tables_dir(), "documents")
-    label = F.when(F.col("lang") == "en", 0).when(F.col("lang") == "fr", 1).when(F.col("lang") == "de", 2).otherwise(3)
-    rows = federated.hashed_words(docs, 128).withColumn("label", label).persist()
-    spec = federated.FedSpec(workers=8, share=1.0, rounds=2, cells=128, budget=150)
-    loss = [r[2] for r in federated.train_federated(rows, spec, "rfs")]
-    assert loss[-1] < math.log(4)
+def test_training_learns_with_every_scheme(spark):
+    from geoagg.operators import training
+    from geoagg.workloads.surface import REPORT, training_samples
+
+    setting = training.Setting(workers=40, share=0.2, batch=40, placement="non-iid", rounds=3, cells=64, ratios=(2, 10))
+    report = training.train(training_samples(spark, tables_dir(), setting), setting)
+    assert len(report) == 3 * 9 and {(s, r) for s, r, *_ in report} == set(setting.runs())
+    last = {(s, r): (loss, accuracy) for s, r, turn, loss, accuracy in report if turn == 2}
+    assert all(loss < math.log(4) for (s, r), (loss, _) in last.items() if s in ("exact", "rfs", "magnitude"))
+    assert last["rfs", 2][0] < last["rfs", 10][0] + 0.05
+    lost = {r.scheme: r.loss_added for r in training.lost(spark.createDataFrame(report, REPORT)).collect()}
+    assert set(lost) == set(training.SCHEMES) and lost["rfs"] < lost["sketch"]
 
 
 def test_sketched_server_recovers_a_heavy_gradient(spark):
@@ -221,8 +226,11 @@ def test_error_memory_sends_everything_in_time(spark):
 
 
 def test_plan_limits_groups_before_the_shuffle(spark):
-    text = plan_text(ranked.best(ranked.with_score(heavy(spark)), 2000, "window"))
+    name = "spark.sql.optimizer.windowGroupLimitThreshold"
+    before = spark.conf.get(name)
+    text = plan_text(ranked.best(ranked.with_score(heavy(spark)), 200, "window"))
     assert text.count("WindowGroupLimit") >= 2
+    assert spark.conf.get(name) == before
     pruned = plan_text(V.part_vectors(spark, tables_dir(), 10))
     assert "l_extendedprice" not in pruned
 

@@ -11,7 +11,7 @@ from geoagg import registry
 from geoagg.sources.tables import TABLES
 
 #: Many jobs each; their parts are covered by the other queries and by the invariants.
-SLOW = {"fed_train_curve", "evp_constant_multisection"}
+SLOW = {"evp_constant_multisection"}
 
 
 @pytest.fixture(scope="module")
