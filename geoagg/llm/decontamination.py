@@ -31,13 +31,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from geoagg.llm.common import Scratch, id_text, table
+from geoagg.llm.slices import packed, unpacked
 from geoagg.llm.text import LOWER, NOT_ALNUM, U, row_slices, signed, word_hashes
 
 #: Bytes of test text in one broadcast block.
 BLOCK_BYTES = 16 << 20
 #: Bytes of training text in one shard (one document at least).
-SHARD_BYTES = 4 << 20
-_INDEX = "shard long, ids array<long>, before binary, terms binary, counts binary, positions binary"
+SHARD_BYTES = 1 << 20
+#: Places of rarest terms that are followed up at once.
+CANDIDATES = 1_000_000
+_INDEX = "shard long, ids array<long>, before binary, terms binary, positions binary"
 
 
 def _index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -49,9 +52,9 @@ def _index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             own = hashes[order]
             at = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]])) if own.size else np.zeros(0, np.int64)
             counts = np.diff(np.append(at, own.size))
-            packed = [before.astype(np.int64), own[at], counts.astype(np.int32), order.astype(np.int32)]
+            values = [packed(before.astype(np.int64)), packed(own[at], counts.astype(np.int32)), packed(order.astype(np.int32))]
             ids = pa.ListArray.from_arrays(pa.array([0, offsets.size - 1], pa.int32()), batch.column(0).slice(row, offsets.size - 1))
-            yield pa.RecordBatch.from_arrays([pa.array([0]), ids, *(pa.array([x.tobytes()], pa.binary()) for x in packed)], ["shard", "ids", "before", "terms", "counts", "positions"])
+            yield pa.RecordBatch.from_arrays([pa.array([0]), ids, *(pa.array([x], pa.binary()) for x in values)], ["shard", "ids", "before", "terms", "positions"])
 
 
 def build_index(docs: DataFrame, scratch: Scratch, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -65,13 +68,13 @@ def postings(index: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for shard, terms, counts, positions in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
-                own = np.frombuffer(terms, U)
-                edge = np.concatenate([[0], np.cumsum(np.frombuffer(counts, np.int32))]).astype(np.int32)
-                lists = pa.ListArray.from_arrays(pa.array(edge), pa.array(np.frombuffer(positions, np.int32)))
+            for shard, terms, positions in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
+                own, counts = unpacked(terms, U, np.int32)
+                edge = np.concatenate([[0], np.cumsum(counts)]).astype(np.int32)
+                lists = pa.ListArray.from_arrays(pa.array(edge), pa.array(unpacked(positions, np.int32)[0]))
                 yield pa.RecordBatch.from_arrays([pa.array(signed(own)), pa.array(np.full(own.size, shard)), lists], ["term", "shard", "positions"])
 
-    return index.select("shard", "terms", "counts", "positions").mapInArrow(run, "term long, shard long, positions array<int>")
+    return index.select("shard", "terms", "positions").mapInArrow(run, "term long, shard long, positions array<int>")
 
 
 class TestSide:
@@ -134,10 +137,21 @@ class Shard:
         rarest = ranks[:, 0]
         few = lengths[all_of, rarest]
         live = np.flatnonzero(few > 0)
+        found = [(np.zeros(0, np.int64), np.zeros(0, np.int64))]
+        total = np.cumsum(few[live])
+        low = 0
+        while low < live.size:  # so many candidate places at a time
+            high = max(low + 1, int(np.searchsorted(total, (total[low - 1] if low else 0) + CANDIDATES, "right")))
+            found.append(self._intersect(test, live[low:high], few, ranks, slop))
+            low = high
+        return np.concatenate([w for w, _ in found]), np.concatenate([s for _, s in found])
+
+    def _intersect(self, test: TestSide, live: np.ndarray, few: np.ndarray, ranks: np.ndarray, slop: int) -> tuple[np.ndarray, np.ndarray]:
+        """Occurrences of these windows: places of the rarest term, kept while the other terms' lists have their places."""
         window = np.repeat(live, few[live])
-        term = test.windows[live, rarest[live]]
+        term = test.windows[live, ranks[live, 0]]
         own = np.arange(window.size) - np.repeat(np.cumsum(few[live]) - few[live], few[live])
-        start = self.positions[np.repeat(self.starts[term], few[live]) + own] - rarest[window]
+        start = self.positions[np.repeat(self.starts[term], few[live]) + own] - ranks[window, 0]
         for k in range(1, test.windows.shape[1]):
             offset = ranks[window, k]
             wanted = test.windows[window, offset]
@@ -148,10 +162,9 @@ class Shard:
 
 def _hits(batch: pa.RecordBatch, test: TestSide, slop: int) -> Iterator[tuple[int, pa.Array, np.ndarray, np.ndarray, np.ndarray]]:
     """(row, ids, word offsets, hit words, distinct (document, number of item)) of each shard."""
-    read = lambda column, row, kind: np.frombuffer(column[row].as_buffer(), kind)
     for row in range(batch.num_rows):
-        before = read(batch.column(2), row, np.int64)
-        shard = Shard(before, read(batch.column(3), row, U), read(batch.column(4), row, np.int32), read(batch.column(5), row, np.int32), test.vocabulary)
+        (before,), (terms, counts), (positions,) = (unpacked(batch.column(k)[row].as_py(), *kinds) for k, kinds in ((2, (np.int64,)), (3, (U, np.int32)), (4, (np.int32,))))
+        shard = Shard(before, terms, counts, positions, test.vocabulary)
         window, start = shard.match(test, slop) if before[-1] and len(test.windows) else (np.zeros(0, np.int64),) * 2
         doc = np.searchsorted(before, np.maximum(start, 0), "right") - 1
         inside = (start >= before[doc]) & (start + test.sizes[window] <= before[doc + 1])
@@ -203,7 +216,7 @@ def _joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The result from a shard's documents and what its blocks found."""
     for batch in batches:
         for ids, before, found in zip(batch.column(0), batch.column(1), batch.column(2), strict=True):
-            offsets = np.frombuffer(before.as_buffer(), np.int64)
+            (offsets,) = unpacked(before.as_py(), np.int64)
             hit, pairs = np.zeros(offsets[-1], bool), []
             for block in found.as_py() or []:
                 hit |= np.unpackbits(np.frombuffer(block["hits"], np.uint8), count=hit.size).astype(bool)
