@@ -2,8 +2,9 @@
 
 A URL's host is cut into its label suffixes and its path into the prefix lengths that
 occur among the rules; each expression is hashed, joined to the rules on the first
-digits of the digest, confirmed by the full digest, and the longest rule wins.
-Distinct (host, path) pairs are judged once, so a very common URL costs one row.
+digits of the digest, confirmed by the full digest, and the longest rule wins. Every
+row is judged by itself: only the rules are ever broadcast, and a very common host or
+URL is spread like any other rows.
 
 Defined results: a null URL or one without "://" has empty host and path, matches no
 rule and gets the default verdict; repeated rows are all returned; an empty table or
@@ -15,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import Scratch, table
+from geoagg.llm.common import table
 
 PREFIX_DIGITS = 8
 #: Rules beyond this many are joined by a shuffle instead of a broadcast.
@@ -47,7 +48,6 @@ def expressions(host: Column, path: Column, labels: list[int], lengths: list[int
 def judge(pages: DataFrame, rules: list[tuple[str, str, str]], key: str = "page_id", url: str = "url", default: str = "allow") -> DataFrame:
     """key, host, path, rule, verdict for every row of pages."""
     spark = pages.sparkSession
-    scratch = Scratch(spark, "urls")
     host, path = host_and_path(F.col(url))
     split = pages.select(F.col(key), host.alias("host"), path.alias("path"))
     if not rules:
@@ -55,15 +55,16 @@ def judge(pages: DataFrame, rules: list[tuple[str, str, str]], key: str = "page_
     table_ = spark.createDataFrame(rules, "verdict string, r_host string, r_path string").dropDuplicates(["r_host", "r_path"])
     table_ = table_.select("verdict", F.concat("r_host", "r_path").alias("rule")).withColumn("digest", F.sha2("rule", 256)).withColumn("prefix", F.substring("digest", 1, PREFIX_DIGITS))
     labels, lengths = sorted({len(h.split(".")) for _, h, _ in rules}), sorted({len(p) for _, _, p in rules})
-    pairs = split.groupBy("host", "path").agg(F.lit(1).alias("one"))
-    tried = pairs.select("host", "path", F.explode(expressions(F.col("host"), F.col("path"), labels, lengths)).alias("expression"))
+    # A row's expressions stay in its task, so the row number needs to hold within one run only,
+    # and partial aggregation leaves one row of each before the shuffle.
+    rows = split.withColumn("row", F.monotonically_increasing_id())
+    tried = rows.select("row", key, "host", "path", F.explode_outer(expressions(F.col("host"), F.col("path"), labels, lengths)).alias("expression"))
     tried = tried.withColumn("full", F.sha2("expression", 256)).withColumn("prefix", F.substring("full", 1, PREFIX_DIGITS))
     side = F.broadcast(table_) if len(rules) <= BROADCAST_RULES else table_
-    hits = tried.join(side, "prefix").where(F.col("full") == F.col("digest"))
-    best = hits.groupBy("host", "path").agg(F.max(F.struct(F.length("rule").alias("n"), "rule", "verdict")).alias("best"))
-    best = scratch.keep(best.select("host", "path", "best.rule", "best.verdict"), "best")
-    out = split.join(best, ["host", "path"], "left")
-    return out.select(key, "host", "path", "rule", F.coalesce("verdict", F.lit(default)).alias("verdict"))
+    hits = tried.join(side, "prefix", "left")
+    real = F.col("full") == F.col("digest")
+    best = hits.groupBy("row", key, "host", "path").agg(F.max(F.when(real, F.struct(F.length("rule").alias("n"), "rule", "verdict"))).alias("best"))
+    return best.select(key, "host", "path", F.col("best.rule").alias("rule"), F.coalesce("best.verdict", F.lit(default)).alias("verdict"))
 
 
 def op5_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
