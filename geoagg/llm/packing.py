@@ -11,7 +11,8 @@ ring. Bins that stay unfilled give their pieces back to be dealt anew, so pools
 what they could not place, until the last round keeps everything.
 
 Tokens come from the byte-level vocabulary file given as a parameter. A text is cut
-where white space follows something else; distinct chunks of a slice are encoded once.
+where white space follows something else; distinct chunks of a slice are encoded once,
+in one call.
 With added=True, as the query and the pipeline have it, the file's added tokens are
 recognised: a text is first cut at their literals, which get their own ids.
 
@@ -42,7 +43,8 @@ END = 2
 #: Pieces of one pool, rounds of dealing, and the fill (of capacity) below which a bin is given back.
 POOL, ROUNDS = 4096, 3
 ISLANDS, POPULATION, EPOCHS, CROSSOVERS = 2, 3, 2, 4
-CACHE = 200_000
+#: Stands between chunks that are encoded together; characters that no text should have.
+BETWEEN = "\ufdd0\ufdd1\ufdd0"
 #: White space beyond ASCII: such texts are encoded whole.
 OTHER_SPACE = re.compile(rb"\xc2[\x85\xa0]|\xe1\x9a\x80|\xe2\x80[\x80-\x8a\xa8\xa9\xaf]|\xe2\x81\x9f|\xe3\x80\x80")
 # Fixed value: how the vocabulary's byte-level tokenizer cuts a text.
@@ -50,8 +52,6 @@ CUT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\
 
 _encoder: dict[str, object] = {}
 _added: dict[str, tuple[re.Pattern[bytes] | None, dict[bytes, int]]] = {}
-#: Ids by chunk, for each (path, added).
-_known: dict[tuple[str, bool], dict[bytes, bytes]] = {}
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -70,10 +70,24 @@ def encoder(path: str):  # noqa: ANN201
         special = {t["content"] for t in model.get("added_tokens", [])}
         letters = byte_alphabet()
         ranks = {bytes(letters[c] for c in word): k for word, k in model["model"]["vocab"].items() if word not in special}
-        _encoder[path] = tiktoken.Encoding("packing", pat_str=CUT, mergeable_ranks=ranks, special_tokens={})
+        _encoder[path] = tiktoken.Encoding("packing", pat_str=CUT, mergeable_ranks=ranks, special_tokens={BETWEEN: max(ranks.values()) + 1_000})
     return _encoder[path]
 
 
+def chunk_ids(coder, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:  # noqa: ANN001
+    """Ids of all chunks in a row, and (begin, number) of each chunk's."""
+    mark = BETWEEN.encode()
+    joined = mark.join(texts)
+    if joined.count(mark[:3]) != 2 * max(0, len(texts) - 1):  # a text has characters of the mark itself
+        each = [np.array(coder.encode_ordinary(t.decode("utf-8", "replace")), np.uint32) for t in texts]
+        n = np.array([e.size for e in each], np.int64)
+        return np.concatenate([np.zeros(0, np.uint32), *each]), np.stack([np.cumsum(n) - n, n], 1)
+    ids = coder.encode_to_numpy(joined.decode("utf-8", "replace"), allowed_special={BETWEEN}, disallowed_special=())
+    cuts = np.flatnonzero(ids == coder._special_tokens[BETWEEN])  # noqa: SLF001
+    begin = np.concatenate([[0], cuts + 1])[: len(texts)]
+    return ids, np.stack([begin, np.append(cuts, ids.size)[: len(texts)] - begin], 1)
+
+
 def added_tokens(path: str) -> tuple[re.Pattern[bytes] | None, dict[bytes, int]]:
     """Pattern of the file's added tokens (of two at one place the longer), and their ids."""
     if path not in _added:
@@ -102,7 +116,6 @@ def encode(data: np.ndarray, offsets: np.ndarray, path: str, added: bool = False
     added: literals of the file's added tokens get their ids; otherwise they are text.
     """
     coder, n = encoder(path), offsets.size - 1
-    known = _known.setdefault((path, added), {})
     docs = np.arange(n)
     white = WHITE[data]
     first = white.copy()
@@ -128,20 +141,14 @@ def encode(data: np.ndarray, offsets: np.ndarray, path: str, added: bool = False
     end = np.append(start[1:], data.size)
     at, chunk = same_chunks(data, start, end)
     texts = [raw[a:b] for a, b in zip(start[at].tolist(), end[at].tolist(), strict=True)]
-    parts = [known.get(text) for text in texts]
-    missing = [k for k, p in enumerate(parts) if p is None]
-    if len(known) > CACHE:
-        known.clear()
-    for k in missing:
-        # A chunk that is a whole literal was cut as one.
-        ids = [literals[texts[k]]] if texts[k] in literals else coder.encode_ordinary(texts[k].decode("utf-8", "replace"))
-        parts[k] = np.array(ids, "<u4").tobytes()
-        if len(texts[k]) <= 32:
-            known[texts[k]] = parts[k]
+    flat, size = chunk_ids(coder, texts)
+    for k, text in enumerate(texts) if literals else ():
+        if text in literals:  # cut as a chunk of its own; its ids as text are passed over
+            flat, at_end = np.append(flat, np.uint32(literals[text])), flat.size
+            size[k] = at_end, 1
     # Chunk number -1 - the last - is the end mark of a document.
-    flat = np.frombuffer(b"".join([*parts, np.array([END], "<u4").tobytes()]), "<u4")
-    size = np.array([*(len(p) // 4 for p in parts), 1], np.int64)
-    begin = np.cumsum(size) - size
+    begin, size = np.append(size[:, 0], flat.size), np.append(size[:, 1], 1)
+    flat = np.append(flat, np.uint32(END)).astype("<u4")
     order = np.argsort(np.concatenate([doc, docs]), kind="stable")
     chunks = np.concatenate([chunk, np.full(n, at.size)])[order]
     lengths = size[chunks]
