@@ -549,7 +549,7 @@ def test_packing_query_has_the_ids_of_the_unmodified_tokenizer(spark, tmp_path):
 
     path = str(_tokenizer_assets.path("byte_bpe_50k.json"))
     coder, mark = Tokenizer.from_file(path), "<|endoftext|>"
-    texts = [f"a {mark} b", mark, mark + mark, f"x{mark}y", f"  {mark}\n\n {mark}  z", f"a\u00a0 b {mark}\u2003 c's{mark}'s", "<|endof", "text|> tail", f"<|{mark}|>", "plain words", None, ""]
+    texts = [f"a {mark} b", mark, mark + mark, f"x{mark}y", f"  {mark}\n\n {mark}  z", f"a\u00a0 b {mark}\u2003 c's{mark}'s", "<|endof", "text|> tail", f"<|{mark}|>", "plain words", None, "", f"ends in {packing.BETWEEN[:2]}", f"{packing.BETWEEN[1:]} starts", f"has {packing.BETWEEN} it", "\ufdd0"]
     spark.createDataFrame([(k, t) for k, t in enumerate(texts)], "doc_id long, text string").coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
     encoded = [[*coder.encode(t or "", add_special_tokens=False).ids, packing.END] for t in texts]
     assert encoded[0] == [64, 220, 50256, 275, packing.END]
