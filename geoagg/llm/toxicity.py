@@ -5,6 +5,8 @@ Training keeps one accumulated gradient and one squared sum per coordinate, so e
 coordinate has its own rate, and the L1 term leaves most weights exactly zero: what is
 broadcast for scoring is at most 2**bits weights, whatever the corpus size. It runs on
 a bounded sample of labelled rows, taken by a hash of the id; scoring covers every row.
+The rates and the L1 term are chosen by cross-validation within those rows, one trial a
+task, so nothing is learned from the held-out fold.
 
 Defined results: null and empty texts have only the intercept and still get a score;
 labels other than 0 and 1 are ignored, several labels of a document count as their
@@ -15,19 +17,22 @@ maximum; without training rows of both kinds every score is the share of label 1
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from geoagg.llm.common import id_text, table
+from geoagg.llm.common import Scratch, id_text, table
 from geoagg.llm.text import LOWER, NOT_ALNUM, U, mix, row_slices, slices, word_hashes
 
 BITS = 20
 #: Most labelled rows used for fitting; a documented bound, scoring has none.
 TRAIN_ROWS = 24_000
 EPOCHS = 4
+#: Folds of the training rows by which the settings are chosen.
+FOLDS = 2
 
 
 def pairs_of(data: np.ndarray, offsets: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
@@ -59,9 +64,23 @@ def _featurise(bits: int) -> Callable:
     return run
 
 
-def fit_ftrl(rows: list[tuple[int, np.ndarray]], bits: int, alpha: float = 1.0, beta: float = 1.0, l1: float | None = None, l2: float = 1.0, epochs: int = EPOCHS) -> tuple[np.ndarray, float]:
-    """Weights and intercept; rows: (label, distinct features). l1 rises with the rows up to 8."""
-    l1 = min(8.0, 1 + len(rows) / 430) if l1 is None else l1
+@dataclass(frozen=True)
+class Rates:
+    """Settings of FTRL: learning rate, its offset, and the two penalties."""
+
+    alpha: float = 1.0
+    beta: float = 1.0
+    l1: float = 4.0
+    l2: float = 1.0
+
+
+#: Settings tried by cross-validation within the training rows.
+GRID = tuple(Rates(alpha, l1=l1) for alpha in (0.5, 1.0) for l1 in (4.0, 8.0, 16.0))
+
+
+def fit_ftrl(rows: list[tuple[int, np.ndarray]], bits: int, rates: Rates = Rates(), epochs: int = EPOCHS) -> tuple[np.ndarray, float]:  # noqa: B008
+    """Weights and intercept; rows: (label, distinct features)."""
+    alpha, beta, l1, l2 = rates.alpha, rates.beta, rates.l1, rates.l2
     z, n = np.zeros(1 << bits), np.zeros(1 << bits)
     share = np.mean([y for y, _ in rows]) if rows else 0.0
     if not 0 < share < 1:
@@ -84,10 +103,50 @@ def fit_ftrl(rows: list[tuple[int, np.ndarray]], bits: int, alpha: float = 1.0,
     return w, float(start - bias_z / ((beta + np.sqrt(bias_n)) / alpha))
 
 
-def _train(bits: int) -> Callable:
+def _rows(batches: Iterator[pa.RecordBatch]) -> list[tuple[int, np.ndarray]]:
+    return [(y, np.frombuffer(x, np.int32)) for b in batches for y, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)]
+
+
+def log_loss(rows: list[tuple[int, np.ndarray]], w: np.ndarray, bias: float) -> float:
+    """Summed over rows."""
+    margin = np.array([(1 - 2 * y) * (w[x].sum() + bias) for y, x in rows])
+    return float(np.logaddexp(0, margin).sum())
+
+
+def in_order(sets: DataFrame) -> DataFrame:
+    """All training rows in one task and one order; the bound on their number is that of the task."""
+    return sets.coalesce(1).sortWithinPartitions(F.xxhash64("doc_id"), "doc_id").select("toxic", "features")
+
+
+def _validate(bits: int, setting: int, fold: int, folds: int) -> Callable:
+    """(setting, loss) of one setting, fitted without one fold and measured on it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = _rows(batches)
+        train, test = [r for k, r in enumerate(rows) if k % folds != fold], rows[fold::folds]
+        loss = log_loss(test, *fit_ftrl(train, bits, GRID[setting])) if train and test else 0.0
+        yield pa.RecordBatch.from_arrays([pa.array([setting], pa.int32()), pa.array([loss])], ["setting", "loss"])
+
+    return run
+
+
+def choose(sets: DataFrame, bits: int, folds: int = FOLDS) -> Rates:
+    """The settings with the least loss in cross-validation on the training rows; a trial is a task.
+
+    sets has only rows outside the held-out fold, so nothing is learned from that.
+    """
+    trials = [in_order(sets).mapInArrow(_validate(bits, k, fold, folds), "setting int, loss double") for k in range(len(GRID)) for fold in range(folds)]
+    every = trials[0]
+    for more in trials[1:]:
+        every = every.union(more)
+    found = every.groupBy("setting").agg(F.sum("loss").alias("loss")).collect()
+    best = min(found, key=lambda r: (r.loss, r.setting), default=None)
+    return GRID[best.setting] if best else Rates()
+
+
+def _train(bits: int, rates: Rates) -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = [(y, np.frombuffer(x, np.int32)) for b in batches for y, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)]
-        w, bias = fit_ftrl(rows, bits)
+        w, bias = fit_ftrl(_rows(batches), bits, rates)
         at = np.flatnonzero(w)
         yield pa.RecordBatch.from_arrays([pa.array([*at.tolist(), -1], pa.int32()), pa.array([*w[at].tolist(), bias])], ["feature", "weight"])
 
@@ -120,8 +179,9 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     if total > rows:  # keeps within the bound to a few standard deviations
         own = own.where(spread < int((rows - 4 * rows**0.5) / total * (1 << 20)))
     joined = id_text(docs, key, text).withColumnRenamed(key, "doc_id").join(F.broadcast(own), "doc_id").select("doc_id", "text", "toxic")
-    sets = joined.mapInArrow(_featurise(bits), "doc_id long, toxic int, features binary")
-    found = sets.repartition(1).sortWithinPartitions(F.xxhash64("doc_id"), "doc_id").select("toxic", "features").mapInArrow(_train(bits), "feature int, weight double").collect()
+    sets = Scratch(docs.sparkSession, "toxicity").keep(joined.mapInArrow(_featurise(bits), "doc_id long, toxic int, features binary"), "train")
+    rates = choose(sets, bits)
+    found = in_order(sets).mapInArrow(_train(bits, rates), "feature int, weight double").collect()
     w = np.zeros(1 << bits)
     for r in found:
         if r.feature >= 0:

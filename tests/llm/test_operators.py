@@ -392,6 +392,51 @@ def test_toxicity(spark, none):
     assert found(toxicity.toxicity_scores(none, toxicity.fit(none, lab))) == []
 
 
+def test_ftrl_equals_a_plain_loop():
+    """Coordinate by coordinate, in the textbook's order of steps."""
+    rng = random.Random(3)
+    rows = [(int(rng.random() < 0.3), np.array(sorted(rng.sample(range(16), rng.randint(1, 6))), np.int32)) for _ in range(200)]
+    rates = toxicity.Rates(0.7, 1.5, 0.8, 0.4)
+    w, bias = toxicity.fit_ftrl(rows, 4, rates, epochs=2)
+    z, n, zb, nb = [0.0] * 16, [0.0] * 16, 0.0, 0.0
+    share = sum(y for y, _ in rows) / len(rows)
+    start = np.log(share / (1 - share))
+    weight = lambda i: 0.0 if abs(z[i]) <= rates.l1 else -(z[i] - np.sign(z[i]) * rates.l1) / ((rates.beta + n[i] ** 0.5) / rates.alpha + rates.l2)
+    intercept = lambda: start - zb / ((rates.beta + nb**0.5) / rates.alpha)
+    for _ in range(2):
+        for y, x in rows:
+            old = {i: weight(i) for i in x.tolist()}
+            b = intercept()
+            g = 1 / (1 + np.exp(-(sum(old.values()) + b))) - y
+            for i, v in old.items():
+                z[i] += g - ((n[i] + g * g) ** 0.5 - n[i] ** 0.5) / rates.alpha * v
+                n[i] += g * g
+            zb += g - ((nb + g * g) ** 0.5 - nb**0.5) / rates.alpha * (b - start)
+            nb += g * g
+    assert np.allclose(w, [weight(i) for i in range(16)]) and np.isclose(bias, intercept())
+    assert (w == 0).any() and (w != 0).any()
+
+
+def test_features_are_words_pairs_and_skip_pairs():
+    data = np.frombuffer(b"a b c da b", np.uint8)
+    doc, feature = toxicity.pairs_of(data, np.array([0, 7, 10]), 20)
+    count = collections.Counter(doc.tolist())
+    assert count == {0: 4 + 3 + 2, 1: 2 + 1}
+    both = collections.defaultdict(set)
+    for d, f in zip(doc.tolist(), feature.tolist(), strict=True):
+        both[d].add(f)
+    assert len(both[0] & both[1]) == 3  # a, b, and the pair of them
+
+
+def test_settings_are_chosen_without_the_held_out_fold(spark):
+    rng = random.Random(9)
+    rows = [(k, " ".join(rng.choice(WORDS) for _ in range(8)) + (" nasty" if k % 5 == 0 else "")) for k in range(400)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    label = lambda wrong: spark.createDataFrame([(k, int(k % 5 == 0) if zlib.crc32(str(k).encode()) % 4 != 2 else wrong(k)) for k, _ in rows], "doc_id long, toxic int")
+    a, b = (toxicity.fit(df, label(f)) for f in (lambda k: int(k % 5 == 0), lambda k: int(k % 5 != 0)))
+    assert np.array_equal(a[0], b[0]) and a[1] == b[1]
+
+
 def test_url_filters(spark):
     urls = [None, "", "no scheme", "http://WWW.Example.com/en/x?y#z", "https://a.example.com/en/", "http://example.com/enx", "http://b.net/es/1", "ftp://b.net/fr", "http://com/", "http://xcom/", "a://b://c/d", "http://q.net?es/", "http://example.com/en/"] * 2
     pages = spark.createDataFrame([(k, u, "x", "y") for k, u in enumerate(urls)], "page_id long, url string, rule string, host string")
