@@ -39,7 +39,7 @@ TAGS = ("article", "main", "section", "div", "p", "h1", "h2", "h3", "li", "ul",
 #: Attribute tokens that often mark an article, and that often mark the rest.
 GOOD = frozenset("article content main post entry story text body blog page".split())
 BAD = frozenset("nav menu footer header sidebar side ad ads advert advertisement sponsor promo banner cookie notice consent comment comments reply share social related form login subscribe newsletter breadcrumb widget popup modal toolbar copyright legal pagination".split())
-PAGES, ROUNDS, DEPTH, BINS, RATE = 400, 40, 4, 24, 0.2
+PAGES, ROUNDS, DEPTH, BINS, RATE = 700, 60, 5, 24, 0.2
 
 
 class Page:
@@ -110,21 +110,31 @@ class Page:
 
     def features(self) -> np.ndarray:
         n = len(self.tag)
-        own, marks = np.zeros(n), np.zeros(n)
+        own, marks, rights, ahead = np.zeros(n), np.zeros(n), np.zeros(n), np.full(n, -1.0)
+        seen = 0
         for node, _, text in self.pieces:
             if not self.hidden[node]:
-                own[node] += len(text.strip())
+                if ahead[node] < 0:
+                    ahead[node] = seen
+                size = len(text.strip())
+                own[node] += size
+                seen += size
                 marks[node] += text.count(".") + text.count(",")
+                rights[node] += "\u00a9" in text or "&copy" in text or "opyright" in text
         link = np.where(np.array([t == "a" for t in self.tag]), own, 0.0)
         total, links, dots, tags = own.copy(), link.copy(), marks.copy(), np.ones(n)
         paragraphs = np.array([float(t == "p") for t in self.tag])
+        anchors = np.array([float(t == "a") for t in self.tag])
+        inner = np.where(paragraphs > 0, own, 0.0)
         parent = self.parent
         inside_bad, inside_good = np.zeros(n), np.zeros(n)
         children = np.zeros(n)
         for k in range(n - 1, 0, -1):
             up = parent[k]
-            for x in (total, links, dots, tags, paragraphs):
+            for x in (total, links, dots, tags, paragraphs, anchors, inner, rights):
                 x[up] += x[k]
+            if ahead[k] >= 0 and not 0 <= ahead[up] <= ahead[k]:
+                ahead[up] = ahead[k]  # where the subtree's text begins
             children[up] += 1
         good = np.array([float(len(t & GOOD)) for t in self.tokens])
         bad = np.array([float(len(t & BAD)) for t in self.tokens])
@@ -141,7 +151,7 @@ class Page:
         index = {t: float(k) for k, t in enumerate(TAGS)}
         kind = np.array([index.get(t, -1.0) for t in self.tag])
         page = max(1.0, total[0])
-        return np.stack([kind, kind[up], np.array(self.depth, float), good, bad, inside_good, inside_bad, np.log1p(total), np.log1p(own), links / np.maximum(total, 1), total / tags, np.log1p(tags), dots / np.maximum(total, 1), total / page, total / np.maximum(total[up], 1), children, place, children[up], paragraphs / tags, np.log1p(paragraphs), np.array([float(h) for h in self.hidden])], 1)
+        return np.stack([kind, kind[up], np.array(self.depth, float), good, bad, inside_good, inside_bad, np.log1p(total), np.log1p(own), links / np.maximum(total, 1), total / tags, np.log1p(tags), dots / np.maximum(total, 1), total / page, total / np.maximum(total[up], 1), children, place, children[up], paragraphs / tags, np.log1p(paragraphs), np.array([float(h) for h in self.hidden]), np.log1p(anchors), inner / np.maximum(total, 1), rights, ahead / page, (page - ahead - total) / page], 1)
 
     def decode(self, score: np.ndarray) -> np.ndarray:
         """Nodes inside the article: the best labelling with paths outside, inside, cut out."""
@@ -242,42 +252,57 @@ def composed_page(rng: random.Random) -> tuple[str, list[tuple[int, int]]]:
     """HTML and the stretches of it that are article."""
     word = lambda: "".join(rng.choice("aeioulnrstdm") for _ in range(rng.randint(2, 9)))
     sentence = lambda n: " ".join(word() for _ in range(n)).capitalize() + "."
+    title = lambda n: sentence(n) if rng.random() < 0.4 else sentence(n)[:-1]
     out: list[str] = []
     spans: list[tuple[int, int]] = []
     size = lambda: sum(map(len, out))
     links = lambda n: "<ul>" + "".join(f'<li><a href="/{word()}">{word()}</a></li>' for _ in range(n)) + "</ul>"
     odd = lambda: rng.choice(["ad", "advert", "promo", "cookie-notice", "share", "related", "newsletter", "banner", "sponsor", "widget"])
 
+    def named(*usual: str) -> str:
+        """A class attribute: the usual names, none that tells anything, or both."""
+        kind = rng.random()
+        plain = [rng.choice(["box", "row", "col", "wrap", "inner", "x", "c", "grid"]) + rng.choice(["", "-1", "-left", str(rng.randint(1, 40))]) for _ in range(rng.randint(1, 2))]
+        names = [rng.choice(usual)] if kind < 0.6 else plain if kind < 0.85 else [rng.choice(usual), *plain]
+        return f' {rng.choice(["class", "class", "id"])}="{" ".join(names)}"'
+
     def rest(kind: str) -> str:
+        # What is told by its place and links alone may also stand in elements that say nothing.
+        bare = rng.random() < 0.4
         return {
-            "nav": f"<nav>{links(rng.randint(2, 9))}</nav>",
-            "menu": f'<div class="menu">{links(rng.randint(2, 9))}</div>',
-            "header": f"<header><a href='/'>{word()}</a> {sentence(rng.randint(1, 5))}</header>",
+            "nav": f"<div{named('nav', 'main-nav')}>{links(rng.randint(2, 9))}</div>" if bare else f"<nav>{links(rng.randint(2, 9))}</nav>",
+            "menu": f"<div{named('menu', 'toolbar')}>{links(rng.randint(2, 9))}</div>",
+            "row": f"<div{named('menu', 'breadcrumb')}>" + " ".join(f'<a href="/{word()}">{word()}</a>' for _ in range(rng.randint(1, 6))) + "</div>",
+            "header": f"<div{named('header', 'banner')}><a href='/'>{word()}</a> {word()}</div>" if bare else f"<header><a href='/'>{word()}</a> {sentence(rng.randint(1, 5))}</header>",
             "ad": f'<div class="{odd()}">{sentence(rng.randint(2, 30))}</div>',
             "aside": f"<aside><h3>{word()}</h3>{links(rng.randint(1, 6))}<p>{sentence(rng.randint(2, 12))}</p></aside>",
-            "side": f'<div id="sidebar"><p>{sentence(rng.randint(2, 15))}</p>{links(3)}</div>',
+            "side": f"<div{named('sidebar', 'related')}><h3>{word()}</h3>{links(rng.randint(2, 7))}</div>" if bare else f'<div id="sidebar"><p>{sentence(rng.randint(2, 15))}</p>{links(3)}</div>',
             "form": f'<form action="/s"><label>{word()}</label><input name="q"><p>{sentence(4)}</p></form>',
             "comments": '<section class="comments"><h3>' + word() + "</h3>" + "".join(f'<div class="comment"><b>{word()}</b><p>{sentence(rng.randint(3, 40))}</p></div>' for _ in range(rng.randint(1, 5))) + "</section>",
-            "footer": f"<footer>&copy; {word()}.example.com {sentence(rng.randint(2, 25))}</footer>",
+            "footer": (f"<div{named('footer', 'legal')}>" if bare else "<footer>") + rng.choice(["&copy;", "\u00a9", "Copyright", "&copy; 2020"]) + f" {word()}{rng.choice(['.example.com', ''])} " + (sentence(rng.randint(2, 25)) if rng.random() < 0.6 else word()) + ("</div>" if bare else "</footer>"),
         }[kind]
 
     wrap = rng.random() < 0.3
     out.append(f"<!DOCTYPE html><html><head><title>{sentence(5)}</title><style>p{{margin:0}}</style><script>x()</script></head><body>" + '<div class="wrap">' * wrap)
-    out += [rest(rng.choice(["nav", "menu", "header", "ad"])) for _ in range(rng.randint(0, 3))]
-    start = rng.choice(["<article>", "<main>", '<div class="content">', '<div id="main-content">', '<section class="post">', '<div class="entry-content">', "<article>", "<main><article>", ""])
+    out += [rest(rng.choice(["nav", "menu", "row", "header", "ad"])) for _ in range(rng.randint(0, 3))]
+    # The article's own names help, say nothing, or mislead.
+    own = named("content", "main-content", "post", "entry-content") if rng.random() < 0.75 else f' class="{odd()}-{rng.choice(["story", "box", "widget"])} {rng.choice(["widget", "share", "x"])}"'
+    start = rng.choice(["<article>", "<main>", f"<div{own}>", f"<div{own}>", f"<section{own}>", f"<div{own}><div{named('body')}>", "<article>", "<main><article>", f"<article{own}>", ""])
     begin = size()
     out.append(start)
     if rng.random() < 0.8:
-        out.append(f"<h1>{sentence(rng.randint(1, 9))}</h1>")
-    for _ in range(rng.choice([0, 1, 1, 2, 3, 5, 8, 12])):
+        out.append(f"<h1>{title(rng.randint(1, 9))}</h1>")
+    # Without an element of its own, or with names that mislead, only paragraphs tell an article.
+    told = start in ("<article>", "<main>", "<main><article>")
+    for turn in range(rng.choice([0, 1, 1, 2, 3, 5, 8, 12] if told else [1, 2, 3, 5, 8, 12])):
         kind = rng.random()
         text = sentence(rng.randint(1, 90))
-        if kind < 0.7:
-            out.append(f"<p>{text}</p>")
+        if kind < 0.7 or not told and not turn:
+            out.append(f"<p>{text if told or kind < 0.5 else sentence(rng.randint(15, 90))}</p>")
         elif kind < 0.8:
             out.append(f"<p><b>{text}<br>")
         elif kind < 0.86:
-            out.append(f"<h2>{sentence(3)}</h2>")
+            out.append(f"<h2>{title(rng.randint(1, 5))}</h2>")
         elif kind < 0.92:
             out.append("<ul>" + "".join(f"<li>{sentence(rng.randint(2, 12))}</li>" for _ in range(3)) + "</ul>")
         elif kind < 0.96:
@@ -288,7 +313,7 @@ def composed_page(rng: random.Random) -> tuple[str, list[tuple[int, int]]]:
             begin = size()
     out.append("".join(f"</{t}>" for t in reversed(re.findall(r"<([a-z]+)", start))))
     spans.append((begin, size()))
-    out += [rest(rng.choice(["aside", "side", "ad", "comments", "form", "menu"])) for _ in range(rng.randint(0, 3))]
+    out += [rest(rng.choice(["aside", "side", "ad", "comments", "form", "menu", "row"])) for _ in range(rng.randint(0, 3))]
     out.append(rest("footer") if rng.random() < 0.8 else "")
     out.append("</div>" * wrap + "</body></html>")
     return "".join(out), spans
@@ -299,21 +324,13 @@ def fit(pages: int = PAGES, seed: int = 11) -> Boosted:
     x, y = [], []
     for _ in range(pages):
         html, spans = composed_page(rng)
-        inner = "".join(html[: spans[0][0]]), [html[a:b] for a, b in spans]
-        # Nodes are labelled by marking the article's stretches with a tag of their own.
-        marked, last = [inner[0]], spans[0][0]
-        for a, b in spans:
-            marked += [html[last:a], re.sub(r"<([a-z])", r"<\1", html[a:b]).replace("<", "\x01<")]
-            last = b
-        marked.append(html[last:])
-        text = "".join(marked)
         page = Page(html)
-        flags = [m.start() > 0 and text[m.start() - 1] == "\x01" for m in TAG.finditer(text) if m[2] and not m[1]]
-        raw = Page(html)
-        if len(flags) != len(raw.tag) - 1:
+        # Nodes are labelled by where their tags stand.
+        opened = [m.start() for m in TAG.finditer(html) if m[2] and not m[1]]
+        if len(opened) != len(page.tag) - 1:  # a script that holds tags
             continue
         x.append(page.features())
-        y.append(np.array([0.0, *map(float, flags)]))
+        y.append(np.array([0.0, *(float(any(a <= at < b for a, b in spans)) for at in opened)]))
     return Boosted(np.concatenate(x), np.concatenate(y))
 
 

@@ -458,11 +458,11 @@ def test_url_filters(spark):
 def test_html_extraction_on_composed_and_given_pages(spark, sf):
     trees, rng = html_extraction.model(), random.Random(99)
     good = 0
-    for _ in range(60):
+    for _ in range(100):
         page, spans = html_extraction.composed_page(rng)
         inner = html_extraction.Page("<div>" + "".join(page[a:b] for a, b in spans) + "</div>")
         good += html_extraction.extract([page], trees)[0] == inner.text(np.ones(len(inner.tag), bool))
-    assert good >= 57
+    assert good >= 95
     pages = duckdb.sql(f"SELECT html FROM '{sf}/pages.parquet'").fetchall()
     for (page,), got in zip(pages, html_extraction.extract([p for (p,) in pages], trees), strict=True):
         article = re.search(r"<article>(.*?)</article>", page, re.S)[1]
@@ -470,6 +470,25 @@ def test_html_extraction_on_composed_and_given_pages(spark, sf):
         assert got == "\n".join(b for b in blocks if b)
 
 
+PROSE = "The river ran slowly past the old mill, and nobody in the village seemed to mind."
+BODY = f"<h1>Title here</h1><p>{PROSE} {PROSE}</p><p>{PROSE}</p>"
+
+
+@pytest.mark.parametrize(
+    "page",
+    [
+        f'<div class="m"><a href="/">Home</a></div><div class="story-share widget">{BODY}</div><div class="f">Copyright us</div>',
+        f'<div class="a1"><ul><li><a href="/">Home</a></li><li><a href="/x">News</a></li></ul></div><div class="a2">{BODY}</div><div class="a3">&copy; 2024 us</div>',
+        f'<table><tr><td><a href="/">Home</a> <a href="/n">News</a></td><td>{BODY}</td></tr></table>',
+        f'<header><a href="/">Site</a></header><section id="x9">{BODY}</section><aside><h3>More</h3><ul><li><a href="/q">q</a></li></ul></aside><footer>&copy; us</footer>',
+        f'<div><div><div class="nav"><a href="/">Home</a></div></div><div><div><div>{BODY}</div></div></div></div>',
+    ],
+)
+def test_html_templates_that_training_has_not_seen(page):
+    got = html_extraction.extract([f"<html><body>{page}</body></html>"], html_extraction.model())
+    assert got == [f"Title here\n{PROSE} {PROSE}\n{PROSE}"]
+
+
 def test_html_edges(spark):
     odd = [None, "", "plain", "<", "<p", "<!-- open", "</div></p>", "<div " * 300, "<b>" * 3000 + "x", "<article><p>a &amp; b&nbsp;c<p>d<br>e</article>", "<script>if (a<b) x()</script>"]
     df = spark.createDataFrame([(k, "u", h, "x") for k, h in enumerate(odd)] + [(None, None, None, None)], "page_id long, url string, html string, text string")
