@@ -97,7 +97,7 @@ class Order(Question):
         inner = np.bincount(owner[grams[spot] == trigger[start][owner]], minlength=start.size) > 1
         ends = start + windows - 1 + width
         a, b = (span_hashes(data, start, ends, lane, 1 << 16) for lane in (0, 1))
-        v = trigger[start]
+        v = mix(trigger[start] ^ U(_BASE))  # least hashes are small; key ranges are to be even
         order = np.lexsort((b, a, v))
         new = np.concatenate([[True], (v[order][1:] != v[order][:-1]) | (a[order][1:] != a[order][:-1]) | (b[order][1:] != b[order][:-1])]) if order.size else np.zeros(0, bool)
         entry = np.empty(start.size, np.int64)
