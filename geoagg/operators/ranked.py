@@ -182,6 +182,12 @@ def budgets_from_link(trace: DataFrame, seconds: float, entry_bytes: int = 16) -
     return trace.groupBy("device").agg(F.floor(F.sum(used * F.col("bytes_per_s")) / entry_bytes).cast("long").alias("k"))
 
 
+def budgets_from_signals(trace: DataFrame, signals: DataFrame, entry_bytes: int = 16) -> DataFrame:
+    """(device, k) sent until the centre's stop signal arrives; signals (device, at), at most one a device."""
+    used = F.greatest(F.lit(0.0), F.least(F.col("end"), F.col("at").cast("double")) - F.col("start"))
+    return trace.join(signals, "device").groupBy("device").agg(F.floor(F.sum(used * F.col("bytes_per_s")) / entry_bytes).cast("long").alias("k"))
+
+
 def merge_ranked(a: DataFrame, b: DataFrame, k: int) -> DataFrame:
     """The K + 1 best of two partial selections over disjoint keys."""
     return _window(a.union(b.select(a.columns)), k)

@@ -2,6 +2,6 @@
 
 from __future__ import annotations
 
-from geoagg.workloads import ORACLES, QUERIES, comparison, core, experiments, surface, sweeps
+from geoagg.workloads import ORACLES, QUERIES, comparison, core, experiments, extras, surface, sweeps
 
-__all__ = ["ORACLES", "QUERIES", "comparison", "core", "experiments", "surface", "sweeps"]
+__all__ = ["ORACLES", "QUERIES", "comparison", "core", "experiments", "extras", "surface", "sweeps"]
