@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -115,12 +116,12 @@ def bound_gap(heads: DataFrame) -> DataFrame:
     return heads.where(F.col("c") > 0).agg(F.avg(F.col("c_bar") / F.col("c") - 1).alias("gap"), F.count(F.lit(1)).alias("devices"))
 
 
-def timed_stages(stages: dict[str, DataFrame]) -> dict[str, float]:
-    """Wall seconds of each plan, run into a sink that keeps nothing."""
+def timed_stages(stages: dict[str, Callable[[], DataFrame]]) -> dict[str, float]:
+    """Wall seconds to build each plan and run it into a sink that keeps nothing."""
     out = {}
-    for name, df in stages.items():
+    for name, build in stages.items():
         began = time.perf_counter()
-        df.write.format("noop").mode("overwrite").save()
+        build().write.format("noop").mode("overwrite").save()
         out[name] = time.perf_counter() - began
     return out
 

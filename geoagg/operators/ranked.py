@@ -66,7 +66,9 @@ def _threshold(scored: DataFrame, budgets: int | DataFrame) -> DataFrame:
     upto = counts.withColumn("upto", F.sum("n").over(down))
     # One row a device: the first bin with which more than k rows are reached, if there is one.
     edge = upto.where(F.col("upto") > F.col("k")).groupBy("device").agg(F.max("bin").alias("edge"))
-    kept = beside(binned, edge, "device", "left").where(F.col("edge").isNull() | (F.col("bin") >= F.col("edge"))).select(scored.columns)
+    # As a score, and a little lower, so that the second pass takes no logarithm and loses no row to rounding.
+    floor = edge.select("device", (F.pow(F.lit(2.0), F.col("edge") / 16) * (1 - 1e-9)).alias("floor"))
+    kept = beside(scored, floor, "device", "left").where(F.col("floor").isNull() | (F.col("score") >= F.col("floor"))).select(scored.columns)
     rn = F.row_number().over(W.partitionBy("device").orderBy(*order()))
     return with_budget(kept, budgets).withColumn("rn", rn).where(F.col("rn") <= F.col("k") + 1).drop("rn")
 

@@ -26,6 +26,43 @@ SCHEMES: dict[str, Encoder] = {
 }
 
 
+@dataclass(frozen=True)
+class Frame:
+    """What devices send: entries (device, key, v, est) and one header a device (k, k_sent, c_bar)."""
+
+    entries: DataFrame
+    headers: DataFrame
+
+
+@dataclass(frozen=True)
+class Scheme:
+    """Device side and centre side of a method; c_bar is null where there is no variance bound."""
+
+    name: str
+    bounded: bool = False
+
+    def encode(self, vectors: DataFrame, k: int) -> Frame:
+        if self.name == "rfs":
+            top = ranked.best(ranked.with_score(vectors), k)
+            return Frame(ranked.finish(top), ranked.constants(top))
+        if self.name == "evp":
+            constants = poisson.solve_c(vectors, k)
+            entries = poisson.sample_with(vectors, constants)
+            return Frame(entries, poisson.constant_headers(constants, entries))
+        entries = SCHEMES[self.name](vectors, k)
+        sent = entries.groupBy("device").agg(F.count(F.lit(1)).alias("k_sent"))
+        bound = F.lit(0.0 if self.name == "exact" else None).cast("double")
+        names = vectors.select("device").distinct().join(sent, "device", "left")
+        return Frame(entries, names.select("device", F.lit(k).cast("long").alias("k"), F.coalesce("k_sent", F.lit(0)).alias("k_sent"), bound.alias("c_bar")))
+
+    def decode(self, frame: Frame, weights: DataFrame | None = None) -> DataFrame:
+        """(key, est, raw_sum, n_contrib, var_bound) at the centre."""
+        return central.combine(frame.entries, frame.headers, weights=weights)
+
+
+FRAMES = {name: Scheme(name, bounded=name in ("rfs", "evp", "exact")) for name in SCHEMES}
+
+
 def estimates(scheme: str, vectors: DataFrame, k: int, keys: DataFrame | None = None, threshold: float = central.THRESHOLD) -> DataFrame:
     """(key, est) of a scheme by name; "rfs_os" suppresses outliers, the sketches need keys."""
     if scheme == "rfs_os":

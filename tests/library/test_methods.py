@@ -261,7 +261,7 @@ def test_engine_and_bytes(spark):
     assert eng.suppress().count() > 0 and eng.topk(5).count() == 5
     assert eng.evaluate().first().keys == 300
     assert metrics.wire_bytes(eng.encode()).first().bytes == 20 * 16 + 16
-    assert set(metrics.timed_stages({"a": eng.encode()})) == {"a"}
+    assert set(metrics.timed_stages({"a": eng.encode})) == {"a"}
 
 
 def test_summaries_and_ranked_tables_survive_storage(spark, tmp_path):
@@ -276,7 +276,69 @@ def test_summaries_and_ranked_tables_survive_storage(spark, tmp_path):
     assert ranked.cut_prefix(back, 7).count() == 14
 
 
+def test_every_scheme_encodes_to_a_frame_and_decodes_from_it(spark):
+    from geoagg.plans.schemes import FRAMES
+
+    v = heavy(spark, 60, 3)
+    truth = {r.key: r.est for r in central.exact_aggregate(v).collect()}
+    for name, scheme in FRAMES.items():
+        frame = scheme.encode(v, 20)
+        assert {"device", "k", "k_sent", "c_bar"} <= set(frame.headers.columns)
+        assert frame.headers.count() == 3, name
+        out = {r.key: r for r in scheme.decode(frame).collect()}
+        if name == "exact":
+            assert {k: r.est for k, r in out.items()} == pytest.approx(truth)
+        direct = {r.key: r.est for r in estimates(name, v, 20).collect()}
+        assert {k: r.est for k, r in out.items()} == pytest.approx(direct), name
+        bounds = {r.var_bound for r in out.values()}
+        assert len(bounds) == 1 and (bounds == {None}) == (not scheme.bounded)
+
+
+def test_heavy_hitters_control_finds_the_frequent_words(spark):
+    words = V.words(tables.load_table(spark, tables_dir(), "documents")).select(F.col("word").alias("key"))
+    top = {r.key for r in words.groupBy("key").count().orderBy(F.desc("count"), "key").limit(10).collect()}
+    assert len(top & {r.key for r in baselines.spark_topk_control(words, 100).collect()}) >= 9
+
+
+def test_a_device_with_an_empty_sample_counts_in_the_bound(spark):
+    v = heavy(spark, 40, 4)
+    constants = poisson.solve_c(v, 1)
+    for seed in range(40):
+        e = poisson.sample_with(v, constants, seed)
+        if e.select("device").distinct().count() < 4:
+            break
+    heads = poisson.constant_headers(constants, e)
+    assert heads.count() == 4 and heads.where("k_sent = 0").count() >= 1
+    total = heads.agg(F.sum("c")).first()[0]
+    assert all(r.var_bound == pytest.approx(total) for r in central.combine(e, heads).collect())
+    none = ranked.constants(ranked.best(ranked.with_score(v), 0))
+    assert none.count() == 4 and {r.k_sent for r in none.collect()} == {0}
+
+
+def test_ranks_by_ranges_equal_ranks_by_device(spark):
+    v = heavy(spark, 500, 3)
+    a, b = (sorted(tuple(r) for r in ranked.rank_all(v, strategy=s).select("device", "key", "rank", "score", "next_score").collect()) for s in ("window", "range"))
+    assert a == b
+
+
+def test_sides_are_broadcast_only_while_they_are_few(spark, monkeypatch):
+    from geoagg.plans import planner
+
+    v = heavy(spark, 50, 4)
+    side = v.groupBy("device").agg(F.count(F.lit(1)).alias("n"))
+    assert "BroadcastHashJoin" in plan_text(planner.beside(v, side))
+    monkeypatch.setattr(planner.few_rows, "__defaults__", (2,))
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        far = planner.beside(v, side)
+        assert "SortMergeJoin" in plan_text(far) and far.count() == 200
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
 def test_sources(spark, tmp_path):
+    assert tables.stream_rate(spark, 5).isStreaming
     rows = "device long, key string, v double"
     heavy(spark, 5, 1).write.csv(f"{tmp_path}/c")
     assert tables.load_file(spark, f"{tmp_path}/c", "csv", rows).count() == 5
