@@ -9,6 +9,7 @@ from geoagg.functions.scores import inclusion
 from geoagg.operators import baselines, central, metrics, poisson, ranked, theory
 from geoagg.plans.schemes import SCHEMES, estimates
 from geoagg.sources import vectors as V
+from geoagg.sources.scratch import written
 from geoagg.sources.tables import vector_from_list
 from geoagg.workloads import query, rounded, sql
 from geoagg.workloads.core import EXAMPLE, K, N, PK, PN
@@ -168,7 +169,7 @@ for _flow in (False, True):
 
     @query(sql.with_(sql.tokens(N, _flow), *_ALL) + _REPORT, name="metric_rmse_mae_" + ("flow" if _flow else "by_scheme"))
     def _rmse(spark: SparkSession, d: str, flow: bool = _flow) -> DataFrame:
-        v = V.token_vectors(spark, d, N, flow=flow).persist()
+        v = written(V.token_vectors(spark, d, N, flow=flow), "vectors")
         return report(errors_by_scheme(v, K))
 
 
@@ -176,7 +177,7 @@ for _flow in (False, True):
 def metric_topk_precision(spark: SparkSession, d: str) -> DataFrame:
     from pyspark.sql import Window
 
-    v = V.token_vectors(spark, d, N).persist()
+    v = written(V.token_vectors(spark, d, N), "vectors")
     top = central.state_topk(central.exact_aggregate(v), 100).select("key")
     rn = F.row_number().over(Window.partitionBy("scheme").orderBy(F.col("est").desc(), "key"))
     mine = by_scheme(v, K).withColumn("rn", rn).where("rn <= 100")
@@ -185,7 +186,7 @@ def metric_topk_precision(spark: SparkSession, d: str) -> DataFrame:
 
 @query(sql.with_(sql.tokens(N), *_ALL, "tt AS (SELECT key FROM t ORDER BY truth DESC, key LIMIT 100)") + "SELECT scheme, round(avg(abs(err)), 4) AS topk_mae FROM x SEMI JOIN tt USING (key) GROUP BY scheme")
 def metric_topk_mae(spark: SparkSession, d: str) -> DataFrame:
-    v = V.token_vectors(spark, d, N).persist()
+    v = written(V.token_vectors(spark, d, N), "vectors")
     top = central.state_topk(central.exact_aggregate(v), 100).select("key")
     x = errors_by_scheme(v, K).join(F.broadcast(top), "key", "left_semi")
     return x.groupBy("scheme").agg(F.round(F.avg(F.abs("err")), 4).alias("topk_mae"))
@@ -196,7 +197,7 @@ def metric_topk_mae(spark: SparkSession, d: str) -> DataFrame:
     + "SELECT scheme, CAST(sum(sent) AS BIGINT) AS sent, CAST(max(sent) AS BIGINT) AS max_sent, CAST(sum(sent * 16 + 16) AS BIGINT) AS bytes FROM y GROUP BY scheme"
 )
 def metric_cost_by_scheme(spark: SparkSession, d: str) -> DataFrame:
-    v = V.token_vectors(spark, d, N).persist()
+    v = written(V.token_vectors(spark, d, N), "vectors")
     out = None
     for name in ("rfs", "topk", "iceberg", "uniform"):
         one = metrics.wire_bytes(SCHEMES[name](v, K)).agg(F.sum("sent").alias("sent"), F.max("sent").alias("max_sent"), F.sum("bytes").alias("bytes")).select(F.lit(name).alias("scheme"), "sent", "max_sent", "bytes")
@@ -212,7 +213,7 @@ THRESHOLDS = [5, 10, 30, 50, 100, 200, 500, 1e18]
     + "SELECT threshold, round(sqrt(avg(err * err)), 4) AS rmse, round(avg(abs(err)), 4) AS mae, CAST(sum(CASE WHEN degree > threshold THEN 1 ELSE 0 END) AS BIGINT) AS outliers FROM (SELECT threshold, degree, CASE WHEN coalesce(degree, 0) > threshold THEN 0 ELSE coalesce(est, 0) END - truth AS err FROM t LEFT JOIN d USING (key), z) GROUP BY threshold"
 )
 def outlier_threshold_sweep(spark: SparkSession, d: str) -> DataFrame:
-    v = V.token_vectors(spark, d, N).persist()
+    v = written(V.token_vectors(spark, d, N), "vectors")
     e = ranked.ranked_fixed_size(v, 36)
     return rounded(metrics.threshold_sweep(central.exact_aggregate(v), central.with_degree(central.combine(e, ranked.headers(e))), THRESHOLDS), 4, "rmse", "mae")
 
@@ -232,7 +233,7 @@ _REPS = (
 
 
 def repeated_sums(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
-    v = V.event_vectors(spark, d).persist()
+    v = written(V.event_vectors(spark, d), "vectors")
     r = theory.replicates(v, 30, SEEDS)
     return r.groupBy("seed", "key").agg(F.sum("est").alias("est")), central.exact_aggregate(v)
 
@@ -255,7 +256,7 @@ SIZES = (10, 20, 40, 80)
 def growth_sql() -> str:
     blocks, parts = [], []
     for n in SIZES:
-        blocks += [f"v{n} AS (SELECT d AS device, key, v FROM (SELECT l_partkey AS key, CAST(count(*) AS DOUBLE) AS v FROM lineitem WHERE l_partkey <= 200 GROUP BY 1), range({n}) t(d))", sql.rfs(25, f"v{n}", x=str(n)), topk_sql(25, f"v{n}", str(n))]
+        blocks += [f"v{n} AS (SELECT d AS device, key, v FROM (SELECT l_partkey AS key, CAST(count(*) AS DOUBLE) AS v FROM lineitem GROUP BY 1), range({n}) t(d))", sql.rfs(25, f"v{n}", x=str(n)), topk_sql(25, f"v{n}", str(n))]
         for scheme, e in (("rfs", f"e{n}"), ("topk", f"tk{n}")):
             parts.append(f"SELECT '{scheme}' AS scheme, {n} AS n, sqrt(avg((coalesce(est, 0) - truth) * (coalesce(est, 0) - truth))) AS rmse FROM (SELECT key, sum(v) AS truth FROM v{n} GROUP BY key) LEFT JOIN (SELECT key, sum(est) AS est FROM {e} GROUP BY key) USING (key)")
     return sql.with_(*blocks) + "SELECT scheme, round(regr_slope(ln(rmse), ln(n)), 5) AS exponent FROM (" + " UNION ALL ".join(parts) + ") GROUP BY scheme"
@@ -274,17 +275,8 @@ def growth(spark: SparkSession, base: DataFrame) -> DataFrame:
 
 @query(growth_sql())
 def metric_growth_exponent(spark: SparkSession, d: str) -> DataFrame:
-    """Error against devices that hold the same vector: near 1/2 unbiased, 1 biased.
-
-    Part keys up to 200 only, as its statement says; metric_growth_exponent_all has every key.
-    """
-    return growth(spark, V.part_vectors(spark, d, 1).where("key <= 200").select("key", "v").persist())
-
-
-@query()
-def metric_growth_exponent_all(spark: SparkSession, d: str) -> DataFrame:
-    """metric_growth_exponent over all part keys."""
-    return growth(spark, V.part_vectors(spark, d, 1).select("key", "v").persist())
+    """Error against devices that hold the same vector, over all part keys: near 1/2 unbiased, 1 biased."""
+    return growth(spark, written(V.part_vectors(spark, d, 1).select("key", "v"), "vectors"))
 
 
 def cube_sql() -> str:
@@ -302,7 +294,7 @@ def cube_sql() -> str:
 def cube_rows(spark: SparkSession, d: str) -> DataFrame:
     out = None
     for place, flow in (("iid", False), ("flow", True)):
-        v = V.part_vectors(spark, d, PN, flow=flow).persist()
+        v = written(V.part_vectors(spark, d, PN, flow=flow), "vectors")
         for k in (20, 50):
             one = errors_by_scheme(v, k, ("rfs", "topk")).select(F.lit(place).alias("placement"), "scheme", F.lit(k).alias("k"), F.abs("err").alias("err"))
             out = one if out is None else out.union(one)

@@ -10,7 +10,7 @@ from pyspark.sql import Window as W
 from geoagg.functions.rng import u52
 from geoagg.operators import baselines, central, federated, metrics, ranked, training
 from geoagg.sources import vectors as V
-from geoagg.sources.scratch import scratch_path
+from geoagg.sources.scratch import scratch_path, written
 from geoagg.sources.tables import load_table
 from geoagg.streaming import ranked_stream
 from geoagg.workloads import ORACLES, query, rounded, sql
@@ -99,7 +99,7 @@ def fed_round0_magnitude(spark: SparkSession, d: str) -> DataFrame:
 def fed_topk_error_memory(spark: SparkSession, d: str) -> DataFrame:
     """Second of two equal rounds: what the first left unsent is added."""
     g, _ = round_zero(spark, d)
-    g = g.persist()
+    g = written(g, "gradients")
     empty = g.limit(0)
     _, rest = baselines.topk_with_memory(g, empty, 64)
     sent, _ = baselines.topk_with_memory(g, rest, 64)
@@ -266,7 +266,7 @@ _P = (sql.parts(PN), sql.rfs(PK), sql.comb())
 
 
 def part_sums(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, DataFrame]:
-    v = V.part_vectors(spark, d, PN).persist()
+    v = written(V.part_vectors(spark, d, PN), "vectors")
     e = ranked.ranked_fixed_size(v, PK)
     return v, e, central.combine(e, ranked.headers(e))
 
@@ -349,7 +349,7 @@ def _pivot_sql() -> str:
 
 @query(_pivot_sql())
 def rel_pivot_scheme_ratio(spark: SparkSession, d: str) -> DataFrame:
-    v = V.part_vectors(spark, d, PN).persist()
+    v = written(V.part_vectors(spark, d, PN), "vectors")
     out = None
     for k in (20, 50):
         one = errors_by_scheme(v, k, ("rfs", "topk", "iceberg")).select("scheme", F.lit(f"k{k}").alias("k"), F.abs("err").alias("err"))
@@ -405,7 +405,7 @@ def rel_benchmark_vocabulary(spark: SparkSession, d: str) -> DataFrame:
 def _ntile(spark: SparkSession, d: str) -> DataFrame:
     """Deciles by length from ranks within quantile ranges, so no single task sorts all rows."""
     docs = load_table(spark, d, "documents").select("doc_id", "n_chars")
-    ordered = docs.repartitionByRange("n_chars", "doc_id").withColumn("part", F.spark_partition_id()).persist()
+    ordered = written(docs.repartitionByRange("n_chars", "doc_id").withColumn("part", F.spark_partition_id()), "ranges")
     sizes = ordered.groupBy("part").agg(F.count(F.lit(1)).alias("size"))
     before = sizes.withColumn("before", F.coalesce(F.sum("size").over(W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)))
     total = sizes.agg(F.sum("size").alias("total"))

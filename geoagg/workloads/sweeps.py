@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from geoagg.operators import central, metrics, ranked
 from geoagg.sources import vectors as V
+from geoagg.sources.scratch import written
 from geoagg.sources.tables import load_table
 from geoagg.workloads import query, rounded, sql
 from geoagg.workloads.comparison import errors_by_scheme, greedy_sql, iceberg_sql, topk_sql, uniform_sql
@@ -40,12 +41,12 @@ for _flow in (False, True):
 
     @query(sql.with_(sql.parts(PN, _flow), *sampled_sql(PK)) + _REPORT, name=f"sweep_partkey_{_at}")
     def _parts(spark: SparkSession, d: str, flow: bool = _flow) -> DataFrame:
-        return report(errors_by_scheme(V.part_vectors(spark, d, PN, flow=flow).persist(), PK, SAMPLED))
+        return report(errors_by_scheme(written(V.part_vectors(spark, d, PN, flow=flow), "vectors"), PK, SAMPLED))
 
 
 @query(sql.with_(sql.tokens(N, True), *sampled_sql(100), "tt AS (SELECT key FROM t ORDER BY truth DESC, key LIMIT 100)", "ra AS (SELECT scheme, key FROM (SELECT *, row_number() OVER (PARTITION BY scheme ORDER BY est DESC, key) AS rn FROM a) WHERE rn <= 100)") + "SELECT scheme, count(*) / 100.0 AS precision FROM ra SEMI JOIN tt USING (key) GROUP BY scheme")
 def sweep_topk_precision_flow(spark: SparkSession, d: str) -> DataFrame:
-    v = V.token_vectors(spark, d, N, flow=True).persist()
+    v = written(V.token_vectors(spark, d, N, flow=True), "vectors")
     top = central.state_topk(central.exact_aggregate(v), 100).select("key")
     rn = F.row_number().over(W.partitionBy("scheme").orderBy(F.col("est").desc(), "key"))
     mine = errors_by_scheme(v, 100, SAMPLED).where("est <> 0").withColumn("rn", rn).where("rn <= 100")
