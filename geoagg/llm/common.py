@@ -89,8 +89,8 @@ def id_text(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFra
 ROW_BITS = 40
 
 
-def numbered(docs: DataFrame, *columns: str) -> DataFrame:
-    """These columns and row: a number of file and place in the file, the same whenever it is read.
+def numbered(docs: DataFrame, *columns: str, name: str = "row") -> DataFrame:
+    """These columns and one more: a number of file and place in the file, the same whenever it is read.
 
     Rows that come from no file are written first. One small row a file reaches the driver.
     """
@@ -103,7 +103,7 @@ def numbered(docs: DataFrame, *columns: str) -> DataFrame:
         placed = docs.select(*columns, *place)
     names = sorted(r[0] for r in docs.select(place[0]).distinct().collect())
     files = spark.createDataFrame([(name, k << ROW_BITS) for k, name in enumerate(names)], "_file string, _first long")
-    return placed.join(F.broadcast(files), "_file").select(*columns, (F.col("_first") + F.col("_place")).alias("row"))
+    return placed.join(F.broadcast(files), "_file").select(*columns, (F.col("_first") + F.col("_place")).alias(name))
 
 
 def id_order(key: str = "doc_id") -> Column:

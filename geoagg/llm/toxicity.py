@@ -5,8 +5,8 @@ Training keeps one accumulated gradient and one squared sum per coordinate, so e
 coordinate has its own rate, and the L1 term leaves most weights exactly zero: what is
 broadcast for scoring is at most 2**bits weights, whatever the corpus size. It runs on
 a bounded sample of labelled rows, taken by a hash of the id; scoring covers every row.
-The rates and the L1 term are chosen by cross-validation within those rows, one trial a
-task, so nothing is learned from the held-out fold.
+The rates and the L1 term are chosen by cross-validation within a part of those rows, one
+trial a task, so nothing is learned from the held-out fold.
 
 Defined results: null and empty texts have only the intercept and still get a score;
 labels other than 0 and 1 are ignored, several labels of a document count as their
@@ -31,8 +31,8 @@ BITS = 20
 #: Most labelled rows used for fitting; a documented bound, scoring has none.
 TRAIN_ROWS = 24_000
 EPOCHS = 4
-#: Folds of the training rows by which the settings are chosen.
-FOLDS = 2
+#: Most training rows by which the settings are chosen, and the folds of that choice.
+CHOICE_ROWS, FOLDS = 6_000, 2
 
 
 def pairs_of(data: np.ndarray, offsets: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
@@ -130,12 +130,14 @@ def _validate(bits: int, setting: int, fold: int, folds: int) -> Callable:
     return run
 
 
-def choose(sets: DataFrame, bits: int, folds: int = FOLDS) -> Rates:
-    """The settings with the least loss in cross-validation on the training rows; a trial is a task.
+def choose(sets: DataFrame, bits: int, rows: int = CHOICE_ROWS, folds: int = FOLDS) -> Rates:
+    """The settings with the least loss in cross-validation on about so many training rows; a trial is a task.
 
     sets has only rows outside the held-out fold, so nothing is learned from that.
     """
-    trials = [in_order(sets).mapInArrow(_validate(bits, k, fold, folds), "setting int, loss double") for k in range(len(GRID)) for fold in range(folds)]
+    share = min(1.0, rows / max(1, sets.count()))
+    some = sets.where(F.pmod(F.xxhash64("doc_id", F.lit("choice")), F.lit(1 << 20)) < int(share * (1 << 20)))
+    trials = [in_order(some).mapInArrow(_validate(bits, k, fold, folds), "setting int, loss double") for k in range(len(GRID)) for fold in range(folds)]
     every = trials[0]
     for more in trials[1:]:
         every = every.union(more)

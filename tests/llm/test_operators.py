@@ -672,12 +672,30 @@ def test_pipeline(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     for name, stage in pipeline.STAGES[:-1]:
         out = stage(spark, docs, sf)
-        assert out.columns == pipeline.COLUMNS, name
+        assert out.columns == docs.columns, name
     out = pipeline.run(spark, sf).collect()
     kept = {r.doc_id for r in out}
     assert kept and kept <= {r.doc_id for r in docs.select("doc_id").collect()}
 
 
+def test_pipeline_on_empty_tables_and_clashing_columns(spark, tmp_path):
+    pipeline = pytest.importorskip("corpus_pipeline")
+    schema = "doc_id long, text string, lang string, source string, n_chars long, `row` string, id int, score string, `group` string, component_id string, kept int"
+    rows = [(1, "a few plain words stand here", "en", "s", 5, "r", 1, "x", "g", "c", 0), (None, None, None, None, None, None, None, None, None, None, None), (2, "a few  plain words stand here", "en", "s", 5, "r", 1, "x", "g", "c", 0)]
+    spark.createDataFrame([], "doc_id long, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.createDataFrame([], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    for name, own, left in (("full", rows, 2), ("none", [], 0)):
+        docs = spark.createDataFrame(own, schema).coalesce(1)
+        docs.write.parquet(f"{tmp_path}/{name}")
+        docs = spark.read.parquet(f"{tmp_path}/{name}")
+        for _, stage in pipeline.STAGES[:-1]:
+            out = stage(spark, docs, str(tmp_path))
+            assert out.columns == docs.columns
+            docs = spark.createDataFrame(out.collect(), schema)
+        assert docs.count() == left
+        assert pipeline.pack(spark, docs, str(tmp_path)).count() == left
+
+
 def test_pipeline_decides_by_row(spark, tmp_path):
     """Null and repeated ids, by brute force over rows told apart by source."""
     pipeline = pytest.importorskip("corpus_pipeline")
