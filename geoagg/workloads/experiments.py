@@ -78,10 +78,10 @@ for _flow in (False, True):
         """Global frequency of words: errors of every scheme at every compression ratio."""
         return rounded(compare.frequency_report(estimates(spark, d, flow)), 4, "rmse", "mae")
 
-    @query(sql.with_(*by_ratio_sql(_flow), _TOPS) + "SELECT CAST(tm.ratio AS INTEGER) AS ratio, tm.scheme, coalesce(precision, 0) AS precision, round(topk_mae, 4) AS topk_mae FROM tm LEFT JOIN pr USING (ratio, scheme)", name=f"topk_by_ratio_{_at}")
+    @query(sql.with_(*by_ratio_sql(_flow), _TOPS) + "SELECT CAST(tm.ratio AS INTEGER) AS ratio, tm.scheme, coalesce(precision, 0) AS precision, round(topk_mae, 6) AS topk_mae FROM tm LEFT JOIN pr USING (ratio, scheme)", name=f"topk_by_ratio_{_at}")
     def _topk(spark: SparkSession, d: str, flow: bool = _flow) -> DataFrame:
         """The 100 most frequent words: precision and error of every scheme at every ratio."""
-        return rounded(compare.topk_report(estimates(spark, d, flow), TOP), 4, "topk_mae")
+        return rounded(compare.topk_report(estimates(spark, d, flow), TOP), 6, "topk_mae")
 
     @query(
         sql.with_(*by_ratio_sql(_flow), _FREQUENCY, _TOPS, "z AS (SELECT f.*, topk_mae FROM f JOIN tm USING (ratio, scheme))")
@@ -167,10 +167,10 @@ def tree_frequency(spark: SparkSession, d: str) -> DataFrame:
     return rounded(compare.frequency_report(tree_estimates(spark, d)).drop("ratio"), 4, "rmse", "mae")
 
 
-@query(sql.with_(*tree_sql(), _TOPS) + "SELECT tm.scheme, coalesce(precision, 0) AS precision, round(topk_mae, 4) AS topk_mae FROM tm LEFT JOIN pr USING (ratio, scheme)")
+@query(sql.with_(*tree_sql(), _TOPS) + "SELECT tm.scheme, coalesce(precision, 0) AS precision, round(topk_mae, 6) AS topk_mae FROM tm LEFT JOIN pr USING (ratio, scheme)")
 def tree_topk(spark: SparkSession, d: str) -> DataFrame:
     """The 100 most frequent words at the root of a tree of devices."""
-    return rounded(compare.topk_report(tree_estimates(spark, d), TOP).drop("ratio"), 4, "topk_mae")
+    return rounded(compare.topk_report(tree_estimates(spark, d), TOP).drop("ratio"), 6, "topk_mae")
 
 
 # --- sizes and variances, by repeated draws -------------------------------------------

@@ -337,6 +337,12 @@ def test_sides_are_broadcast_only_while_they_are_few(spark, monkeypatch):
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
 
 
+def test_smoothed_reports(spark):
+    report = spark.createDataFrame([("a", r, float(r * r)) for r in range(5)], "scheme string, round int, loss double")
+    got = [r.loss_smooth for r in metrics.smoothed(report, "loss", 1).orderBy("round").collect()]
+    assert got == [0.0, 0.5, 2.5, 6.5, 12.5]
+
+
 def test_sources(spark, tmp_path):
     assert tables.stream_rate(spark, 5).isStreaming
     rows = "device long, key string, v double"
