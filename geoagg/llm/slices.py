@@ -45,7 +45,7 @@ class Slice:
 
 def packed(*columns: np.ndarray) -> bytes:
     """Arrays as one compressed value; bytes of equal weight stand together."""
-    raw = b"".join(np.ascontiguousarray(np.ascontiguousarray(c).view(np.uint8).reshape(c.size, -1).T).tobytes() for c in columns)
+    raw = b"".join(np.ascontiguousarray(np.ascontiguousarray(c).view(np.uint8).reshape(c.size, c.itemsize).T).tobytes() for c in columns)
     return len(raw).to_bytes(8, "little") + _CODEC.compress(raw, asbytes=True)
 
 

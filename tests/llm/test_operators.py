@@ -353,6 +353,36 @@ def test_decontamination_in_blocks(docs, spark, monkeypatch):
     assert found(decontamination.contamination(df, bench, 2)) == whole
 
 
+def test_packed_arrays_come_back_also_when_empty():
+    for n in (0, 1, 7):
+        columns = [np.arange(n).astype(k) for k in (np.uint64, np.int32, np.uint8)]
+        assert all((a == b).all() and a.dtype == b.dtype for a, b in zip(columns, slices.unpacked(slices.packed(*columns), np.uint64, np.int32, np.uint8), strict=True))
+
+
+def test_decontamination_of_documents_without_words(spark):
+    docs = spark.createDataFrame([(1, None), (2, ""), (3, " -- ")], "doc_id long, text string").coalesce(1)
+    for bench in ([(7, "a b")], [(7, None)], []):
+        out = decontamination.contamination(docs, spark.createDataFrame(bench, "item_id long, text string"))
+        assert [tuple(r)[:4] for r in out.orderBy("doc_id").collect()] == [(k, 0, 0, 0) for k in (1, 2, 3)]
+
+
+def test_documents_without_text(spark):
+    """Tables of nothing but null, empty and white texts have a result in every operator."""
+    from geoagg import _tokenizer_assets
+
+    texts = [None, "", " \n "]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    first = lambda df, n: [tuple(r)[1:n] for r in df.orderBy("doc_id").collect()]
+    assert first(ngram_join.jaccard_components(docs), 3) == [(0, 0), (0, 1), (0, 2)]
+    assert first(exact_dedup.exact_groups(docs), 4) == [(2, 3, False), (2, 3, False), (2, 3, True)]
+    assert first(substring_dedup.substring_dedup(docs), 3) == [(0, 0)] * 3
+    assert first(suffix_dedup.suffix_dedup(docs), 4) == [(0, 0, 0), (0, 0, 0), (3, 0, 0)]
+    assert first(pii.personal_data(docs).select("doc_id", "spans"), 2) == [("",)] * 3
+    assert [len(packing.encode(np.frombuffer((t or "").encode(), np.uint8), np.array([0, len(t or "")]), str(_tokenizer_assets.path("byte_bpe_50k.json")))[0]) for t in texts] == [1, 1, 4]
+    labels = spark.createDataFrame([], "doc_id long, toxic int")
+    assert len(first(toxicity.toxicity_scores(docs, toxicity.fit(docs, labels)), 2)) == 3
+
+
 def test_proximity(spark):
     d = spark.createDataFrame([(1, "alpha beta gap gamma"), (2, "alpha x y z beta gamma")], "doc_id long, text string")
     b = spark.createDataFrame([(7, "alpha beta gamma")], "item_id long, text string")
