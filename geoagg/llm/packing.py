@@ -43,6 +43,8 @@ END = 2
 #: Pieces of one pool, rounds of dealing, and the fill (of capacity) below which a bin is given back.
 POOL, ROUNDS = 4096, 3
 ISLANDS, POPULATION, EPOCHS, CROSSOVERS = 2, 3, 2, 4
+#: Bytes of text whose distinct chunks are encoded together.
+ENCODED_BYTES = 2 << 20
 #: Stands between chunks that are encoded together; characters that no text should have.
 BETWEEN = "\ufdd0\ufdd1\ufdd0"
 #: White space beyond ASCII: such texts are encoded whole.
@@ -160,7 +162,7 @@ def encode(data: np.ndarray, offsets: np.ndarray, path: str, added: bool = False
 def _pieces(path: str, capacity: int, added: bool) -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for own, data, offsets in slices(batch):
+            for own, data, offsets in slices(batch, ENCODED_BYTES):
                 ids, begin = encode(data, offsets, path, added)
                 out: list[list] = [[], [], [], [], []]
                 for k in range(len(own)):

@@ -15,7 +15,7 @@ import pyarrow as pa
 U = np.uint64
 
 #: Bytes of text handled by one numpy pass.
-SLICE_BYTES = 3 << 20
+SLICE_BYTES = 1 << 20
 
 WHITE = np.zeros(256, bool)
 WHITE[[0x20, *range(0x09, 0x0E)]] = True
