@@ -5,8 +5,8 @@ Training keeps one accumulated gradient and one squared sum per coordinate, so e
 coordinate has its own rate, and the L1 term leaves most weights exactly zero: what is
 broadcast for scoring is at most 2**bits weights, whatever the corpus size. It runs on
 a bounded sample of labelled rows, taken by a hash of the id; scoring covers every row.
-The rates and the L1 term are chosen by cross-validation within a part of those rows, one
-trial a task, so nothing is learned from the held-out fold.
+The rates and the L1 term are chosen by cross-validation within a part of those rows, so
+nothing is learned from the held-out fold.
 
 Defined results: null and empty texts have only the intercept and still get a score;
 labels other than 0 and 1 are ignored, several labels of a document count as their
@@ -118,30 +118,29 @@ def in_order(sets: DataFrame) -> DataFrame:
     return sets.coalesce(1).sortWithinPartitions(F.xxhash64("doc_id"), "doc_id").select("toxic", "features")
 
 
-def _validate(bits: int, setting: int, fold: int, folds: int) -> Callable:
-    """(setting, loss) of one setting, fitted without one fold and measured on it."""
+def _validate(bits: int, folds: int) -> Callable:
+    """(setting, loss) of every setting, fitted without each fold in turn and measured on it."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = _rows(batches)
-        train, test = [r for k, r in enumerate(rows) if k % folds != fold], rows[fold::folds]
-        loss = log_loss(test, *fit_ftrl(train, bits, GRID[setting])) if train and test else 0.0
-        yield pa.RecordBatch.from_arrays([pa.array([setting], pa.int32()), pa.array([loss])], ["setting", "loss"])
+        loss = [0.0] * len(GRID)
+        for fold in range(folds):
+            train, test = [r for k, r in enumerate(rows) if k % folds != fold], rows[fold::folds]
+            for setting, rates in enumerate(GRID if train and test else ()):
+                loss[setting] += log_loss(test, *fit_ftrl(train, bits, rates))
+        yield pa.RecordBatch.from_arrays([pa.array(range(len(GRID)), pa.int32()), pa.array(loss)], ["setting", "loss"])
 
     return run
 
 
 def choose(sets: DataFrame, bits: int, rows: int = CHOICE_ROWS, folds: int = FOLDS) -> Rates:
-    """The settings with the least loss in cross-validation on about so many training rows; a trial is a task.
+    """The settings with the least loss in cross-validation on about so many training rows, in one task.
 
     sets has only rows outside the held-out fold, so nothing is learned from that.
     """
     share = min(1.0, rows / max(1, sets.count()))
     some = sets.where(F.pmod(F.xxhash64("doc_id", F.lit("choice")), F.lit(1 << 20)) < int(share * (1 << 20)))
-    trials = [in_order(some).mapInArrow(_validate(bits, k, fold, folds), "setting int, loss double") for k in range(len(GRID)) for fold in range(folds)]
-    every = trials[0]
-    for more in trials[1:]:
-        every = every.union(more)
-    found = every.groupBy("setting").agg(F.sum("loss").alias("loss")).collect()
+    found = in_order(some).mapInArrow(_validate(bits, folds), "setting int, loss double").collect()
     best = min(found, key=lambda r: (r.loss, r.setting), default=None)
     return GRID[best.setting] if best else Rates()
 
