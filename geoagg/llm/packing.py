@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from geoagg.llm.common import Scratch, id_text, runs, table
-from geoagg.llm.text import U, WHITE, slices, span_hashes
+from geoagg.llm.text import WHITE, slices, span_hashes
 
 END = 2
 #: Pieces of one pool, rounds of dealing, and the fill (of capacity) below which a bin is given back.
