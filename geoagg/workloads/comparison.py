@@ -12,7 +12,7 @@ from geoagg.sources import vectors as V
 from geoagg.sources.scratch import written
 from geoagg.sources.tables import vector_from_list
 from geoagg.workloads import query, rounded, sql
-from geoagg.workloads.core import EXAMPLE, K, N, PK, PN
+from geoagg.workloads.core import EXAMPLE, K, N, PN
 
 SCORE = "'score'"
 U = sql.u(SCORE, "device", "key")

@@ -8,7 +8,6 @@ from pyspark.sql import functions as F
 
 from geoagg.functions import kernels
 from geoagg.functions.rng import SEED, u52
-from geoagg.functions.scores import inclusion
 from geoagg.operators import baselines, central, poisson, ranked, theory
 from geoagg.sources import vectors as V
 from geoagg.sources.scratch import scratch_path
