@@ -11,6 +11,9 @@ coordinates, which bounds their Jaccard similarity from above.
    documents know it and also block under a second, third ... hash. The first one leaves
    out tokens whose counts over all documents are heavy.) A sort on the block key streams star edges; a hot key is reduced to one row per input slice.
 2. Clusters: connected components of the blocks. Every link lies within a cluster.
+   Passages shared by a few documents each chain long documents to clusters that grow with
+   the corpus. The points of a large cluster are therefore clustered anew by their rarest
+   tokens, so many that two linked sets have one in common, as often as that helps.
 3. R-tree join. A cluster is one leaf or, when large, many: a band of sizes, halved by
    one group count after the other. In a leaf the points are bulk-loaded into a tree,
    each point queries it by summed minima, and surviving pairs not yet connected are
@@ -49,6 +52,11 @@ COARSE, FINE, LEAF = 8, 64, 32
 #: comes back from it is one bit a cell.
 CELL_BITS, ROW_BITS = 20, 12
 SEEDS = 5
+#: Cells, at most, of the table of token counts over large clusters and cells of the table of ids;
+#: four bits a cell reach the driver and are broadcast. Cells of a row of them (two bytes tell one).
+RARE_BITS, ID_BITS, PACK_BITS = 25, 24, 16
+#: Hashes that a task holds before it gives their cells out.
+HELD_HASHES = 4_000_000
 #: Points left for the second comparison (24 bytes each) up to which they are broadcast to the texts.
 BROADCAST_POINTS = 100_000
 SALT = U(0xA0761D6478BD642F)
@@ -68,6 +76,14 @@ class Rule:
         """Whether an overlap of sets with so many tokens together makes a link."""
         return overlap * (self.den + self.num) >= self.num * both
 
+    def rarest(self, tokens: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """The tokens of least (count, value) in a sorted set, one of which any set that links has among its own.
+
+        What is left out is less than the overlap a link needs, and all sets have the same order.
+        """
+        least = -(-tokens.size * self.num // self.den)
+        return tokens[np.argsort(counts, kind="stable")[: tokens.size - least + 1]]
+
     def band(self, n: int) -> int:
         return bisect_right(self.bands, n) - 1
 
@@ -170,6 +186,96 @@ def heavy_cells(rows: DataFrame, n: int) -> np.ndarray:
     return out.reshape(-1)
 
 
+def _cells(hashes: Callable, bits: int) -> Callable:
+    """Rows (row, cells) of the arrays that hashes(batch) yields, each cell as often as it is hit."""
+
+    def packed(held: list[np.ndarray]) -> pa.RecordBatch:
+        cells = np.sort(np.concatenate(held) >> U(64 - bits))
+        rows, first = np.unique(cells >> U(PACK_BITS), return_index=True)
+        own = np.split(cells.astype(np.uint16), first[1:])
+        return pa.RecordBatch.from_arrays([pa.array(rows.astype(np.int32)), pa.array([x.tobytes() for x in own[: rows.size]], pa.binary())], ["row", "cells"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+        for batch in batches:
+            for found in hashes(batch):
+                held.append(found)
+                size += found.size
+                if size >= HELD_HASHES:
+                    yield packed(held)
+                    held, size = [], 0
+        if size:
+            yield packed(held)
+
+    return run
+
+
+def _cell_sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The counts of a row's cells, up to 15, two in a byte."""
+    total: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for row, cells in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            hits = np.bincount(np.frombuffer(cells.as_buffer(), np.uint16), minlength=1 << PACK_BITS)
+            total[row] = np.minimum(hits + total.get(row, 0), 15).astype(np.uint8)
+    yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([(c[::2] | c[1::2] << 4).tobytes() for c in total.values()], pa.binary())], ["row", "counts"])
+
+
+def cell_counts(rows: DataFrame, hashes: Callable, bits: int) -> np.ndarray:
+    """How often the 2**bits cells are hit by the hashes of all rows, as _cell_sums packs them."""
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    cells = rows.mapInArrow(_cells(hashes, bits), "row int, cells binary").repartition(min(parts, 1 << (bits - PACK_BITS)), "row")
+    out = np.zeros((1 << (bits - PACK_BITS), 1 << (PACK_BITS - 1)), np.uint8)
+    for r in cells.mapInArrow(_cell_sums, "row int, counts binary").collect():
+        out[r.row] = np.frombuffer(r.counts, np.uint8)
+    return out.reshape(-1)
+
+
+def looked_up(counts: np.ndarray, hashes: np.ndarray) -> np.ndarray:
+    """The counts of the cells of these hashes in a table of cell_counts."""
+    cell = (hashes >> U(64 - counts.size.bit_length())).astype(np.int64)
+    return counts[cell >> 1] >> ((cell & 1) << 2).astype(np.uint8) & np.uint8(15)
+
+
+def _id_hashes(batch: pa.RecordBatch) -> Iterator[np.ndarray]:
+    yield mix(batch.column(0).to_numpy().view(U))
+
+
+def only(texts: DataFrame, ids: DataFrame) -> DataFrame:
+    """The texts (id, text) of these ids and a few others, so that the rest need not move to be joined."""
+    table_ = texts.sparkSession.sparkContext.broadcast(cell_counts(ids.select("id"), _id_hashes, ID_BITS))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(looked_up(table_.value, next(_id_hashes(batch))) > 0))
+
+    return texts.mapInArrow(run, "id long, text binary")
+
+
+def _keyed(ids: np.ndarray, keys: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+    """Rows (key, id, null) of the first id of each key in this slice, and star edges (1 byte) to its others."""
+    key, own = np.concatenate(keys), np.repeat(ids, [k.size for k in keys])
+    if not key.size:
+        return
+    order = np.lexsort((own, key))
+    key, own = key[order], own[order]
+    first = np.concatenate([[True], key[1:] != key[:-1]])
+    hub = own[first][np.cumsum(first) - 1]
+    yield pa.RecordBatch.from_arrays([pa.array(signed(key[first])), pa.array(own[first]), pa.nulls(int(first.sum()), pa.binary())], ["key", "id", "payload"])
+    star = np.unique(np.stack([hub, own], 1)[hub != own], axis=0)
+    yield pa.RecordBatch.from_arrays([pa.array(star[:, 0]), pa.array(star[:, 1]), pa.array([b"e"] * len(star), pa.binary())], ["key", "id", "payload"])
+
+
+def _rare(n: int, rule: Rule, counts) -> Callable:  # noqa: ANN001
+    """Rows (key, id, payload) of the rarest tokens, as _emit gives them for block keys."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for ids, data, offsets in slices(batch):
+                yield from _keyed(ids.to_numpy(), [rule.rarest(s, looked_up(counts.value, s)) for s in token_sets(data, offsets, n)])
+
+    return run
+
+
 def _emit(n: int, rule: Rule, heavy) -> Callable:  # noqa: ANN001
     """Rows (key, id, payload): block keys, local star edges (1 byte) and features."""
     feature = f"<qQQ{COARSE}I"
@@ -178,27 +284,20 @@ def _emit(n: int, rule: Rule, heavy) -> Callable:  # noqa: ANN001
         for batch in batches:
             for ids, data, offsets in slices(batch):
                 ids = ids.to_numpy()
-                keys, sizes, payload = [], [], []
+                keys, payload = [], []
                 for tokens in token_sets(data, offsets, n):
                     with np.errstate(over="ignore"):
                         payload.append(struct.pack(feature, tokens.size, int(tokens.sum(dtype=U)), int(mix(tokens ^ SALT).sum(dtype=U)), *np.bincount((tokens >> U(61)).astype(np.int64), minlength=COARSE)))
                     keys.append(rule.keys(tokens, heavy.value))
-                    sizes.append(keys[-1].size)
                 yield pa.RecordBatch.from_arrays([pa.array(signed(mix(ids.view(U)))), pa.array(ids), pa.array(payload, pa.binary())], ["key", "id", "payload"])
-                key, own = np.concatenate(keys), np.repeat(ids, sizes)
-                if not key.size:
-                    continue
-                order = np.lexsort((own, key))
-                key, own = key[order], own[order]
-                first = np.concatenate([[True], key[1:] != key[:-1]])
-                hub = own[first][np.cumsum(first) - 1]
-                yield pa.RecordBatch.from_arrays([pa.array(signed(key[first])), pa.array(own[first]), pa.nulls(int(first.sum()), pa.binary())], ["key", "id", "payload"])
-                star = np.unique(np.stack([hub, own], 1)[hub != own], axis=0)
-                yield pa.RecordBatch.from_arrays([pa.array(star[:, 0]), pa.array(star[:, 1]), pa.array([b"e"] * len(star), pa.binary())], ["key", "id", "payload"])
+                yield from _keyed(ids, keys)
 
     return run
 
 
+STARS = "kind int, a long, b long, n long, d1 long, d2 long, g array<int>"
+
+
 def _stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """From rows sorted by (key, id): star edges of each block, and the features."""
     names = ["kind", "a", "b", "n", "d1", "d2", "g"]
@@ -310,6 +409,28 @@ def _verify(n: int, rule: Rule) -> Callable:
     return run
 
 
+def refined(points: DataFrame, over: DataFrame, texts: DataFrame, n: int, rule: Rule, scratch: Scratch, name: str) -> DataFrame:
+    """points with those of the clusters in over clustered by their rarest tokens; who shares none of them is left out."""
+    spark = points.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    own = points.join(over, "cluster", "left_semi")
+    bits = min(RARE_BITS, max(PACK_BITS + 4, int(4 * own.agg(F.sum("n")).first()[0]).bit_length()))
+    texts = only(texts, own)
+
+    def tokens(batch: pa.RecordBatch) -> Iterator[np.ndarray]:
+        for _, data, offsets in slices(batch):
+            yield from token_sets(data, offsets, n)
+
+    counts = spark.sparkContext.broadcast(cell_counts(texts, tokens, bits))
+    rows = texts.mapInArrow(_rare(n, rule, counts), "key long, id long, payload binary").repartition(parts, "key").sortWithinPartitions("key", "id")
+    edges = scratch.keep(rows.mapInArrow(_stars, STARS).select("a", "b"), f"{name}-edges")
+    scratch.release()
+    named = scratch.keep(components(edges, scratch, name), f"{name}-named")
+    scratch.drop(f"{name}-edges")
+    new = own.drop("cluster").join(named, "id").select("id", F.col("component").alias("cluster"), "n", "g")
+    return scratch.keep(points.join(over, "cluster", "left_anti").select("id", "cluster", "n", "g").union(new), f"{name}-points")
+
+
 LEAF_KEY = ["cluster", "band", "cell", "slot"]
 
 
@@ -356,27 +477,41 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
     given = given.withColumnRenamed("doc_id", "row") if unique else numbered(given, "doc_id", "text")
     read = id_text(given, "row")
     heavy = spark.sparkContext.broadcast(heavy_cells(read, n))
+    scratch.release()
     rows = read.mapInArrow(_emit(n, rule, heavy), "key long, id long, payload binary")
     rows = rows.repartition(parts, "key").sortWithinPartitions("key", "id")
-    seen = scratch.keep(rows.mapInArrow(_stars, "kind int, a long, b long, n long, d1 long, d2 long, g array<int>"), "seen")
+    seen = scratch.keep(rows.mapInArrow(_stars, STARS), "seen")
     scratch.release()
     features = seen.where("kind = 0").select(F.col("a").alias("row"), "n", "d1", "d2", "g")
     classes = scratch.keep(features.groupBy("n", "d1", "d2").agg(F.min("row").alias("rep"), F.first("g").alias("g")), "classes")
     clusters = scratch.keep(components(seen.where("kind = 1").select("a", "b"), scratch, "cluster"), "clusters")
     points = scratch.keep(classes.where("n > 0").join(clusters, F.col("rep") == F.col("id")).select("id", F.col("component").alias("cluster"), "n", "g"), "points")
 
+    texts = read.withColumnRenamed("row", "id")
+
     def verified(groups: DataFrame, name: str, few: bool = False) -> DataFrame:
-        texts = read.withColumnRenamed("row", "id")
-        met = texts.join(F.broadcast(groups), "id") if few else groups.join(texts.hint("merge"), "id")
+        met = texts.join(F.broadcast(groups), "id") if few else groups.join(only(texts, groups).hint("merge"), "id")
         work = met.select("group", "id", "label", "text").repartition(parts, "group").sortWithinPartitions("group", "id")
         out = scratch.keep(work.mapInArrow(_verify(n, rule), "a long, b long"), name)
         scratch.release()
         return out
 
-    over = scratch.keep(points.groupBy("cluster").agg(F.greatest(F.count(F.lit(1)) / leaf_points, F.sum("n") / leaf_tokens).alias("parts")).where("parts > 1").select("cluster"), "large")
+    def large(name: str) -> tuple[DataFrame, int]:
+        """Clusters of more than one leaf, and the number of their points."""
+        many = F.greatest(F.count(F.lit(1)) / leaf_points, F.sum("n") / leaf_tokens)
+        over = scratch.keep(points.groupBy("cluster").agg(many.alias("parts"), F.count(F.lit(1)).alias("size")).where("parts > 1").select("cluster", "size"), name)
+        return over.select("cluster"), over.agg(F.sum("size")).first()[0] or 0
+
+    over, size = large("large")
+    before = 2 * size
+    for turn in range(size and 8):
+        if size * 4 > before * 3 or not size:  # of a dense cluster, little comes off
+            break
+        points = refined(points, over, texts, n, rule, scratch, f"rare-{turn}")
+        before, (over, size) = size, large(f"large-{turn}")
     unknown = F.lit(None).cast("long").alias("label")
     groups = points.join(over, "cluster", "left_anti").select(F.xxhash64("cluster").alias("group"), "id", unknown)
-    if over.isEmpty():
+    if not size:
         found = verified(groups, "links")
     else:
         # First each leaf of a large cluster together with the middle point of its band, and the middle points together.

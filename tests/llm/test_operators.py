@@ -151,6 +151,75 @@ def test_edges_of_near_copies_grow_with_documents_not_with_groups(spark):
     assert max(per_document) < 2 and per_document[-1] < 1.5 * per_document[0], per_document
 
 
+def test_chains_of_shared_passages_are_not_compared_leaf_by_leaf(spark):
+    """Long texts of which each shares passages with a few others: one cluster of blocks, hardly a link in it."""
+    from geoagg.llm import common
+
+    moved = []
+    for size in (60, 240):
+        rng = random.Random(size)
+        say = lambda n: [f"v{rng.randrange(10**9)}" for _ in range(n)]  # noqa: B023, E731
+        passages = [say(50) for _ in range(3 * size // 4)]
+        places = [k for k in range(len(passages)) for _ in range(4)]
+        rng.shuffle(places)
+        texts = [sum((passages[k] for k in places[3 * d : 3 * d + 3]), say(250)) for d in range(size)]
+        for k in range(5):  # near copies, which link
+            w = list(texts[k])
+            w[7 * k + 9] = "edit"
+            texts.append(w)
+        rows = [(k, " ".join(w)) for k, w in enumerate(texts)]
+        made, plain = collections.Counter(), common.Scratch.keep
+
+        def keep(self, df, name, rows=None, made=made, plain=plain):
+            out = plain(self, df, name, rows)
+            made[name] += out.count()
+            return out
+
+        common.Scratch.keep = keep
+        try:
+            df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+            same(ngram_join.jaccard_components(df, 5, 60, 100, leaf_points=8), linked(rows, 5, 60))
+        finally:
+            common.Scratch.keep = plain
+        assert made["large"], "no cluster of more than a leaf"
+        moved.append(made["rest"])
+    assert moved[1] <= 4 * moved[0] + 240, moved
+
+
+def test_rarest_tokens_meet():
+    """Any two sets that link share one of their rarest tokens, whatever the counts."""
+    rng = np.random.default_rng(4)
+    for num in (60, 80, 90):
+        rule = ngram_join.Rule(num, 100)
+        for _ in range(300):
+            size = int(rng.integers(1, 300))
+            a = rng.integers(0, 1 << 63, size).astype(np.uint64)
+            cut = int(rng.integers(0, max(1, size * (100 - num) // 90) + 1))
+            b = np.concatenate([a[cut:], rng.integers(0, 1 << 63, int(rng.integers(0, cut + 1))).astype(np.uint64)])
+            a, b = np.unique(a), np.unique(b)
+            both = np.intersect1d(a, b).size
+            if b.size and 100 * both >= num * (a.size + b.size - both):
+                counts = rng.integers(0, 3, 1 << 10)
+                x, y = (rule.rarest(s, counts[(s >> np.uint64(53)).astype(int)]) for s in (a, b))
+                assert np.intersect1d(x, y).size
+
+
+def test_packed_cell_counts(spark):
+    """Counts of cells from 0 to 15 and above, as they are packed, moved and looked up."""
+    rng = np.random.default_rng(5)
+    hashes = rng.integers(0, 1 << 64, 3000, np.uint64)
+    hashes[1000:] = hashes[rng.integers(0, 400, 2000)]
+    rows = [(int(h),) for h in hashes.view(np.int64)]
+    bits = 18
+
+    def read(batch):
+        yield batch.column(0).to_numpy().view(np.uint64)
+
+    table = ngram_join.cell_counts(spark.createDataFrame(rows, "h long").repartition(3), read, bits)
+    want = np.minimum(np.bincount((hashes >> np.uint64(64 - bits)).astype(int), minlength=1 << bits), 15)
+    assert (ngram_join.looked_up(table, np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - bits)) == want).all()
+
+
 def test_ngram_block_keys_meet():
     """Any two sets that link share a block key, whatever their sizes."""
     rng = np.random.default_rng(3)
