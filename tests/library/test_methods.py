@@ -12,6 +12,7 @@ from geoagg.functions.scores import inclusion, register_sql
 from geoagg.operators import baselines, central, federated, hierarchy, metrics, poisson, ranked, theory
 from geoagg.plans.planner import plan_text
 from geoagg.plans.schemes import SCHEMES, Engine, estimates
+from geoagg.registry import QUERIES
 from geoagg.sources import tables
 from geoagg.sources import vectors as V
 from geoagg.streaming import ranked_stream
@@ -409,3 +410,16 @@ def test_growth_exponent_over_all_keys_by_brute_force(spark, tmp_path):
         slope = sum((x - mx) * (y - my) for x, y in xy) / sum((x - mx) ** 2 for x, _ in xy)
         assert abs(got[scheme] - slope) <= 1.1e-5
     spark.catalog.clearCache()
+
+
+def events_at(spark, tmp_path, n: int, users: int) -> str:
+    """A folder with events of so many users, n rows of each of two types."""
+    r = spark.range(2 * n)
+    kind = F.when(F.col("id") < n, "click").otherwise("view")
+    r.select(F.col("id").alias("event_id"), F.lit("2024-01-01").cast("timestamp_ntz").alias("ts"), (F.col("id") % users).alias("user_id"), kind.alias("event_type"), F.lit(1.0).alias("value"), F.lit("{}").alias("props")).write.parquet(f"{tmp_path}/events.parquet")
+    return str(tmp_path)
+
+
+def test_users_are_counted_exactly_however_many(spark, tmp_path):
+    d = events_at(spark, tmp_path, 50_000, 40_000)
+    assert sorted(map(tuple, QUERIES["rel_hll_users"](spark, d).collect())) == [("click", 40_000), ("view", 40_000)]
