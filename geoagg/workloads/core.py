@@ -99,7 +99,10 @@ def rfs_per_device_budget(spark: SparkSession, d: str) -> DataFrame:
 
 @query(sql.with_(sql.events()) + "SELECT key, sum(v) AS est, CAST(0 AS DOUBLE) AS var_bound FROM v GROUP BY key")
 def rfs_k_exceeds_nnz(spark: SparkSession, d: str) -> DataFrame:
-    e = ranked.ranked_fixed_size(V.event_vectors(spark, d), 1000)
+    v = V.event_vectors(spark, d)
+    # A budget of 1 000, or more where a device has more values.
+    budgets = v.groupBy("device").agg(F.greatest(F.lit(1000), F.count(F.lit(1))).alias("k"))
+    e = ranked.ranked_fixed_size(v, budgets)
     return central.combine(e, ranked.headers(e)).select("key", "est", "var_bound")
 
 

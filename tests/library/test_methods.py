@@ -423,3 +423,9 @@ def events_at(spark, tmp_path, n: int, users: int) -> str:
 def test_users_are_counted_exactly_however_many(spark, tmp_path):
     d = events_at(spark, tmp_path, 50_000, 40_000)
     assert sorted(map(tuple, QUERIES["rel_hll_users"](spark, d).collect())) == [("click", 40_000), ("view", 40_000)]
+
+
+def test_a_budget_above_every_device_is_exact_however_large_they_are(spark, tmp_path):
+    d = events_at(spark, tmp_path, 3_000, 1_500)
+    rows = QUERIES["rfs_k_exceeds_nnz"](spark, d).collect()
+    assert sorted(map(tuple, rows)) == [(user, 4.0, 0.0) for user in range(1_500)]
