@@ -23,10 +23,15 @@ def drop_empty(vectors: DataFrame) -> DataFrame:
     return vectors.where(F.col("v").isNotNull() & ~F.isnan("v") & (F.col("v") != 0))
 
 
-def build_vectors(rows: DataFrame, device: Column, key: Column, measure: Column | None = None) -> DataFrame:
-    """Sums a measure (default: 1 a row) per device and key; "presence" is min(1)."""
-    value = F.sum(F.lit(1.0) if measure is None else measure.cast("double"))
-    return drop_empty(rows.groupBy(device.alias("device"), key.alias("key")).agg(value.alias("v")))
+def build_vectors(rows: DataFrame, device: Column, key: Column, measure: Column | None = None, many: bool = False) -> DataFrame:
+    """Sums a measure (default: 1 a row) per device and key; "presence" is min(1).
+
+    With many devices a task meets few rows of the same key, so they are dealt by device
+    and summed there: the vectors of a device are then in one partition.
+    """
+    value = [] if measure is None else [measure.cast("double").alias("v")]
+    placed = rows.select(device.alias("device"), key.alias("key"), *value)
+    return drop_empty((placed.repartition("device") if many else placed).groupBy("device", "key").agg(F.sum("v" if value else F.lit(1.0)).alias("v")))
 
 
 def presence(vectors: DataFrame) -> DataFrame:
@@ -39,10 +44,15 @@ def words(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.posexplode(F.regexp_extract_all("text", F.lit("([A-Za-z]+)"), F.lit(1))).alias("pos", "word")).select("doc_id", "pos", F.lower("word").alias("word"))
 
 
-def token_vectors(spark: SparkSession, sf_dir: str, n: int, flow: bool = False) -> DataFrame:
+def word_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(key, truth): how often each word comes, which is the sum of its token vectors over any devices."""
+    return words(load_table(spark, sf_dir, "documents")).groupBy(F.col("word").alias("key")).agg(F.sum(F.lit(1.0)).alias("truth"))
+
+
+def token_vectors(spark: SparkSession, sf_dir: str, n: int, flow: bool = False, many: bool = False) -> DataFrame:
     w = words(load_table(spark, sf_dir, "documents"))
     identity = (F.col("doc_id"),) if flow else (F.col("doc_id"), F.col("pos"))
-    return build_vectors(w, place(n, *identity), F.col("word"))
+    return build_vectors(w, place(n, *identity), F.col("word"), many=many)
 
 
 def part_vectors(spark: SparkSession, sf_dir: str, n: int, flow: bool = False, measure: str | None = None) -> DataFrame:

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from geoagg.operators import baselines, central, compare, hierarchy, metrics, poisson, theory
 from geoagg.sources import vectors as V
+from geoagg.sources.scratch import written
 from geoagg.sources.tables import load_table
 from geoagg.workloads import query, rounded, sql
 from geoagg.workloads.comparison import iceberg_sql, topk_sql
@@ -146,13 +147,10 @@ def tree_sql() -> tuple[str, ...]:
 
 def tree_estimates(spark: SparkSession, d: str) -> DataFrame:
     large = load_table(spark, d, "documents").count() >= 5000
-    v = V.token_vectors(spark, d, 10_000 if large else 400)
+    v = V.token_vectors(spark, d, 10_000 if large else 400, many=True)
     parent = F.floor(F.col("device") / (100 if large else 20)).cast("long")
-    truth = central.exact_aggregate(v).select("key", F.col("est").alias("truth"))
-    out = None
-    for name, encode in hierarchy.TREE_ENCODERS.items():
-        one = hierarchy.tree_encode(encode, v, parent, LEAF_K, PARENT_K).select(F.lit(name).alias("scheme"), "key", "est")
-        out = one if out is None else out.unionByName(one)
+    truth = written(V.word_counts(spark, d), "truth")
+    out = hierarchy.tree_encode(v, parent, LEAF_K, PARENT_K)
     # Cells add up on the way to the root, so a tree of sketches is one sketch.
     cells = baselines.count_sketch_encode(truth.select("key", F.col("truth").alias("v")), TREE_WIDTH)
     out = out.unionByName(baselines.count_sketch_estimate(cells, truth, TREE_WIDTH).select(F.lit("count_sketch").alias("scheme"), "key", "est"))

@@ -429,3 +429,24 @@ def test_a_budget_above_every_device_is_exact_however_large_they_are(spark, tmp_
     d = events_at(spark, tmp_path, 3_000, 1_500)
     rows = QUERIES["rfs_k_exceeds_nnz"](spark, d).collect()
     assert sorted(map(tuple, rows)) == [(user, 4.0, 0.0) for user in range(1_500)]
+
+
+def test_leaves_send_for_all_schemes_at_once_what_each_sends_alone(spark):
+    from geoagg.operators.hierarchy import leaf_entries
+
+    v = heavy(spark, 300, 7).withColumn("v", F.ceil(F.col("v") / 20).cast("double")).union(vec(spark, [(9, "a", 2.0), (9, "b", -1.0), (10, "a", 3.0)])).repartition(3, "device")
+    for held in (50, 1_000_000):
+        got = leaf_entries(v, 40, held_values=held).collect()
+        rows = lambda e: {(r.device, r.key): r.est for r in e.collect()}
+        for name, alone in (
+            ("rfs", ranked.ranked_fixed_size(v, 40, salt="score0")),
+            ("topk", baselines.topk_encode(v, 40)),
+            ("iceberg", poisson.poisson_sample(baselines.iceberg_probability(v, 40), salt="score0")),
+        ):
+            assert {(r.device, r.key): r[name] for r in got if r[name] is not None} == pytest.approx(rows(alone))
+
+
+def test_trees_read_the_texts_no_more_once_their_estimates_are_made(spark, sf):
+    from geoagg.workloads import experiments
+
+    assert "regexp_extract_all" not in plan_text(experiments.tree_estimates(spark, sf))
