@@ -156,7 +156,7 @@ def tree_estimates(spark: SparkSession, d: str) -> DataFrame:
     out = out.unionByName(baselines.count_sketch_estimate(cells, truth, TREE_WIDTH).select(F.lit("count_sketch").alias("scheme"), "key", "est"))
     names = spark.createDataFrame([(n,) for n in (*hierarchy.TREE_ENCODERS, "count_sketch")], "scheme string")
     met = truth.crossJoin(F.broadcast(names)).join(out, ["scheme", "key"], "left")
-    return met.select(F.lit(1).alias("ratio"), "scheme", "key", "truth", F.coalesce("est", F.lit(0.0)).alias("est"))
+    return written(met.select(F.lit(1).alias("ratio"), "scheme", "key", "truth", F.coalesce("est", F.lit(0.0)).alias("est")), "estimates")
 
 
 @query(sql.with_(*tree_sql(), _FREQUENCY) + "SELECT scheme, round(rmse, 4) AS rmse, round(mae, 4) AS mae FROM f")
