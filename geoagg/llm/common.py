@@ -134,6 +134,8 @@ def runs(batches: Iterator[pa.RecordBatch], key: str = "group") -> Iterator[pa.T
 
 #: Edges held by a task before they are reduced to a forest of their vertices.
 FOREST_EDGES = 2_000_000
+#: Edges (16 bytes each) up to which one task settles them, which saves some twenty jobs.
+SETTLED_EDGES = 500_000
 #: Vertices at which a task gives its forest out and starts anew.
 FOREST_VERTICES = 8_000_000
 
@@ -187,15 +189,21 @@ def components(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
     Alternating large and small stars: each step links neighbours to the least vertex
     around, so the tree depth falls geometrically and a vertex of any degree is only
     ever aggregated (partial minimum) or joined (skew split), never gathered in a task.
+    Up to SETTLED_EDGES, one task does the whole.
     """
-    # Dealt by the vertex that has many hubs, a task links the hubs to each other, and each
-    # vertex to one of them: the forest has about one row a vertex, however large a group is.
-    parts = int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").repartition(parts, "a")
-    step = scratch.keep(dealt.mapInArrow(_forest, "a long, b long").distinct(), f"{name}-0")
-    size = step.count()
+    ordered = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b")
+    settled = edges.count() <= SETTLED_EDGES
+    if not settled:
+        # Dealt by the vertex that has many hubs, a task links the hubs to each other, and each
+        # vertex to one of them: the forest has about one row a vertex, however large a group is.
+        parts = int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        ordered = scratch.keep(ordered.repartition(parts, "a").mapInArrow(_forest, "a long, b long").distinct(), f"{name}-0")
+        size = ordered.count()
+        settled = size <= SETTLED_EDGES
+    # The forest of all edges names the least vertex of every tree.
+    step = scratch.keep(ordered.coalesce(1).mapInArrow(_forest, "a long, b long"), f"{name}-settled") if settled else ordered
     mark = None
-    for turn in range(1, 60):
+    for turn in range(1, 1 if settled else 60):
         both = step.select("a", "b").union(step.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = scratch.keep(both.groupBy("a").agg(F.min("b").alias("m")).where("m < a"), f"{name}-{turn}-least", size)
         # Large star: what hangs above a moves to the least vertex around a.

@@ -186,6 +186,19 @@ def test_chains_of_shared_passages_are_not_compared_leaf_by_leaf(spark):
     assert moved[1] <= 4 * moved[0] + 240, moved
 
 
+def test_components_in_one_task_equal_those_in_many(spark, monkeypatch):
+    from geoagg.llm import common
+
+    rng = random.Random(6)
+    pairs = [(rng.randrange(400), rng.randrange(400)) for _ in range(250)]
+    edges = spark.createDataFrame(pairs, "a long, b long").repartition(5)
+    found = []
+    for most in (0, 500_000):
+        monkeypatch.setattr(common, "SETTLED_EDGES", most)
+        found.append(sorted(map(tuple, common.components(edges, common.Scratch(spark, f"c{most}"), "c").collect())))
+    assert found[0] == found[1] and found[0]
+
+
 def test_rarest_tokens_meet():
     """Any two sets that link share one of their rarest tokens, whatever the counts."""
     rng = np.random.default_rng(4)
