@@ -489,12 +489,22 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
 
     texts = read.withColumnRenamed("row", "id")
 
-    def verified(groups: DataFrame, name: str, few: bool = False) -> DataFrame:
-        met = texts.join(F.broadcast(groups), "id") if few else groups.join(only(texts, groups).hint("merge"), "id")
-        work = met.select("group", "id", "label", "text").repartition(parts, "group").sortWithinPartitions("group", "id")
-        out = scratch.keep(work.mapInArrow(_verify(n, rule), "a long, b long"), name)
-        scratch.release()
-        return out
+    def verified(groups: DataFrame, name: str, rounds: int = 1, few: bool = False) -> DataFrame:
+        """Links within the groups; each round moves the texts of some groups and lets go of them."""
+        found = None
+        for turn in range(rounds):
+            some = groups if rounds == 1 else groups.where(F.pmod("group", F.lit(rounds)) == turn)
+            met = texts.join(F.broadcast(some), "id") if few else some.join(only(texts, some).hint("merge"), "id")
+            work = met.select("group", "id", "label", "text").repartition(parts, "group").sortWithinPartitions("group", "id")
+            out = scratch.keep(work.mapInArrow(_verify(n, rule), "a long, b long"), f"{name}-{turn}")
+            scratch.release()
+            found = out if found is None else found.union(out)
+        return found
+
+    def rounds_of(groups: DataFrame) -> tuple[int, int]:
+        """In how many rounds to move the texts of (group, id, n), so that a round has about as many tokens as all texts at most; and the rows."""
+        rows, moved = groups.agg(F.count(F.lit(1)), F.coalesce(F.sum("n"), F.lit(0))).first()
+        return max(1, -(-moved // max(1, classes.agg(F.sum("n")).first()[0]))), rows
 
     def large(name: str) -> tuple[DataFrame, int]:
         """Clusters of more than one leaf, and the number of their points."""
@@ -510,7 +520,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
         points = refined(points, over, texts, n, rule, scratch, f"rare-{turn}")
         before, (over, size) = size, large(f"large-{turn}")
     unknown = F.lit(None).cast("long").alias("label")
-    groups = points.join(over, "cluster", "left_anti").select(F.xxhash64("cluster").alias("group"), "id", unknown)
+    groups = points.join(over, "cluster", "left_anti").select(F.xxhash64("cluster").alias("group"), "id", "n", unknown)
     if not size:
         found = verified(groups, "links")
     else:
@@ -518,11 +528,12 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
         placed = leaves(points.join(over, "cluster"), scratch, "placed", leaf_points, leaf_tokens)
         middle = placed.groupBy("cluster", "band").agg(*(F.avg(F.col("g")[k]).alias(f"mid{k}") for k in range(COARSE)))
         away = sum((F.abs(F.col("g")[k] - F.col(f"mid{k}")) for k in range(COARSE)), F.lit(0.0))
-        pivots = scratch.keep(placed.join(middle, ["cluster", "band"]).groupBy("cluster", "band").agg(F.min(F.struct(away.alias("away"), "id")).alias("best")).select("cluster", "band", F.col("best.id").alias("id")), "pivots")
+        pivots = scratch.keep(placed.join(middle, ["cluster", "band"]).groupBy("cluster", "band").agg(F.min(F.struct(away.alias("away"), "id", "n")).alias("best")).select("cluster", "band", "best.id", "best.n"), "pivots")
         leaf = F.xxhash64(*LEAF_KEY).alias("group")
-        with_pivot = placed.select(*LEAF_KEY).distinct().join(pivots, ["cluster", "band"]).select(leaf, "id")
-        groups = groups.select("group", "id").union(placed.select(leaf, "id").union(with_pivot).distinct()).union(pivots.select(F.xxhash64("cluster", F.lit("pivots")).alias("group"), "id"))
-        first = verified(groups.withColumn("label", unknown), "links-leaves")
+        with_pivot = placed.select(*LEAF_KEY).distinct().join(pivots, ["cluster", "band"]).select(leaf, "id", "n")
+        groups = groups.select("group", "id", "n").union(placed.select(leaf, "id", "n").union(with_pivot).distinct()).union(pivots.select(F.xxhash64("cluster", F.lit("pivots")).alias("group"), "id", "n"))
+        groups = scratch.keep(groups.withColumn("label", unknown), "groups")
+        first = verified(groups, "links-leaves", rounds_of(groups)[0])
         # What is connected now needs no more comparing: only points outside the largest part of
         # their cluster ("open") meet the leaves that their boxes leave over.
         named = scratch.keep(components(first, scratch, "parts"), "part")
@@ -532,9 +543,10 @@ def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 10
         marked = label.join(scratch.keep(largest, "main"), "cluster").withColumn("open", F.col("label") != F.col("main")).drop("main")
         again = leaves(marked, scratch, "marked", leaf_points, leaf_tokens)
         sides = node_pairs(again, rule, scratch, "marked")
-        rest = scratch.keep(again.join(sides, ["open", *LEAF_KEY]).select("group", "id", "label"), "rest")
-        # Usually few points are left; then no text is moved but theirs.
-        second = verified(rest, "links-pairs", rest.count() <= BROADCAST_POINTS)
+        rest = scratch.keep(again.join(sides, ["open", *LEAF_KEY]).select("group", "id", "n", "label"), "rest")
+        # A text is moved once for each pair of leaves, which may be many times. Usually few points are left; then no text is moved but theirs.
+        rounds, rows = rounds_of(rest)
+        second = verified(rest, "links-pairs", rounds, rows <= BROADCAST_POINTS * rounds)
         found = first.union(second)
     joined = scratch.keep(components(found, scratch, "joined"), "components")
     of = classes.join(joined, F.col("rep") == F.col("id"), "left").select("n", "d1", "d2", F.coalesce("component", "rep").alias("component"))

@@ -186,6 +186,31 @@ def test_chains_of_shared_passages_are_not_compared_leaf_by_leaf(spark):
     assert moved[1] <= 4 * moved[0] + 240, moved
 
 
+def test_texts_of_many_leaves_are_moved_in_rounds(spark, monkeypatch):
+    """Chained long texts that could not be clustered anew: many leaves meet, but only some of them in a round."""
+    from geoagg.llm import common
+
+    rng = random.Random(60)
+    say = lambda n: [f"v{rng.randrange(10**9)}" for _ in range(n)]
+    passages = [say(50) for _ in range(45)]
+    places = [k for k in range(45) for _ in range(4)]
+    rng.shuffle(places)
+    texts = [sum((passages[k] for k in places[3 * d : 3 * d + 3]), say(250)) for d in range(60)]
+    texts += [[*texts[k][:20], "edit", *texts[k][21:]] for k in range(5)]
+    rows = [(k, " ".join(w)) for k, w in enumerate(texts)]
+    names, plain = [], common.Scratch.keep
+
+    def keep(self, df, name, rows=None):
+        names.append(name)
+        return plain(self, df, name, rows)
+
+    monkeypatch.setattr(common.Scratch, "keep", keep)
+    monkeypatch.setattr(ngram_join, "refined", lambda points, *_: points)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    same(ngram_join.jaccard_components(df, 5, 60, 100, leaf_points=8), linked(rows, 5, 60))
+    assert len([x for x in names if x.startswith("links-pairs-")]) > 1, names
+
+
 def test_components_in_one_task_equal_those_in_many(spark, monkeypatch):
     from geoagg.llm import common
 
