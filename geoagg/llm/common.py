@@ -197,11 +197,13 @@ def components(edges: DataFrame, scratch: Scratch, name: str) -> DataFrame:
         # Dealt by the vertex that has many hubs, a task links the hubs to each other, and each
         # vertex to one of them: the forest has about one row a vertex, however large a group is.
         parts = int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-        ordered = scratch.keep(ordered.repartition(parts, "a").mapInArrow(_forest, "a long, b long").distinct(), f"{name}-0")
-        size = ordered.count()
-        settled = size <= SETTLED_EDGES
-    # The forest of all edges names the least vertex of every tree.
-    step = scratch.keep(ordered.coalesce(1).mapInArrow(_forest, "a long, b long"), f"{name}-settled") if settled else ordered
+        step = scratch.keep(ordered.repartition(parts, "a").mapInArrow(_forest, "a long, b long").distinct(), f"{name}-0")
+        size = step.count()
+    # The forest of all edges, made by one task, names the least vertex of every tree.
+    if settled:
+        step = scratch.keep(ordered.coalesce(1).mapInArrow(_forest, "a long, b long"), f"{name}-0")
+    elif size <= SETTLED_EDGES:
+        settled, step = True, scratch.keep(step.coalesce(1).mapInArrow(_forest, "a long, b long"), f"{name}-settled")
     mark = None
     for turn in range(1, 1 if settled else 60):
         both = step.select("a", "b").union(step.select(F.col("b").alias("a"), F.col("a").alias("b")))

@@ -224,6 +224,24 @@ def test_components_in_one_task_equal_those_in_many(spark, monkeypatch):
     assert found[0] == found[1] and found[0]
 
 
+def test_the_dealt_forest_has_few_rows_a_vertex(spark, monkeypatch):
+    """Too many edges for one task: 200 vertices linked to each of 20 hubs."""
+    from geoagg.llm import common
+
+    monkeypatch.setattr(common, "SETTLED_EDGES", 0)
+    made, plain = {}, common.Scratch.keep
+
+    def keep(self, df, name, rows=None):
+        out = plain(self, df, name, rows)
+        made[name] = out.count()
+        return out
+
+    monkeypatch.setattr(common.Scratch, "keep", keep)
+    edges = spark.createDataFrame([(hub, 100 + v) for hub in range(20) for v in range(200)], "a long, b long").repartition(4)
+    assert {r.component for r in common.components(edges, common.Scratch(spark, "dealt"), "c").collect()} == {0}
+    assert made["c-0"] < 2 * 220, made
+
+
 def test_rarest_tokens_meet():
     """Any two sets that link share one of their rarest tokens, whatever the counts."""
     rng = np.random.default_rng(4)
